@@ -4,17 +4,29 @@ from __future__ import annotations
 
 from pairwalk import _tokenizer_assets
 
-from . import byte_bpe, mixing, secret_scan, sharding, toxicity
+from . import bag_minhash, byte_bpe, fingerprints, mixing, secret_scan, sharding, suffix_dedup, toxicity
 from .common import table
 
 VOCABULARY = "byte_bpe_multi_50k.tiktoken"
 
 
+def op1_band_fingerprints(spark, sf_dir):
+    return fingerprints.fingerprint_documents(table(spark, sf_dir, "documents"))
+
+
+def op2_suffix_intervals(spark, sf_dir):
+    return suffix_dedup.repeat_report(table(spark, sf_dir, "documents"))
+
+
 def op3_hash_tree_sharding(spark, sf_dir):
     tree = sharding.even_tree(4, 2, 5)
     return sharding.shard_documents(table(spark, sf_dir, "documents"), tree, tree.with_region((1.0,)))
 
 
+def op5_bag_minhash(spark, sf_dir):
+    return bag_minhash.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op6_secret_novelty(spark, sf_dir):
     return secret_scan.scan_documents(table(spark, sf_dir, "documents"))
 
@@ -31,5 +43,5 @@ def op10_budget_mixing(spark, sf_dir):
     return mixing.mix_report(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op3_hash_tree_sharding, op6_secret_novelty, op7_toxicity_machine, op9_byte_bpe, op10_budget_mixing)}
-ORACLES: dict[str, str] = {}
+QUERIES = {f.__name__: f for f in (op1_band_fingerprints, op2_suffix_intervals, op3_hash_tree_sharding, op5_bag_minhash, op6_secret_novelty, op7_toxicity_machine, op9_byte_bpe, op10_budget_mixing)}
+ORACLES: dict[str, str] = {"op1_band_fingerprints": fingerprints.oracle()}
