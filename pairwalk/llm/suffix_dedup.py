@@ -38,6 +38,7 @@ shipped(sys.modules[__name__])
 
 LENGTH, ANCHOR = 400, 128
 HOT = 512
+REACHES = (8, 24, 64, 136)  # bytes beside a hot key's string
 CHUNK = 1 << 20  # bytes of texts or pieces in work at once
 _B1, _B2 = 0x9E3779B97F4A7C15, 0xD1342543DE82EF95
 
@@ -227,11 +228,13 @@ def _expanded(batches):
         low, high, key, content = [], [], [], []
         for (k, c, _), mask in zip(part, expand([p for _, _, p in part]), strict=True):
             a, b = _runs(mask)
-            low += a.tolist()
-            high += b.tolist()
-            key += [k] * len(a)
-            content += [c] * len(a)
-        return pa.RecordBatch.from_arrays([pa.array(key, pa.int64()), pa.array(content, pa.int64()), pa.array(low, pa.int32()), pa.array(high, pa.int32())], ["key", "content", "low", "high"])
+            if len(a):
+                low.append(a)
+                high.append(b)
+                key.append(k)
+                content.append(c)
+        ends = pa.list_(pa.int32())
+        return pa.RecordBatch.from_arrays([pa.array(key, pa.int64()), pa.array(content, pa.int64()), pa.array(low, ends), pa.array(high, ends)], ["key", "content", "low", "high"])
 
     held, size = [], 0
     for batch in batches:
@@ -245,14 +248,54 @@ def _expanded(batches):
         yield worked(held)
 
 
-def _window_hashes(batches):
-    """For hot keys: two hashes of every window."""
+def _anchors(raw: np.ndarray, key: int) -> np.ndarray:
+    """Where the key's string stands in a piece."""
+    return np.flatnonzero(textnum.mix(_Sums(raw, _B1).every(ANCHOR)).view(np.int64) == key)
+
+
+def _contexts(batches):
+    """For hot keys: hashes of the bytes left and right of the key's string, at several reaches. ``tag`` is the reach, negative for the left."""
     for batch in batches:
+        made = []
         for k, c, p in zip(*(batch.column(x).to_pylist() for x in ("key", "content", "piece")), strict=True):
+            raw, found = np.frombuffer(p, np.uint8), []
+            sums = _Sums(raw, _B2)
+            for at in _anchors(raw, k).tolist():
+                for reach in REACHES:
+                    if at >= reach:
+                        found.append((-reach, at - reach, at))
+                    if at + ANCHOR + reach <= len(raw):
+                        found.append((reach, at + ANCHOR, at + ANCHOR + reach))
+            tag, low, high = (np.array(x, np.int64) for x in zip(*found, strict=True)) if found else [np.zeros(0, np.int64)] * 3
+            made.append((k, c, [{"tag": t, "hash": h} for t, h in zip(tag.tolist(), sums.of(low, high).view(np.int64).tolist(), strict=True)]))
+        if made:
+            k, c, x = zip(*made, strict=True)
+            yield pa.RecordBatch.from_arrays([pa.array(k, pa.int64()), pa.array(c, pa.int64()), pa.array(x, pa.list_(pa.struct([("tag", pa.int64()), ("hash", pa.int64())])))], ["key", "content", "contexts"])
+
+
+def _window_hashes(batches):
+    """For hot keys: two hashes of every window that may occur elsewhere.
+
+    A window with ``x`` bytes left of the key's string can do so only where another piece has the same ``x`` bytes there, and
+    the same bytes on the right; ``left`` and ``right`` are the farthest reaches that another piece shares. Pieces in which the key's string
+    stands twice keep all windows.
+    """
+    for batch in batches:
+        made = []
+        for k, c, p, left, right in zip(*(batch.column(x).to_pylist() for x in ("key", "content", "piece", "left", "right")), strict=True):
             raw = np.frombuffer(p, np.uint8)
             one, two = _Sums(raw, _B1).every(LENGTH), _Sums(raw, _B2).every(LENGTH)
-            n = len(one)
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(n, k)), pa.array(np.full(n, c)), pa.array(np.arange(n, dtype=np.int32)), pa.array(one.view(np.int64)), pa.array(two.view(np.int64))], ["key", "content", "low", "one", "two"])
+            low = np.arange(len(one))
+            at = _anchors(raw, k)
+            if len(at) == 1:
+                beyond = {r: n for r, n in zip((0, *REACHES), (*REACHES, LENGTH), strict=True)}
+                before = at[0] - low
+                low = low[(before < beyond[left or 0]) & (LENGTH - ANCHOR - before < beyond[right or 0])]
+            if len(low):
+                made.append((k, c, [{"low": i, "one": x, "two": y} for i, x, y in zip(low.tolist(), one.view(np.int64)[low].tolist(), two.view(np.int64)[low].tolist(), strict=True)]))
+        if made:
+            k, c, x = zip(*made, strict=True)
+            yield pa.RecordBatch.from_arrays([pa.array(k, pa.int64()), pa.array(c, pa.int64()), pa.array(x, pa.list_(pa.struct([("low", pa.int32()), ("one", pa.int64()), ("two", pa.int64())])))], ["key", "content", "w"])
 
 
 def _cut_texts(batches):
@@ -276,8 +319,8 @@ def _kept(batches):
             text = raw[off[i] : off[i + 1]]
             gone = np.zeros(len(text) + 1, np.int32)
             if marks:
-                np.add.at(gone, [m["low"] for m in marks], 1)
-                np.add.at(gone, [m["high"] for m in marks], -1)
+                np.add.at(gone, [m["start"] + x for m in marks for x in m["low"]], 1)
+                np.add.at(gone, [m["start"] + x + LENGTH - 1 for m in marks for x in m["high"]], -1)
             gone = np.cumsum(gone[:-1]) > 0
             n_bytes.append(len(text))
             removed.append(int(gone.sum()))
@@ -293,7 +336,7 @@ def _digested(batches):
 
 
 def repeated_spans(texts: DataFrame) -> DataFrame:
-    """(row, low, high) of repeated bytes in ``texts`` (row, text); rows are distinct numbers, texts not null."""
+    """(row, start, low, high): runs of repeated windows, from ``start`` + low to ``start`` + high exclusive, in ``texts`` (row, text); rows are distinct numbers, texts not null."""
     pieces = written(texts.mapInArrow(_pieces, "row bigint, start int, windows int, key bigint, content bigint, inner boolean"), "pieces")
     kinds = pieces.groupBy("key", "content").agg(F.count("*").alias("n"), F.min(F.struct("row", "start", "windows")).alias("at"), F.max("inner").alias("inner"))
     keys = kinds.groupBy("key").agg(F.sum("n").alias("total"), F.count("*").alias("kinds"), F.max("inner").alias("inner_key")).filter("total > 1 or inner_key")
@@ -301,14 +344,24 @@ def repeated_spans(texts: DataFrame) -> DataFrame:
     several = kinds.filter("expand").select("at.row", F.struct("key", "content", "at.start", "at.windows").alias("w")).groupBy("row").agg(F.collect_list("w").alias("wanted"))
     cut = texts.join(several, "row").mapInArrow(_cut_texts, "key bigint, content bigint, piece binary")
     cut = written(cut.join(kinds.filter("expand").groupBy("key").agg(F.first("kinds").alias("kinds")), "key"), "cut")
-    usual = cut.filter(F.col("kinds") <= HOT).select("key", "content", "piece").repartition("key").sortWithinPartitions("key").mapInArrow(_expanded, "key bigint, content bigint, low int, high int")
-    hashed = cut.filter(F.col("kinds") > HOT).mapInArrow(_window_hashes, "key bigint, content bigint, low int, one bigint, two bigint")
-    twice = hashed.groupBy("key", "one", "two").agg(F.count("*").alias("n")).filter("n > 1")
-    hot = hashed.join(twice, ["key", "one", "two"]).select("key", "content", "low", (F.col("low") + 1).alias("high"))
-    whole = kinds.filter("n > 1").select("key", "content", F.lit(0).alias("low"), F.col("at.windows").alias("high"))
-    once = kinds.filter("n = 1").select("key", "content")
-    marks = whole.unionByName(usual.unionByName(hot).join(once, ["key", "content"], "left_semi"))
-    return pieces.join(marks, ["key", "content"]).select("row", (F.col("start") + F.col("low")).alias("low"), (F.col("start") + F.col("high") + LENGTH - 1).alias("high"))
+    runs = "key bigint, content bigint, low array<int>, high array<int>"
+    usual = cut.filter(F.col("kinds") <= HOT).select("key", "content", "piece").repartition("key").sortWithinPartitions("key").mapInArrow(_expanded, runs)
+    marks = usual.unionByName(_hot_marks(cut.filter(F.col("kinds") > HOT).select("key", "content", "piece")))
+    whole = kinds.filter("n > 1").select("key", "content", F.array(F.lit(0)).alias("low"), F.array("at.windows").alias("high"))
+    marks = whole.unionByName(marks.join(kinds.filter("n = 1").select("key", "content"), ["key", "content"], "left_semi"))
+    return pieces.join(marks, ["key", "content"]).select("row", "start", "low", "high")
+
+
+def _hot_marks(hot: DataFrame) -> DataFrame:
+    """Repeated windows of pieces whose keys are too common to meet: by summed counts of hashes, first of contexts, then of the windows left."""
+    contexts = hot.mapInArrow(_contexts, "key bigint, content bigint, contexts array<struct<tag:bigint,hash:bigint>>").select("key", "content", F.explode("contexts").alias("x")).select("key", "content", "x.tag", "x.hash")
+    shared = contexts.groupBy("key", "tag", "hash").agg(F.count("*").alias("n")).filter("n > 1").drop("n")
+    reach = contexts.join(shared, ["key", "tag", "hash"]).groupBy("key", "content").agg(F.max(F.when(F.col("tag") < 0, -F.col("tag"))).alias("left"), F.max(F.when(F.col("tag") > 0, F.col("tag"))).alias("right"))
+    packed = hot.join(reach, ["key", "content"], "left").mapInArrow(_window_hashes, "key bigint, content bigint, w array<struct<low:int,one:bigint,two:bigint>>")
+    windows = written(packed, "windows").select("key", "content", F.explode("w").alias("w")).select("key", "content", "w.low", "w.one", "w.two")
+    twice = windows.groupBy("key", "one", "two").agg(F.count("*").alias("n")).filter("n > 1").drop("n")
+    found = windows.join(twice, ["key", "one", "two"]).groupBy("key", "content").agg(F.collect_list("low").alias("low"))
+    return found.withColumn("high", F.transform("low", lambda x: x + 1))
 
 
 def _joined_with_spans(docs: DataFrame) -> DataFrame:
@@ -317,7 +370,7 @@ def _joined_with_spans(docs: DataFrame) -> DataFrame:
     n, ids = docs.agg(F.count("*"), F.count_distinct("doc_id")).first()
     numbered = rows.withColumn("row", F.col("doc_id") if n == ids else F.xxhash64("doc_id", "text"))
     spans = repeated_spans(numbered.select("row", "text"))
-    merged = spans.groupBy("row").agg(F.collect_list(F.struct("low", "high")).alias("spans"))
+    merged = spans.groupBy("row").agg(F.collect_list(F.struct("start", "low", "high")).alias("spans"))
     return numbered.join(merged, "row", "left").select("doc_id", "text", "spans")
 
 
