@@ -107,8 +107,11 @@ def fingerprint_documents(docs: DataFrame, least: float = LEAST, most: float = M
     rows = with_next(base, order, "text", "next_text", families)
     n, half = F.length("text"), F.expr("length(text) div 2")
     rows = rows.select("family", "place", "doc_id", "text", n.cast("long").alias("n_chars"), F.concat(F.left("text", n - half), F.left("next_text", half)).alias("edited"))
-    rows = rows.select("family", "place", "doc_id", "n_chars", digest(F.col("edited")).alias("edited_sha256"), F.explode(F.array(F.struct(F.lit(0).alias("kind"), F.col("text").alias("t")), F.struct(F.lit(1).alias("kind"), F.col("edited").alias("t")))).alias("v"))
-    terms = rows.select("family", "place", "doc_id", "n_chars", "edited_sha256", F.col("v.kind").alias("kind"), F.md5("v.t").alias("whole"), F.explode(terms_of(F.col("v.t"))).alias("term"))
+    # digests and term lists come before each explode, which would else repeat them, and the texts, for every row it makes
+    rows = rows.withColumn("edited_sha256", digest(F.col("edited")))
+    rows = rows.withColumn("v", F.array(*[F.struct(F.lit(k).alias("kind"), F.md5(t).alias("whole"), terms_of(F.col(t)).alias("terms")) for k, t in ((0, "text"), (1, "edited"))]))
+    rows = rows.select("family", "place", "doc_id", "n_chars", "edited_sha256", F.explode("v").alias("v"))
+    terms = rows.select("family", "place", "doc_id", "n_chars", "edited_sha256", "v.kind", "v.whole", F.explode("v.terms").alias("term"))
     held = terms.join(words, "term").groupBy("family", "place", "kind").agg(
         F.collect_list(F.when(F.col("term") != "", F.struct("term", "subsets"))).alias("found"), *[F.first(c).alias(c) for c in ("doc_id", "n_chars", "edited_sha256", "whole")]
     )
