@@ -117,6 +117,28 @@ def single_source(p: DataFrame, node, c: float = 0.8, depth: int = 10) -> DataFr
     return now.select("node", (F.col("x") * (1.0 - c)).alias("score"))
 
 
+def multi_source(p: DataFrame, sources: list, c: float = 0.8, depth: int = 10) -> DataFrame:
+    """(query, node, score) of several columns at once: the sources' vectors are the columns of one wide block, so each step is one product for all."""
+    from . import factor
+
+    k = len(sources)
+    names = factor.columns("x", k)
+    p = written(p.select("dst", "src", "p"), "transition")
+    kind = p.schema["src"].dataType.simpleString()
+    first = p.sparkSession.createDataFrame([(s, *[float(i == j) for j in range(k)]) for i, s in enumerate(sources)], ", ".join([f"node {kind}", *[f"{x} double" for x in names]]))
+    out = [first]
+    for _ in range(depth):
+        out.append(written(factor.spmm(p, out[-1], True), "out"))
+    now = out[-1]
+    for t in range(depth - 1, -1, -1):
+        back = factor.spmm(p, now).select("node", *[(F.col(x) * c).alias(x) for x in names])
+        now = out[t].select("node", *names).unionByName(back).groupBy("node").agg(*[F.sum(x).alias(x) for x in names])
+        if t % 3 == 0:
+            now = written(now, "back")
+    each = F.explode(F.array(*[F.struct(F.lit(s).alias("query"), (F.col(x) * (1.0 - c)).alias("score")) for s, x in zip(sources, names, strict=True)]))
+    return now.select("node", each.alias("e")).select("e.query", "node", "e.score").filter("score <> 0")
+
+
 def equation_residual(pairs: DataFrame, p: DataFrame, c: float = 0.8) -> tuple[float, float]:
     """Largest and mean absolute value of S - c P S P^T - (1 - c) I over the rows that either side has."""
     full = _both_ways(pairs)

@@ -361,34 +361,29 @@ def wl_dynamic_steps(spark, sf):
     return before.groupBy(step.alias("step")).agg(F.sum("n").alias("edges"))
 
 
-def accuracy(index, p, queries, depth=12):
-    """(avg gap, ndcg@5, ndcg@10, both without self) against exact columns of ``queries``."""
-    truth = None
-    for q in queries:
-        one = fixpoint.single_source(p, q, C, depth).select(F.lit(q).alias("query"), "node", nets.r6("score", 9).alias("score"))
-        truth = one if truth is None else truth.unionByName(one)
-    truth = written(truth, "truth")
-    spark = p.sparkSession
-    got = None
-    for q in queries:
-        one = index.scores_of(q).select(F.lit(q).alias("query"), "node", nets.r6("score", 9).alias("score"))
-        got = one if got is None else got.unionByName(one)
-    got = written(got, "got")
+def accuracy(index, truth, queries):
+    """(mean gap, ndcg@5, ndcg@10, both without self) of the index's columns against exact (query, node, score) rows."""
+    asked = truth.sparkSession.createDataFrame([(q,) for q in queries], "node string")
+    got = written(index.neighbors_batch(asked, index.nodes, digits=9).select("query", "node", "score"), "got")
     gap = got.join(truth.withColumnRenamed("score", "t"), ["query", "node"], "left").agg(F.avg(F.abs(F.col("score") - F.coalesce("t", F.lit(0.0))))).first()[0]
     row = [float(gap)]
     for own in (True, False):
         x, y = (got, truth) if own else (got.filter("query <> node"), truth.filter("query <> node"))
-        for n in (5, 10):
-            row.append(float(measures.ndcg(x, y, n).agg(F.avg("ndcg")).first()[0]))
+        row += [float(measures.ndcg(x, y, n).agg(F.avg("ndcg")).first()[0]) for n in (5, 10)]
     return row
 
 
+def exact_columns(p, queries, depth=12):
+    return written(fixpoint.multi_source(p, queries, C, depth).select("query", "node", nets.r6("score", 9).alias("score")), "truth")
+
+
 def wl_accuracy_by_rank(spark, sf):
     """Accuracy of ranks 5 to 25 on the sparse network, over 20 hashed nodes with exact columns."""
     edges, p, nodes = nets.undirected(nets.supplier_part(spark, sf, 0.09))
-    p = written(p, "transition")
-    queries = [r[0] for r in nodes.orderBy(F.xxhash64("node")).limit(8).collect()]
-    rows = [(k, *accuracy(SimilarityIndex.build(edges, IndexConfig(rank=k, power_rounds=2)), p, queries, 8)) for k in (5, 15, 25)]
+    edges = written(edges, "edges")
+    queries = [r[0] for r in nodes.orderBy(F.xxhash64("node")).limit(20).collect()]
+    truth = exact_columns(p, queries)
+    rows = [(k, *accuracy(SimilarityIndex.build(edges, IndexConfig(rank=k, power_rounds=2)), truth, queries)) for k in (5, 15, 25)]
     return spark.createDataFrame(rows, "k int, avg_diff double, ndcg_5 double, ndcg_10 double, ndcg_5_noself double, ndcg_10_noself double")
 
 
