@@ -21,7 +21,7 @@ import sys
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import shipped, text_of, written
@@ -110,9 +110,9 @@ def _fit(rows: pd.DataFrame) -> pd.DataFrame:
     return rows[["mix_source", "mix_size", "mix_n", "mix_passes", "mix_take"]]
 
 
-def measured(docs: DataFrame, seed: int) -> DataFrame:
-    """``docs`` with its source, size in words and seeded hash."""
-    return docs.withColumns({"mix_source": F.col("source"), "mix_size": F.regexp_count(text_of(), F.lit(WORD)).cast("long"), "mix_hash": F.xxhash64(F.lit(seed), "doc_id", "source", "text")})
+def measured(docs: DataFrame, seed: int, *kept: Column) -> DataFrame:
+    """Each row's source, size in words and seeded hash, and what else is kept of it."""
+    return docs.select(*kept, F.col("source").alias("mix_source"), F.regexp_count(text_of(), F.lit(WORD)).cast("long").alias("mix_size"), F.xxhash64(F.lit(seed), "doc_id", "source", "text").alias("mix_hash"))
 
 
 def plan(sizes: DataFrame, weights=WEIGHTS, budget: float = BUDGET, most: float = MOST):
@@ -156,7 +156,7 @@ def _copies(rows: DataFrame, taking: DataFrame) -> DataFrame:
 
 def mix_report(docs: DataFrame, seed: int = 10, **how) -> DataFrame:
     """doc_id, size, source_size, target and taken (words, repeats counted) for every row."""
-    rows = written(measured(docs.select("doc_id", "source", "text"), seed).drop("text", "source"), "mix-sizes")
+    rows = written(measured(docs, seed, F.col("doc_id")), "mix-sizes")
     sources, taking = plan(rows, **how)
     out = _copies(rows, taking).alias("a").join(F.broadcast(sources).alias("b"), F.col("a.mix_source").eqNullSafe(F.col("b.mix_source")))
     return out.select("doc_id", F.col("mix_size").alias("size"), F.col("mix_total").alias("source_size"), F.col("mix_target").alias("target"), (F.col("mix_size") * F.col("mix_copies")).alias("taken"))
@@ -164,6 +164,6 @@ def mix_report(docs: DataFrame, seed: int = 10, **how) -> DataFrame:
 
 def mixed(docs: DataFrame, seed: int = 10, **how) -> DataFrame:
     """The mix itself: each row of ``docs``, with all its columns, as often as it is taken."""
-    rows = written(measured(docs.select("doc_id", "source", "text"), seed).drop("text", "source"), "mix-sizes")
-    _, taking = plan(rows, **how)
-    return _copies(measured(docs, seed), taking).withColumn("mix_copy", F.explode(F.sequence(F.lit(1), F.greatest("mix_copies", F.lit(1))))).filter("mix_copies > 0").select(*docs.columns)
+    _, taking = plan(written(measured(docs, seed), "mix-sizes"), **how)
+    taken = _copies(measured(docs, seed, F.struct("*").alias("mix_whole")), taking).filter("mix_copies > 0")
+    return taken.select("mix_whole", F.explode(F.array_repeat(F.lit(0), F.col("mix_copies")))).select("mix_whole.*")
