@@ -137,14 +137,10 @@ def overlap(left: list[bytes], right: list[bytes], threshold: float = THRESHOLD)
 
 def _verified(batches):
     for batch in batches:
-        left, right = batch.column("left_text").to_pylist(), batch.column("right_text").to_pylist()
-        left, right = [t.encode() for t in left], [t.encode() for t in right]
-        size = np.cumsum([len(x) + len(y) for x, y in zip(left, right, strict=True)])
-        keep, at = [], 0
-        while at < len(left):
-            end = max(at + 1, int(np.searchsorted(size, (size[at - 1] if at else 0) + 2 * textnum.BLOCK, side="right")))
-            keep.append(overlap(left[at:end], right[at:end]))
-            at = end
+        keep = []
+        for at in range(0, batch.num_rows, 128):  # few texts at once as Python objects
+            part = batch.slice(at, 128)
+            keep.append(overlap(*[[t.encode() for t in part.column(c).to_pylist()] for c in ("left_text", "right_text")]))
         ok = pa.array(np.concatenate(keep) if keep else np.zeros(0, bool))
         yield pa.RecordBatch.from_arrays([batch.column("a").filter(ok), batch.column("b").filter(ok)], ["a", "b"])
 
@@ -172,7 +168,7 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
 def similar_groups(docs: DataFrame, rounds: int = 4):
     """(rows, groups): (doc_id, node) of every row, node being a hash of the text, and (node, component) of nodes with links."""
     base = docs.select("doc_id", text_of().alias("text")).withColumn("node", F.xxhash64("text"))
-    signed = written(base.mapInArrow(_bands, "doc_id bigint, node bigint, bands array<bigint>"), "bands")
+    signed = written(base.mapInArrow(textnum.tidy(_bands), "doc_id bigint, node bigint, bands array<bigint>"), "bands")
     rows = signed.select("doc_id", "node")
     buckets = signed.select("node", F.explode("bands").alias("band"))
     shared = buckets.groupBy("band").agg(F.min("node").alias("low"), F.max("node").alias("high")).filter("low < high")
@@ -198,7 +194,7 @@ def similar_groups(docs: DataFrame, rounds: int = 4):
         linked = (
             pairs.join(texts.select(F.col("node").alias("a"), F.col("text").alias("left_text")), "a")
             .join(texts.select(F.col("node").alias("b"), F.col("text").alias("right_text")), "b")
-            .mapInArrow(_verified, "a bigint, b bigint")
+            .mapInArrow(textnum.tidy(_verified), "a bigint, b bigint")
         )
         linked = written(linked, "verified")
         if linked.isEmpty():
@@ -224,8 +220,8 @@ def drop_near_duplicates(docs: DataFrame) -> DataFrame:
     rows, groups = similar_groups(docs)
     named = rows.join(groups, "node", "left").select("doc_id", "node", F.coalesce("component", "node").alias("component"))
     kept = named.groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "node")).alias("k")).select(F.col("k.doc_id").alias("kept_id"), F.col("k.node").alias("kept_node"))
-    base = docs.withColumn("kept_node", F.xxhash64(text_of()))
-    out = base.join(kept, base["doc_id"].eqNullSafe(kept["kept_id"]) & (base["kept_node"] == kept["kept_node"]), "left_semi")
+    base = docs.select(F.struct("*").alias("whole"), F.col("doc_id").alias("own_id"), F.xxhash64(text_of()).alias("own_node"))
+    out = base.join(kept, base["own_id"].eqNullSafe(kept["kept_id"]) & (base["own_node"] == kept["kept_node"]), "left_semi")
     if not rows.groupBy("doc_id", "node").count().filter("count > 1").isEmpty():
-        out = out.dropDuplicates(["doc_id", "kept_node"])
-    return out.select(*docs.columns)
+        out = out.dropDuplicates(["own_id", "own_node"])
+    return out.select("whole.*")

@@ -23,14 +23,16 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from . import textnum
 from .common import shipped, text_of
 
+shipped(textnum)
 shipped(sys.modules[__name__])
 
 LONG = 256
 NEVER = np.int32(2**31 - 1)
-CACHED = 400_000
-CHARS = 1 << 20
+CACHED = 200_000
+CHARS = 1 << 19
 
 
 class Vocabulary:
@@ -195,15 +197,11 @@ class Encoder:
         self.rank = {t: i for i, t in enumerate(vocabulary.tokens)}
         self.cache: dict[str, bytes] = {}
 
-    def encode(self, texts: list[str]):
-        """The ids of each text as little-endian 32-bit integers."""
-        at = 0
-        while at < len(texts):
-            end, chars = at, 0
-            while end < len(texts) and (end == at or chars + len(texts[end]) <= CHARS):
-                chars += len(texts[end])
-                end += 1
-            parts = [self.find(t) for t in texts[at:end]]
+    def encode(self, column: pa.Array):
+        """The ids of each text as little-endian 32-bit integers; few texts at once are Python strings."""
+        _, offsets = textnum.text_bytes(column)
+        for at, end in textnum.pieces(offsets, CHARS):
+            parts = [self.find(t) for t in column.slice(at, end - at).fill_null("").to_pylist()]
             if len(self.cache) > CACHED:
                 self.cache.clear()
             new = list(set().union(*parts).difference(self.cache))
@@ -211,7 +209,7 @@ class Encoder:
                 self.cache[piece] = ids.astype("<u4").tobytes()
             for p in parts:
                 yield b"".join(map(self.cache.__getitem__, p))
-            at = end
+        textnum.trim()
 
 
 def _session(spark: SparkSession, path: str):
@@ -227,7 +225,7 @@ def encoder(spark: SparkSession, path: str, pattern: str):
     def encode(text: pa.Array) -> pa.Array:
         if not own:
             own.append(Encoder(shared.value, pattern))
-        return pa.array([np.frombuffer(x, "<u4").astype(np.int32) for x in own[0].encode(text.fill_null("").to_pylist())], pa.list_(pa.int32()))
+        return pa.array([np.frombuffer(x, "<u4").astype(np.int32) for x in own[0].encode(text)], pa.list_(pa.int32()))
 
     return encode
 
@@ -253,7 +251,7 @@ def round_trip(docs: DataFrame, path: str, pattern: str) -> DataFrame:
         if not own:
             own.append(Encoder(shared.value, pattern))
         out = []
-        for x in own[0].encode(text.fill_null("").to_pylist()):
+        for x in own[0].encode(text):
             whole = decode_ids(shared.value, np.frombuffer(x, "<u4"))
             out.append((len(x) // 4, hashlib.sha256(x).hexdigest(), hashlib.sha256(whole).hexdigest()))
         n, ids, whole = zip(*out, strict=True) if out else ((), (), ())

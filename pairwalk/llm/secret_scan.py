@@ -25,8 +25,10 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import textnum
 from .common import shipped, text_of
 
+shipped(textnum)
 shipped(sys.modules[__name__])
 
 # The shapes of the base kinds.
@@ -79,6 +81,13 @@ def scanner():
     return spans
 
 
+def _texts(column: pa.Array):
+    """The column's texts, few at once as Python strings; null stays."""
+    for at in range(0, len(column), 256):
+        yield from column.slice(at, 256).to_pylist()
+    textnum.trim()
+
+
 def _joined(spans) -> str:
     return ",".join(f"{k}:{a}:{b}" for k, a, b in spans)
 
@@ -91,7 +100,7 @@ def finder():
     def find(text: pa.Array) -> pa.Array:
         if not own:
             own.append(scanner())
-        return pa.array([[{"kind": k, "start": a, "end": b} for k, a, b in own[0](t)] for t in text.fill_null("").to_pylist()], pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int32()), ("end", pa.int32())])))
+        return pa.array([[{"kind": k, "start": a, "end": b} for k, a, b in own[0](t)] for t in _texts(text.fill_null(""))], pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int32()), ("end", pa.int32())])))
 
     return find
 
@@ -105,7 +114,7 @@ def scan_documents(docs: DataFrame) -> DataFrame:
         if not own:
             own.append(scanner())
         out = []
-        for t in text.fill_null("").to_pylist():
+        for t in _texts(text.fill_null("")):
             spans = own[0](t)
             count = [sum(k == x[0] for x in spans) for k in KINDS]
             out.append((*count[:3], hashlib.sha256(_joined(x for x in spans if x[0] != "novel").encode()).hexdigest(), _joined(spans), count[3]))
@@ -124,7 +133,7 @@ def redact(docs: DataFrame, mark: str = "[SECRET]") -> DataFrame:
         if not own:
             own.append(scanner())
         out = []
-        for t in text.to_pylist():
+        for t in _texts(text):
             if t:
                 kept, at = [], 0
                 for _, a, b in own[0](t):

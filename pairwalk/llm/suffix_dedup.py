@@ -337,15 +337,15 @@ def _digested(batches):
 
 def repeated_spans(texts: DataFrame) -> DataFrame:
     """(row, start, low, high): runs of repeated windows, from ``start`` + low to ``start`` + high exclusive, in ``texts`` (row, text); rows are distinct numbers, texts not null."""
-    pieces = written(texts.mapInArrow(_pieces, "row bigint, start int, windows int, key bigint, content bigint, inner boolean"), "pieces")
+    pieces = written(texts.mapInArrow(textnum.tidy(_pieces), "row bigint, start int, windows int, key bigint, content bigint, inner boolean"), "pieces")
     kinds = pieces.groupBy("key", "content").agg(F.count("*").alias("n"), F.min(F.struct("row", "start", "windows")).alias("at"), F.max("inner").alias("inner"))
     keys = kinds.groupBy("key").agg(F.sum("n").alias("total"), F.count("*").alias("kinds"), F.max("inner").alias("inner_key")).filter("total > 1 or inner_key")
     kinds = written(kinds.join(keys, "key").select("key", "content", "n", "kinds", (F.col("inner_key") | (F.col("kinds") > 1)).alias("expand"), "at"), "kinds")
     several = kinds.filter("expand").select("at.row", F.struct("key", "content", "at.start", "at.windows").alias("w")).groupBy("row").agg(F.collect_list("w").alias("wanted"))
-    cut = texts.join(several, "row").mapInArrow(_cut_texts, "key bigint, content bigint, piece binary")
+    cut = texts.join(several, "row").mapInArrow(textnum.tidy(_cut_texts), "key bigint, content bigint, piece binary")
     cut = written(cut.join(kinds.filter("expand").groupBy("key").agg(F.first("kinds").alias("kinds")), "key"), "cut")
     runs = "key bigint, content bigint, low array<int>, high array<int>"
-    usual = cut.filter(F.col("kinds") <= HOT).select("key", "content", "piece").repartition("key").sortWithinPartitions("key").mapInArrow(_expanded, runs)
+    usual = cut.filter(F.col("kinds") <= HOT).select("key", "content", "piece").repartition("key").sortWithinPartitions("key").mapInArrow(textnum.tidy(_expanded), runs)
     marks = usual.unionByName(_hot_marks(cut.filter(F.col("kinds") > HOT).select("key", "content", "piece")))
     whole = kinds.filter("n > 1").select("key", "content", F.array(F.lit(0)).alias("low"), F.array("at.windows").alias("high"))
     marks = whole.unionByName(marks.join(kinds.filter("n = 1").select("key", "content"), ["key", "content"], "left_semi"))
@@ -354,10 +354,10 @@ def repeated_spans(texts: DataFrame) -> DataFrame:
 
 def _hot_marks(hot: DataFrame) -> DataFrame:
     """Repeated windows of pieces whose keys are too common to meet: by summed counts of hashes, first of contexts, then of the windows left."""
-    contexts = hot.mapInArrow(_contexts, "key bigint, content bigint, contexts array<struct<tag:bigint,hash:bigint>>").select("key", "content", F.explode("contexts").alias("x")).select("key", "content", "x.tag", "x.hash")
+    contexts = hot.mapInArrow(textnum.tidy(_contexts), "key bigint, content bigint, contexts array<struct<tag:bigint,hash:bigint>>").select("key", "content", F.explode("contexts").alias("x")).select("key", "content", "x.tag", "x.hash")
     shared = contexts.groupBy("key", "tag", "hash").agg(F.count("*").alias("n")).filter("n > 1").drop("n")
     reach = contexts.join(shared, ["key", "tag", "hash"]).groupBy("key", "content").agg(F.max(F.when(F.col("tag") < 0, -F.col("tag"))).alias("left"), F.max(F.when(F.col("tag") > 0, F.col("tag"))).alias("right"))
-    packed = hot.join(reach, ["key", "content"], "left").mapInArrow(_window_hashes, "key bigint, content bigint, w array<struct<low:int,one:bigint,two:bigint>>")
+    packed = hot.join(reach, ["key", "content"], "left").mapInArrow(textnum.tidy(_window_hashes), "key bigint, content bigint, w array<struct<low:int,one:bigint,two:bigint>>")
     windows = written(packed, "windows").select("key", "content", F.explode("w").alias("w")).select("key", "content", "w.low", "w.one", "w.two")
     twice = windows.groupBy("key", "one", "two").agg(F.count("*").alias("n")).filter("n > 1").drop("n")
     found = windows.join(twice, ["key", "one", "two"]).groupBy("key", "content").agg(F.collect_list("low").alias("low"))
@@ -376,9 +376,9 @@ def _joined_with_spans(docs: DataFrame) -> DataFrame:
 
 def remove_repeats(docs: DataFrame) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans and the remaining bytes (``kept``) of every row."""
-    return _joined_with_spans(docs).mapInArrow(_kept, "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept binary")
+    return _joined_with_spans(docs).mapInArrow(textnum.tidy(_kept), "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept binary")
 
 
 def repeat_report(docs: DataFrame) -> DataFrame:
     """As ``remove_repeats``, with the remaining bytes' SHA-256 instead."""
-    return _joined_with_spans(docs).mapInArrow(_digested, "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string")
+    return _joined_with_spans(docs).mapInArrow(textnum.tidy(_digested), "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string")

@@ -15,6 +15,27 @@ _BASE = 0x9E3779B97F4A7C15 | 1
 _INVERSE = pow(_BASE, -1, 1 << 64)
 
 
+def trim() -> None:
+    """Give freed memory back to the system: idle workers would else hold what their last task needed."""
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library, which has no such call
+        return
+
+
+def tidy(work):
+    """An Arrow map that trims when its partition is done."""
+
+    def run(batches):
+        yield from work(batches)
+        trim()
+
+    return run
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A bijective scramble of 64-bit words (the finaliser of a public splittable generator)."""
     x = np.asarray(x, dtype=U).copy()

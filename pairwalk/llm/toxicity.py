@@ -135,7 +135,7 @@ def train(docs: DataFrame, labels: DataFrame, sample_rows: int = 6000, **how) ->
     if there > sample_rows:
         marked = marked.filter(F.pmod(F.xxhash64("doc_id", F.lit(11)), F.lit(1 << 30)) < int(sample_rows / there * (1 << 30)))
     marked = marked.groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    rows = docs.select("doc_id", text_of().alias("text")).join(F.broadcast(marked), "doc_id").select("text", "toxic").mapInArrow(_distinct_terms, "toxic int, terms array<bigint>").toArrow()
+    rows = docs.select("doc_id", text_of().alias("text")).join(F.broadcast(marked), "doc_id").select("text", "toxic").mapInArrow(textnum.tidy(_distinct_terms), "toxic int, terms array<bigint>").toArrow()
     found = [(y, t.values.to_numpy(zero_copy_only=False)) for y, t in zip(rows["toxic"].to_pylist(), rows["terms"], strict=True)]
     return fit(sorted(found, key=lambda r: (r[0], len(r[1]), r[1][:4].tolist())), **how)
 
@@ -147,6 +147,7 @@ def scorer(machine: Machine):
     def score(text: pa.Array) -> pa.Array:
         raw, off = textnum.text_bytes(text)
         parts = [machine.score(raw[off[a] : off[b]], off[a : b + 1] - off[a]) for a, b in textnum.pieces(off, 4 * textnum.BLOCK)]
+        textnum.trim()
         return pa.array(np.concatenate(parts) if parts else np.zeros(0))
 
     return score
