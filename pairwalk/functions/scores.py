@@ -7,6 +7,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def dot(a, b) -> Column:
@@ -18,7 +19,7 @@ def distance(a, b) -> Column:
     return F.sqrt(F.aggregate(F.zip_with(a, b, lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda total, x: total + x))
 
 
-@F.arrow_udf("double")
+@F.arrow_udf(T.DoubleType())
 def arrow_dot(a: pa.Array, b: pa.Array) -> pa.Array:
     """Inner product of equally long arrays, a batch at a time; for ranks beyond the wide columns."""
     if not len(a):
@@ -27,7 +28,7 @@ def arrow_dot(a: pa.Array, b: pa.Array) -> pa.Array:
     return pa.array((x * y).sum(1))
 
 
-@F.pandas_udf("array<double>")
+@F.pandas_udf(T.ArrayType(T.DoubleType()))
 def vector_sum(v: pd.Series) -> list:
     """Element-wise sum of a group's vectors."""
     return np.sum(np.stack(v.to_numpy()), axis=0).tolist()

@@ -43,7 +43,7 @@ def random_pairs(n, m, seed=0):
 
 def test_worked_example(spark, seven):
     edges, p, nodes, truth = seven
-    s = matrix(fixpoint.fixpoint_similarity(p, nodes, 0.9, 60, tol=1e-3), range(1, 8))
+    s = matrix(fixpoint.fixpoint_similarity(p, nodes, 0.9, 24, cut_every=6), range(1, 8))
     expected = {(1, 2): 0.90, (1, 4): 0.79, (5, 7): 0.75, (1, 7): 0.0, (4, 6): 0.79}
     assert all(round(s[a - 1, b - 1], 2) == v for (a, b), v in expected.items())
     assert np.round(s.mean(1), 2).tolist() == [0.64, 0.64, 0.64, 0.59, 0.25, 0.64, 0.25]
