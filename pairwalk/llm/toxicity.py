@@ -1,7 +1,7 @@
 """Toxicity scores by a factorization machine over hashed terms.
 
-A text's terms are its distinct words and the distinct six-byte beginnings of
-its longer words, as 64-bit hashes. The machine adds a weight for each term
+A text's terms are its distinct words and the distinct beginnings, of four to seven
+bytes, of its longer words, as 64-bit hashes. The machine adds a weight for each term
 and, for each pair of terms, the product of two short vectors, so that a pair
 such as an insult and a group's name can count for more than its parts.
 
@@ -29,7 +29,7 @@ from .common import shipped, text_of
 shipped(textnum)
 shipped(sys.modules[__name__])
 
-BEGINNING = 6
+BEGINNINGS = (4, 5, 6, 7)
 
 
 def fold(doc_id="doc_id"):
@@ -40,12 +40,21 @@ def fold(doc_id="doc_id"):
 def terms(raw: np.ndarray, offsets: np.ndarray):
     """(text index, hash) of all words and word beginnings, repeats included."""
     docs, hashes, start, end = textnum.words(raw, offsets)
-    long = np.flatnonzero(end - start > BEGINNING)
-    table, odd = textnum._Tables.get()["value"], textnum.powers(0xC2B2AE3D27D4EB4F, BEGINNING + 1)[1:]
-    begun = np.full(len(long), 77, dtype=np.uint64)
-    for i in range(BEGINNING):
-        begun += table[raw[start[long] + i]] * odd[i]
-    return np.r_[docs, docs[long]], np.r_[hashes, textnum.mix(begun)]
+    table, odd = textnum._Tables.get()["value"], textnum.powers(0xC2B2AE3D27D4EB4F, max(BEGINNINGS) + 1)[1:]
+    all_docs, all_hashes = [docs], [hashes]
+    long = np.flatnonzero(end - start > min(BEGINNINGS))
+    begun = np.zeros(len(long), dtype=np.uint64)
+    for i in range(max(BEGINNINGS)):
+        if i in BEGINNINGS:  # the words that are longer than i bytes
+            keep = end[long] - start[long] > i
+            long, begun = long[keep], begun[keep]
+            all_docs.append(docs[long])
+            all_hashes.append(textnum.mix(begun + np.uint64(77 + i)))
+        begun += table[raw[np.minimum(start[long] + i, len(raw) - 1)]] * odd[i]
+    keep = end[long] - start[long] > max(BEGINNINGS)
+    all_docs.append(docs[long[keep]])
+    all_hashes.append(textnum.mix(begun[keep] + np.uint64(77 + max(BEGINNINGS))))
+    return np.concatenate(all_docs), np.concatenate(all_hashes)
 
 
 def _distinct_terms(batches):
@@ -84,7 +93,7 @@ class Machine:
         return 1.0 / (1.0 + np.exp(-np.clip(out, -40, 40)))
 
 
-def fit(rows: list[tuple[int, np.ndarray]], most_terms: int = 2048, factors: int = 4, rounds: int = 400, rate: float = 0.05, shrink: float = 2e-4, seed: int = 7) -> Machine:
+def fit(rows: list[tuple[int, np.ndarray]], most_terms: int = 1024, factors: int = 4, rounds: int = 500, rate: float = 0.05, shrink: float = 2e-5, seed: int = 7) -> Machine:
     """A machine from (label, distinct term hashes) rows, by full-batch adaptive gradient steps."""
     y = np.array([r[0] for r in rows], dtype=np.float64)
     none = (np.zeros(0, np.uint64), np.zeros(0), np.zeros((0, factors)))
