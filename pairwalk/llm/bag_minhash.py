@@ -10,9 +10,12 @@ all shingles of many texts up to a time by which all registers are likely full;
 empty registers go again with twice the time.
 
 Signatures are cut into bands. In each bucket of equal bands all texts are compared
-with the least and the greatest member (by hash); after the links found are
-joined into components, buckets that still span several are tried again between
-components, until nothing new is found. Every compared pair is verified by the exact
+with its leader, the text whose buckets are largest together: of copies made from one text
+that is the text itself. The links found are joined into components; in the next rounds
+further leaders are compared with the members of other components, and in buckets of at
+most ``SMALL`` texts all pairs between components are. No bucket's pairs are all formed beyond that
+size, so a link there can be missed whose ends share no bucket with a leader that links
+to both. Every compared pair is verified by the exact
 overlap of the two multisets: sum of minima / sum of maxima >= threshold.
 
 Rows with equal texts (by 64-bit hash) are one node throughout. Null texts are empty; empty
@@ -38,6 +41,7 @@ shipped(sys.modules[__name__])
 
 WIDTH, THRESHOLD = 5, 0.8
 BANDS, ROWS = 32, 4
+SMALL = 24  # nodes of a bucket in which all pairs between components are compared
 _STEP = 0x9E3779B97F4A7C15
 
 
@@ -165,31 +169,51 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     return pairs.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(pairs.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct())
 
 
+def _buckets(signed: DataFrame) -> DataFrame:
+    """(band, node, n, weight) of buckets with two nodes or more: ``n`` is the bucket's nodes, ``weight`` the sum of n over the node's buckets."""
+    rows = signed.select("node", F.explode("bands").alias("band"))
+    several = rows.groupBy("band").agg(F.min("node").alias("low"), F.max("node").alias("high")).filter("low < high").select("band")
+    members = written(rows.join(several, "band").distinct(), "members")
+    sizes = members.groupBy("band").agg(F.count("*").alias("n"))
+    sized = members.join(sizes, "band")
+    return written(sized.join(sized.groupBy("node").agg(F.sum("n").alias("weight")), "node"), "buckets")
+
+
+def _asked(buckets: DataFrame, groups: DataFrame | None, led: DataFrame | None):
+    """(pairs, leaders): each bucket's leader with the members of other components, and in small buckets all pairs between components."""
+    if groups is None:
+        named = buckets.withColumn("component", F.col("node"))
+    else:
+        named = buckets.join(groups, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    free = named if led is None else named.join(led, "node", "left_anti")
+    leader = free.groupBy("band").agg(F.max(F.struct("weight", "node", "component")).alias("leader"))
+    pairs = named.join(leader, "band").filter("component <> leader.component").select("node", F.col("leader.node").alias("other"))
+    if groups is not None:
+        small = named.filter(F.col("n") <= SMALL)
+        several = small.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("band")
+        small = small.join(several, "band").select("band", "node", "component")
+        other = small.select("band", F.col("node").alias("other"), F.col("component").alias("apart"))
+        pairs = pairs.unionByName(small.join(other, "band").filter("node < other and component <> apart").select("node", "other"))
+    return pairs.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct(), leader.select("leader.node").distinct()
+
+
 def similar_groups(docs: DataFrame, rounds: int = 4):
     """(rows, groups): (doc_id, node) of every row, node being a hash of the text, and (node, component) of nodes with links."""
     base = docs.select("doc_id", text_of().alias("text")).withColumn("node", F.xxhash64("text"))
     signed = written(base.mapInArrow(textnum.tidy(_bands), "doc_id bigint, node bigint, bands array<bigint>"), "bands")
     rows = signed.select("doc_id", "node")
-    buckets = signed.select("node", F.explode("bands").alias("band"))
-    shared = buckets.groupBy("band").agg(F.min("node").alias("low"), F.max("node").alias("high")).filter("low < high")
-    shared = written(buckets.join(shared, "band").distinct(), "buckets")
+    buckets = _buckets(signed)
     sample = rows.groupBy("node").agg(F.min("doc_id").alias("doc_id")).select("node", F.coalesce("doc_id", "node").alias("row"))
-    found = tried = groups = None
+    found = tried = groups = led = None
     for _ in range(rounds):
-        if groups is None:
-            ends = F.explode(F.array("low", "high"))
-            pairs = shared.select("node", ends.alias("other"))
-        else:
-            named = shared.select("band", "node").join(groups, "node", "left").select("band", "node", F.coalesce("component", "node").alias("component"))
-            spans = named.groupBy("band").agg(F.min(F.struct("component", "node")).alias("low"), F.max(F.struct("component", "node")).alias("high")).filter("low.component < high.component")
-            pairs = named.join(spans, "band").select("node", "component", F.explode(F.array("low", "high")).alias("end")).filter("component <> end.component").select("node", F.col("end.node").alias("other"))
-        pairs = pairs.filter("node <> other").select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct()
+        pairs, leaders = _asked(buckets, groups, led)
         if tried is not None:
             pairs = pairs.join(tried, ["a", "b"], "left_anti")
         pairs = written(pairs, "pairs")
         if pairs.isEmpty():
             break
-        needed = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(sample, "node")
+        # written first, so that its size is known: a few wanted rows need no shuffle of all texts
+        needed = written(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(sample, "node"), "needed")
         texts = written(base.select(F.coalesce("doc_id", "node").alias("row"), F.col("node").alias("own"), "text").join(needed, "row").filter("own = node").select("node", "text").distinct(), "texts")
         linked = (
             pairs.join(texts.select(F.col("node").alias("a"), F.col("text").alias("left_text")), "a")
@@ -197,8 +221,8 @@ def similar_groups(docs: DataFrame, rounds: int = 4):
             .mapInArrow(textnum.tidy(_verified), "a bigint, b bigint")
         )
         linked = written(linked, "verified")
-        if linked.isEmpty():
-            break
+        leaders = written(leaders, "leaders")
+        led = leaders if led is None else led.unionByName(leaders)
         tried = pairs if tried is None else tried.unionByName(pairs)
         found = linked if found is None else found.unionByName(linked)
         groups = written(components(found), "groups")

@@ -225,13 +225,15 @@ def test_signatures_estimate_weighted_similarity():
     assert abs((s[0] == s[1]).mean() - truth) < 4 * math.sqrt(truth * (1 - truth) / 4096)
 
 
-def test_large_group_of_near_copies(spark):
+@pytest.mark.parametrize(("copies", "edits"), [(300, 2), (120, 3), (15, 3)])
+def test_large_group_of_near_copies(spark, copies, edits):
+    """With three edits copies resemble their original alone (0.86), not each other (0.73)."""
     rng = np.random.default_rng(3)
     words = prose(rng, 200).split(" ")
-    rows = []
-    for i in range(300):
+    rows = [(500, " ".join(words), "en", "s")]
+    for i in range(copies):
         w = list(words)
-        for at in rng.integers(0, 200, 2):
+        for at in rng.choice(200, edits, replace=False):
             w[at] = f"v{i}_{at}"
         rows.append((i, " ".join(w), "en", "s"))
     rows += [(1000 + i, prose(rng, 50), "en", "s") for i in range(50)]
