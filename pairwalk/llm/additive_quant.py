@@ -27,8 +27,8 @@ from .common import shipped, written
 
 shipped(sys.modules[__name__])
 
-BOOKS, WORDS, BEAM, SAMPLE = 8, 256, 4, 8192
-SHORTLIST, TOP = 160, 10
+BOOKS, WORDS, BEAM, SAMPLE = 16, 256, 4, 8192
+SHORTLIST, TOP = 320, 10
 ROW_BLOCK, QUERY_BLOCK = 8192, 2048
 
 
