@@ -197,13 +197,17 @@ def _asked(buckets: DataFrame, groups: DataFrame | None, led: DataFrame | None):
     return pairs.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct(), leader.select("leader.node").distinct()
 
 
-def similar_groups(docs: DataFrame, rounds: int = 4):
+def similar_groups(docs: DataFrame, rounds: int = 3):
     """(rows, groups): (doc_id, node) of every row, node being a hash of the text, and (node, component) of nodes with links."""
     base = docs.select("doc_id", text_of().alias("text")).withColumn("node", F.xxhash64("text"))
     signed = written(base.mapInArrow(textnum.tidy(_bands), "doc_id bigint, node bigint, bands array<bigint>"), "bands")
     rows = signed.select("doc_id", "node")
     buckets = _buckets(signed)
+    # one text of every node that shares a bucket, fetched in one shuffle for all rounds; the joins are merges at every size
     sample = rows.groupBy("node").agg(F.min("doc_id").alias("doc_id")).select("node", F.coalesce("doc_id", "node").alias("row"))
+    wanted = buckets.select("node").distinct().join(sample, "node")
+    texts = base.select(F.coalesce("doc_id", "node").alias("row"), F.col("node").alias("own"), "text").join(wanted.hint("merge"), "row").filter("own = node")
+    texts = written(texts.groupBy("row", "node").agg(F.first("text").alias("text")).select("node", "text"), "texts")
     found = tried = groups = led = None
     for _ in range(rounds):
         pairs, leaders = _asked(buckets, groups, led)
@@ -212,12 +216,9 @@ def similar_groups(docs: DataFrame, rounds: int = 4):
         pairs = written(pairs, "pairs")
         if pairs.isEmpty():
             break
-        # written first, so that its size is known: a few wanted rows need no shuffle of all texts
-        needed = written(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(sample, "node"), "needed")
-        texts = written(base.select(F.coalesce("doc_id", "node").alias("row"), F.col("node").alias("own"), "text").join(needed, "row").filter("own = node").select("node", "text").distinct(), "texts")
         linked = (
-            pairs.join(texts.select(F.col("node").alias("a"), F.col("text").alias("left_text")), "a")
-            .join(texts.select(F.col("node").alias("b"), F.col("text").alias("right_text")), "b")
+            pairs.join(texts.select(F.col("node").alias("a"), F.col("text").alias("left_text")).hint("merge"), "a")
+            .join(texts.select(F.col("node").alias("b"), F.col("text").alias("right_text")).hint("merge"), "b")
             .mapInArrow(textnum.tidy(_verified), "a bigint, b bigint")
         )
         linked = written(linked, "verified")
