@@ -213,7 +213,14 @@ class Encoder:
 
 
 def _session(spark: SparkSession, path: str):
-    return spark.sparkContext.broadcast(read_vocabulary(path))  # bounded by the vocabulary file, not by the data
+    # plain arrays, which workers can read without this package; bounded by the vocabulary file, not by the data
+    return spark.sparkContext.broadcast(vars(read_vocabulary(path)))
+
+
+def _restored(parts: dict) -> Vocabulary:
+    vocabulary = Vocabulary.__new__(Vocabulary)
+    vocabulary.__dict__.update(parts)
+    return vocabulary
 
 
 def encoder(spark: SparkSession, path: str, pattern: str):
@@ -224,7 +231,7 @@ def encoder(spark: SparkSession, path: str, pattern: str):
     @F.arrow_udf("array<int>")
     def encode(text: pa.Array) -> pa.Array:
         if not own:
-            own.append(Encoder(shared.value, pattern))
+            own.append(Encoder(_restored(shared.value), pattern))
         return pa.array([np.frombuffer(x, "<u4").astype(np.int32) for x in own[0].encode(text)], pa.list_(pa.int32()))
 
     return encode
@@ -236,7 +243,8 @@ def decoder(spark: SparkSession, path: str):
 
     @F.arrow_udf("binary")
     def decode(ids: pa.Array) -> pa.Array:
-        return pa.array([None if x is None else decode_ids(shared.value, np.array(x, np.int64)) for x in ids.to_pylist()], pa.binary())
+        vocabulary = _restored(shared.value)
+        return pa.array([None if x is None else decode_ids(vocabulary, np.array(x, np.int64)) for x in ids.to_pylist()], pa.binary())
 
     return decode
 
@@ -249,10 +257,10 @@ def round_trip(docs: DataFrame, path: str, pattern: str) -> DataFrame:
     @F.arrow_udf("struct<n_tokens:bigint,ids_sha256:string,decoded_sha256:string>")
     def trip(text: pa.Array) -> pa.Array:
         if not own:
-            own.append(Encoder(shared.value, pattern))
+            own.append(Encoder(_restored(shared.value), pattern))
         out = []
         for x in own[0].encode(text):
-            whole = decode_ids(shared.value, np.frombuffer(x, "<u4"))
+            whole = decode_ids(own[0].vocabulary, np.frombuffer(x, "<u4"))
             out.append((len(x) // 4, hashlib.sha256(x).hexdigest(), hashlib.sha256(whole).hexdigest()))
         n, ids, whole = zip(*out, strict=True) if out else ((), (), ())
         return pa.StructArray.from_arrays([pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(whole, pa.string())], ["n_tokens", "ids_sha256", "decoded_sha256"])
