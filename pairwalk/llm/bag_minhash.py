@@ -13,9 +13,11 @@ Signatures are cut into bands. In each bucket of equal bands all texts are compa
 with its leader, the text whose buckets are largest together: of copies made from one text
 that is the text itself. The links found are joined into components; in the next rounds
 further leaders are compared with the members of other components, and in buckets of at
-most ``SMALL`` texts all pairs between components are. No bucket's pairs are all formed beyond that
-size, so a link there can be missed whose ends share no bucket with a leader that links
-to both. Every compared pair is verified by the exact
+most ``SMALL`` texts all pairs between components are. What larger buckets still hold in
+different components meets by an exact filter: shingles are ordered by the number of these texts
+that hold them, rarest first, and two texts over the threshold share a shingle among
+each one's first total - ceil(threshold * total) + 1, and have enough shingles left from the first such one on. All such pairs of different components are
+compared, so no link between texts of one bucket is lost. Every compared pair is verified by the exact
 overlap of the two multisets: sum of minima / sum of maxima >= threshold.
 
 Rows with equal texts (by 64-bit hash) are one node throughout. Null texts are empty; empty
@@ -30,7 +32,7 @@ import sys
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import textnum
@@ -122,6 +124,16 @@ def _bands(batches):
             yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(a, b - a), batch.column("node").slice(a, b - a), pa.ListArray.from_arrays(pa.array(ends), flat)], ["doc_id", "node", "bands"])
 
 
+def _shingled(batches):
+    for batch in batches:
+        raw, off = textnum.text_bytes(batch.column("text"))
+        node = batch.column("node").to_numpy()
+        for a, b in textnum.pieces(off, 2 * textnum.BLOCK):
+            doc, shingle, count = multisets(raw[off[a] : off[b]], off[a : b + 1] - off[a])
+            total = np.bincount(doc, count, b - a).astype(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (node[a:b][doc], shingle.view(np.int64), count.astype(np.int64), total[doc])], ["node", "shingle", "count", "total"])
+
+
 def overlap(left: list[bytes], right: list[bytes], threshold: float = THRESHOLD) -> np.ndarray:
     """Whether each pair of texts reaches the threshold, by exact multiset overlap."""
     n = len(left)
@@ -197,6 +209,38 @@ def _asked(buckets: DataFrame, groups: DataFrame | None, led: DataFrame | None):
     return pairs.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct(), leader.select("leader.node").distinct()
 
 
+def _rest(buckets: DataFrame, groups: DataFrame, texts: DataFrame) -> DataFrame:
+    """All pairs (a, b) of different components in buckets over ``SMALL`` that can reach the threshold."""
+    named = buckets.filter(F.col("n") > SMALL).join(groups, "node", "left").select("band", "node", F.coalesce("component", "node").alias("component"))
+    several = named.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("band")
+    members = written(named.join(several, "band").select("node", "component").distinct(), "rest")
+    held = written(texts.hint("merge").join(members, "node").select("node", "text").mapInArrow(textnum.tidy(_shingled), "node bigint, shingle bigint, count bigint, total bigint"), "shingles")
+    # a shingle of one text alone links nothing; such shingles come first in their text's order and only take up its room
+    spread = held.groupBy("shingle").agg(F.count("*").alias("df")).filter("df > 1")
+    own = Window.partitionBy("node")
+    place = F.sum("count").over(own.orderBy("df", "shingle").rowsBetween(Window.unboundedPreceding, -1))
+    shared = held.join(spread, "shingle").withColumn("before", F.col("total") - F.sum("count").over(own) + F.coalesce(place, F.lit(0)))
+    first = shared.filter(F.col("before") <= F.col("total") - F.ceil(THRESHOLD * F.col("total") - 1e-9)).select("node", "shingle", "total", (F.col("total") - F.col("before")).alias("left"))
+    keys = written(first.join(members, "node"), "keys")
+    # a shingle's largest component is not paired with itself
+    mains = keys.groupBy("shingle", "component").agg(F.count("*").alias("here")).groupBy("shingle").agg(F.max(F.struct("here", "component")).alias("main"), F.count("*").alias("components")).filter("components > 1")
+    others = keys.join(mains, "shingle").filter("component <> main.component").select("shingle", F.col("node").alias("other"), F.col("component").alias("apart"), F.col("total").alias("size"), F.col("left").alias("rest"))
+    # the first shared shingle and all after it are the most that two texts can share
+    near = (F.col("component") != F.col("apart")) & ((1 + THRESHOLD) * F.least("left", "rest") >= THRESHOLD * (F.col("total") + F.col("size")) - 1e-6)
+    met = keys.join(others, (keys["shingle"] == others["shingle"]) & near)
+    return met.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct()
+
+
+def _linked(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    """Those pairs that reach the threshold."""
+    linked = (
+        pairs.join(texts.select(F.col("node").alias("a"), F.col("text").alias("left_text")).hint("merge"), "a")
+        .join(texts.select(F.col("node").alias("b"), F.col("text").alias("right_text")).hint("merge"), "b")
+        .mapInArrow(textnum.tidy(_verified), "a bigint, b bigint")
+    )
+    return written(linked, "verified")
+
+
 def similar_groups(docs: DataFrame, rounds: int = 3):
     """(rows, groups): (doc_id, node) of every row, node being a hash of the text, and (node, component) of nodes with links."""
     base = docs.select("doc_id", text_of().alias("text")).withColumn("node", F.xxhash64("text"))
@@ -216,17 +260,16 @@ def similar_groups(docs: DataFrame, rounds: int = 3):
         pairs = written(pairs, "pairs")
         if pairs.isEmpty():
             break
-        linked = (
-            pairs.join(texts.select(F.col("node").alias("a"), F.col("text").alias("left_text")).hint("merge"), "a")
-            .join(texts.select(F.col("node").alias("b"), F.col("text").alias("right_text")).hint("merge"), "b")
-            .mapInArrow(textnum.tidy(_verified), "a bigint, b bigint")
-        )
-        linked = written(linked, "verified")
+        linked = _linked(pairs, texts)
         leaders = written(leaders, "leaders")
         led = leaders if led is None else led.unionByName(leaders)
         tried = pairs if tried is None else tried.unionByName(pairs)
         found = linked if found is None else found.unionByName(linked)
         groups = written(components(found), "groups")
+    if groups is not None:
+        pairs = written(_rest(buckets, groups, texts).join(tried, ["a", "b"], "left_anti"), "pairs")
+        if not pairs.isEmpty():
+            groups = written(components(found.unionByName(_linked(pairs, texts))), "groups")
     if groups is None:
         groups = docs.sparkSession.createDataFrame([], "node bigint, component bigint")
     return rows, groups

@@ -241,6 +241,18 @@ def test_large_group_of_near_copies(spark, copies, edits):
     assert Counter((r.doc_id, r.class_id) for r in got) == brute_classes(rows)
 
 
+def test_pairs_within_a_boilerplate_family(spark):
+    """Texts of one long form (0.78 to each other), in pairs that share a little more (0.81): buckets are large, and no leader links a pair."""
+    rng = np.random.default_rng(9)
+    form, rows = prose(rng, 400), []
+    for i in range(60):
+        shared = " ".join(f"p{i}_{j}" for j in range(9))
+        rows += [(2 * i + k, f"{form} {shared} " + " ".join(f"o{i}_{k}_{j}" for j in range(48)), "en", "s") for k in range(2)]
+    got = bag_minhash.near_duplicates(frame(spark, rows)).collect()
+    want = brute_classes(rows)
+    assert len({c for _, c in want}) == 60 and Counter((r.doc_id, r.class_id) for r in got) == want
+
+
 def base_spans(t):
     found = [("assign", *m.span()) for m in re.finditer(r"""(?ai:password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", t) if len(m[1]) >= 6]
     found += [("access", *m.span()) for m in re.finditer("AKIA[A-Z0-9]+", t) if len(m[0]) >= 20] + [("hex", *m.span()) for m in re.finditer("[0-9a-f]+", t) if len(m[0]) >= 24]
