@@ -1,9 +1,11 @@
 """Licence scans: sparse TF-IDF cosine of header lines and licence files to templates, then inheritance from the nearest ancestor directory; DataFrame functions only.
 
-A text's candidate lines are those with a cue word. Each line's term counts are weighed by
+A text's candidates are its lines with a cue word, and every block of up to ``LINES`` following lines
+that have words (``WORDS`` at most in all), with or without a cue. Each candidate's term counts are weighed by
 the inverse document frequency over the templates (a term of none weighs most) and compared
-with every template by cosine; the best template at ``least`` or above is the line's licence,
-and the best line is the text's (ties: template name). Files named as licence files pass
+with every template by cosine; the best template at ``least`` or above is the candidate's licence,
+and the best candidate is the text's (ties: template name). Blocks that hold too few terms of every template
+to reach ``least`` are not weighed. Files named as licence files pass
 theirs on: a file without a licence of its own takes that of the licence file in its own or
 the nearest higher directory that has one (ties: the smallest doc_id).
 
@@ -21,7 +23,7 @@ from collections import Counter
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_of
+from .common import text_of, written
 
 # Usual notices of public licences.
 TEMPLATES = {
@@ -37,6 +39,7 @@ TEMPLATES = {
 CUE = "licen[cs]e|copyright|rights reserved|permission is hereby|redistribution and use|creative commons"
 TOKEN = r"[a-z0-9]+(?:\.[a-z0-9]+)*"
 LEAST = 0.6
+LINES, WORDS = 8, 60  # of a block; the longest template has 23 words
 
 
 def _tokens(text: str) -> list[str]:
@@ -56,15 +59,58 @@ def weights() -> tuple[list[tuple[str, str, float]], dict[str, float], float]:
     return rows, idf, round(math.log(1 + len(texts)) + 1, 9)
 
 
+def _possible(terms: Column, vectors: list[tuple[str, str, float]], least: float) -> Column:
+    """Whether distinct terms can reach ``least``: no vector without other terms is nearer than the root of its terms' squared weights."""
+    found: dict[str, dict[str, float]] = {}
+    for name, t, w in vectors:
+        found.setdefault(name, {})[t] = w * w
+    bar = least * least - 1e-6
+
+    def adding(squares: Column):
+        return lambda x, t: x + squares[t]
+
+    def reach(held: Column) -> Column:
+        enough = F.lit(False)
+        for of in found.values():
+            total, n = 0.0, 0
+            for w in sorted(of.values(), reverse=True):
+                if total >= bar:
+                    break
+                total, n = total + w, n + 1
+            names = F.array(*[F.lit(t) for t in of])
+            weight = F.aggregate(F.array_intersect(held, names), F.lit(0.0), adding(F.map_from_arrays(names, F.array(*[F.lit(w) for w in of.values()]))))
+            enough = enough | ((F.size(F.array_intersect(held, names)) >= n) & (weight >= bar))
+        return enough
+
+    return F.exists(F.array(terms), reach)  # so that the terms are found once
+
+
+def _blocks(files: DataFrame, vectors: list[tuple[str, str, float]], least: float) -> DataFrame:
+    """(row, line, terms) of blocks that can reach ``least``; ``line`` names the block."""
+    vocabulary = F.array(*[F.lit(t) for t in sorted({t for _, t, _ in vectors})])
+    tokens = lambda c: F.regexp_extract_all(F.lower(c), F.lit(TOKEN), 0)
+    able = files.filter(_possible(F.array_intersect(tokens(F.col("text")), vocabulary), vectors, least))
+    lines = able.select("row", F.filter(F.transform(F.split("text", "\n"), tokens), lambda x: F.size(x) > 0).alias("lines"))
+    # a first line without a template's term only takes from the block's score
+    starts = lines.select("row", F.posexplode(F.transform("lines", lambda _, i: F.slice(F.col("lines"), i + 1, LINES))).alias("at", "near")).filter(F.arrays_overlap(F.col("near")[0], vocabulary))
+    starts = starts.filter(_possible(F.array_intersect(F.flatten("near"), vocabulary), vectors, least))
+    ends = starts.select("row", "at", "near", F.explode(F.sequence(F.lit(1), F.size("near"))).alias("n"))
+    blocks = ends.select("row", F.concat_ws("+", "at", "n").alias("line"), F.flatten(F.slice("near", F.lit(1), F.col("n"))).alias("terms")).filter(F.size("terms") <= WORDS)
+    return blocks.filter(_possible(F.array_intersect("terms", vocabulary), vectors, least))
+
+
 def own_licenses(files: DataFrame, least: float = LEAST) -> DataFrame:
-    """(row, license, score) of rows with a licence line, from (row, text)."""
+    """(row, license, score) of rows with a licence line or block, from (row, text)."""
     spark = files.sparkSession
     rows, idf, unknown = weights()
     vectors = spark.createDataFrame([(name, t, w) for name, t, w in rows], "template string, term string, weight double")
     known = spark.createDataFrame(list(idf.items()), "term string, idf double")
     lines = files.filter(F.col("text").rlike("(?i)" + CUE)).select("row", F.posexplode(F.split("text", "\n")).alias("line", "words")).filter(F.lower("words").rlike(CUE))
-    terms = lines.select("row", "line", F.explode(F.regexp_extract_all(F.lower("words"), F.lit(TOKEN), 0)).alias("term")).groupBy("row", "line", "term").agg(F.count("*").alias("n"))
+    lines = lines.select("row", F.col("line").cast("string").alias("line"), F.regexp_extract_all(F.lower("words"), F.lit(TOKEN), 0).alias("terms"))
+    candidates = lines.unionByName(_blocks(files, rows, least))
+    terms = candidates.select("row", "line", F.explode("terms").alias("term")).groupBy("row", "line", "term").agg(F.count("*").alias("n"))
     terms = terms.join(F.broadcast(known), "term", "left").select("row", "line", "term", (F.col("n") * F.coalesce("idf", F.lit(unknown))).alias("x"))
+    terms = written(terms, "license-terms")  # the texts are read once
     parts = terms.join(F.broadcast(vectors), "term").select("row", "line", "template", (F.col("x") * F.col("weight")).alias("dot"))
     length = terms.groupBy("row", "line").agg(F.sqrt(F.sum(F.col("x") * F.col("x"))).alias("length"))
     scored = parts.groupBy("row", "line", "template").agg(F.sum("dot").alias("dot")).join(length, ["row", "line"])

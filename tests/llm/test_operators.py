@@ -176,6 +176,17 @@ def test_license_comes_from_the_nearest_directory(spark):
     assert got[3] == ("Apache-2.0", "inherited", 2) and got[4] == ("MIT", "inherited", 1) and got[5] == got[6] == (None, "none", None)
 
 
+def test_wrapped_license_notices(spark):
+    mpl = "/* This Source Code Form is subject to the terms of the Mozilla Public\n * License, v. 2.0. If a copy of the MPL was not distributed with this\n * file, You can obtain one at https://mozilla.org/MPL/2.0/. */\nint x;"
+    gpl = "# This program is free software: you can redistribute it and/or modify\n#\n# it under the terms of the GNU General Public License as published by\n# the Free Software Foundation\n\nimport os"
+    mit = "Permission is hereby granted, free of\ncharge, to any person obtaining\na copy of this\nsoftware and associated documentation files"
+    apart = "Copyright (c) 2020 Jane Doe.\nAll rights\nreserved."
+    plain = "the terms of the sale\nand of this work\nare free to any person"
+    files = spark.createDataFrame([(i, f"d{i}/LICENSE", True, t) for i, t in enumerate((mpl, gpl, mit, apart, plain))] + [(9, "d0/x/y", False, "plain")], "doc_id bigint, path string, is_license_file boolean, text string")
+    got = {r.doc_id: (r.license, r.origin) for r in licenses.license_scan(files).collect()}
+    assert [got[i][0] for i in range(5)] == ["MPL-2.0", "GPL-3.0", "MIT", "Proprietary", None] and got[9] == ("MPL-2.0", "inherited")
+
+
 def brute_classes(rows):
     sets = []
     for _, t, *_ in rows:
