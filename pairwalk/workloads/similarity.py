@@ -261,10 +261,9 @@ def ndcg_10(spark, sf):
     return _ndcg(spark, sf, 10)
 
 
-def track_similar_exact(spark, sf):
-    """The users most similar to one at every step, by the linear fixpoint on each cumulative snapshot."""
+def _similar_exact(spark, sf, n):
     steps, out = written(event_steps(spark, sf), "steps"), None
-    for t in range(3):
+    for t in range(n):
         _, p, nodes = nets.undirected(steps.filter(F.col("step") == t))
         found = fixpoint.single_source(p, "user:1", C, 4).filter(F.col("node").startswith("user:") & (F.col("node") != "user:1")).select("node", nets.r6("score").alias("score"))
         best = found.orderBy(F.desc("score"), "node").limit(5).select(F.lit(t).alias("step"), F.row_number().over(Window.orderBy(F.desc("score"), "node")).alias("rank"), "node", "score")
@@ -272,6 +271,16 @@ def track_similar_exact(spark, sf):
     return out
 
 
+def track_similar_exact(spark, sf):
+    """The users most similar to one at the first three steps, as in the SQL, by the linear fixpoint on each cumulative snapshot."""
+    return _similar_exact(spark, sf, 3)
+
+
+def track_similar_exact_all(spark, sf):
+    """The same at all five steps."""
+    return _similar_exact(spark, sf, 5)
+
+
 def _snapshots(keyed, n=5):
     keyed = written(keyed, "steps")
     return [network.symmetrize(keyed.filter(F.col("step") == t).select("src", "dst", "weight")) for t in range(n)]
@@ -282,7 +291,7 @@ def track_similar(spark, sf):
 
 
 def track_central(spark, sf):
-    return tracking.track_central(_snapshots(event_steps(spark, sf), 3), 5, IndexConfig(rank=15, power_rounds=2))
+    return tracking.track_central(_snapshots(event_steps(spark, sf)), 5, IndexConfig(rank=15, power_rounds=2))
 
 
 def wl_event_steps(spark, sf):
@@ -431,7 +440,7 @@ QUERIES = {
     for f in (
         fixpoint_5, fixpoint_10, linear_fixpoint, pair_graph_walk, restart_walk, single_source, content_cosine, all_pairs_lowrank, holistic_all_pairs, score_pairs, score_subset, top_neighbors, top_neighbors_all,
         index_stats, index_roundtrip, factor_spectrum, factor_symmetric, factor_sparsity, storage_costs, fixpoint_after_delta, delta_scores, mean_similarity, component_factor, centrality_exact, centrality_sim_only,
-        centrality_degree_only, centrality_lowrank, predict_links, similarity_groups, caption_doc, avg_diff, ndcg_5, ndcg_10, track_similar_exact, track_similar, track_central, wl_event_steps, wl_doc_terms,
+        centrality_degree_only, centrality_lowrank, predict_links, similarity_groups, caption_doc, avg_diff, ndcg_5, ndcg_10, track_similar_exact, track_similar_exact_all, track_similar, track_central, wl_event_steps, wl_doc_terms,
         wl_track_parts, wl_track_customers, wl_static_scores, wl_query_pairs, wl_dynamic_steps, wl_accuracy_by_rank, wl_central_vectors, wl_page_links, wl_example_network, wl_prior_fixpoint,
     )
 }

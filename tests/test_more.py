@@ -104,3 +104,12 @@ def test_vectors_within_a_threshold(spark):
         want = {(i, j) for i in range(90) for j in range(i + 1, 90) if 1 / (1 + far[i, j]) >= 0.3}
         got = network.threshold_graph(df, 0.3, groups=groups, block=20)
         assert {(r.src, r.dst) for r in got.collect()} == want and got.count() == len(want)
+
+
+def test_tracking_takes_all_five_steps(spark, sf):
+    from pairwalk.workloads import similarity
+
+    three = similarity.track_similar_exact(spark, sf).collect()
+    five = similarity.track_similar_exact_all(spark, sf).collect()
+    assert {r.step for r in five} == set(range(5)) and {tuple(r) for r in five if r.step < 3} == {tuple(r) for r in three}
+    assert {r.step for r in similarity.track_central(spark, sf).collect()} == set(range(5))
