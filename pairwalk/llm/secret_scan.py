@@ -3,12 +3,13 @@
 Base kinds, leftmost and non-overlapping each: ``assign`` (a name such as
 password or token, a sign, a value of six characters or more), ``access`` (an
 access-key id of 20 characters or more) and ``hex`` (24 or more hexadecimal
-digits). The method adds ``novel``: a candidate string on a line with a
-sensitive word shortly before it is compressed by zstandard together with the
+digits). The method adds ``novel``: a candidate string with a
+sensitive word shortly before it, on its line or an earlier one, is compressed by zstandard together with the
 text around it, with a dictionary of common identifiers; the bytes that it
 adds for each of its characters are its novelty. Random strings stay near their
 entropy (hexadecimal 0.5, base64 0.75), names that occur around it or in
-the dictionary come near 0. Candidates inside a base span are not reported again.
+the dictionary come near 0. The body of a private key block, up to its closing marker, is one such
+span. Candidates inside a base span are not reported again.
 
 Spans are (kind, start, end) in code points, end exclusive, ordered by start and
 then by kind as listed above. A null text is empty and has none.
@@ -38,7 +39,8 @@ HEX = r"[0-9a-f]{24,}"
 KINDS = ("assign", "access", "hex", "novel")
 
 HINTS = ("password", "passwd", "secret", "token", "apikey", "api_key")
-CONTEXT = r"(?ai:passphrase|password|passwd|pwd|secret|token|api[_-]?key|private[_-]?key|access[_-]?key|credential|authorization|bearer|signature)"
+CONTEXT = r"(?ai:passphrase|password|passwd|pwd|secret|token|api[ _-]?key|private[ _-]?key|access[ _-]?key|credential|authorization|bearer|signature)"
+BLOCK = r"-----BEGIN [A-Z0-9 ]*PRIVATE KEY(?: BLOCK)?-----\s*((?:(?!-----BEGIN )[\s\S])*?(?=\s*-----END )|[A-Za-z0-9+/=\s]*)"
 CANDIDATE = r"[A-Za-z0-9+/_=-]{16,}"
 REACH, AROUND, NOVEL = 48, 512, 0.42
 IDENTIFIERS = " ".join(
@@ -48,7 +50,7 @@ IDENTIFIERS = " ".join(
 
 def scanner():
     """A function from a text to its spans; it holds compiled patterns and a compressor."""
-    assign, access, hexes, context, candidate = (re.compile(p) for p in (ASSIGN, ACCESS, HEX, CONTEXT, CANDIDATE))
+    assign, access, hexes, context, candidate, block = (re.compile(p) for p in (ASSIGN, ACCESS, HEX, CONTEXT, CANDIDATE, BLOCK))
     squeeze = zstandard.ZstdCompressor(level=3, dict_data=zstandard.ZstdCompressionDict(IDENTIFIERS, dict_type=zstandard.DICT_TYPE_RAWCONTENT), write_checksum=False, write_content_size=False).compress
 
     def novelty(text: str, start: int, end: int) -> float:
@@ -63,13 +65,13 @@ def scanner():
         if "AKIA" in text:
             found += [("access", *m.span()) for m in access.finditer(text) if m.end() - m.start() >= 20]
         found += [("hex", *m.span()) for m in hexes.finditer(text)]
+        if "PRIVATE KEY" in text:
+            found += [("novel", m.start(1), m.start(1) + len(m[1].rstrip())) for m in block.finditer(text) if m[1].strip()]
         base, last = sorted(x[1:] for x in found), -1
         if "key" in low or "p" in low and any(h in low for h in ("passphrase", "pwd", "password", "passwd")) or any(h in low for h in ("secret", "token", "credential", "authorization", "bearer", "signature")):
             for m in context.finditer(text):
-                line = text.find("\n", m.end())
-                stop = len(text) if line < 0 else line
-                for near in candidate.finditer(text, m.end(), min(stop, m.end() + REACH + 16)):
-                    c = candidate.match(text, near.start(), stop)
+                for near in candidate.finditer(text, m.end(), m.end() + REACH + 16):
+                    c = candidate.match(text, near.start())
                     s, e = c.span()
                     if s < last or any(a < e and s < b for a, b in base) or not (re.search("[0-9]", c[0]) and re.search("[A-Za-z]", c[0])):
                         continue

@@ -289,6 +289,16 @@ def test_novel_strings():
     assert secret_scan.scanner()("token: token: abcdefgh") == []
 
 
+def test_secrets_on_following_lines():
+    key = [base64.b64encode(hashlib.sha512(bytes([i])).digest()).decode()[:64] for i in range(4)]
+    block = "-----BEGIN RSA PRIVATE KEY-----\n" + "\n".join(key) + "\n-----END RSA PRIVATE KEY-----"
+    text = "config\n" + block + "\nend of it"
+    spans = secret_scan.scanner()(text)
+    assert all(any(a <= text.index(k) and text.index(k) + len(k) <= b for _, a, b in spans) for k in key)
+    assert [s[0] for s in secret_scan.scanner()(f"the api key:\n    {key[0]}\n")] == ["novel"]
+    assert not secret_scan.scanner()("-----BEGIN PUBLIC KEY-----\nplain words\n-----END PUBLIC KEY-----")
+
+
 def test_toxicity(spark, docs, none, rows):
     rng = np.random.default_rng(5)
     made, labels = [], []
