@@ -34,6 +34,7 @@ WORD = r"[^\x20\x09-\x0D]+"
 BUDGET, MOST = 1.5, 2
 SLICES = 10  # bits of the hash by which the documents of a length are dealt out
 WIDEST = 1 << 16
+SEARCHED = 1 << 29  # bits of the tables of a knapsack over a source's whole rest
 
 
 def targets(sizes: list[int], weights: list[float], budget: float = BUDGET, most: float = MOST) -> list[float]:
@@ -78,11 +79,25 @@ def fit_lengths(lengths: np.ndarray, counts: np.ndarray, budget: int) -> np.ndar
             take[i] -= 1
             left += int(lengths[i])
             room -= int(lengths[i])
-    if not 0 < left <= WIDEST:
-        return take
-    items = []  # (index, how many): each length's number left in powers of two
-    for i in np.flatnonzero((lengths > 0) & (lengths <= left) & (counts > take)):
-        n, step = min(int(counts[i] - take[i]), left // int(lengths[i])), 1
+    if 0 < left <= WIDEST:
+        more, left = _knapsack(lengths, counts - take, left)
+        take += more
+    # long documents are exchanged too, where the whole rest is small enough to be searched at once
+    pieces = sum(int(min(c, budget // n)).bit_length() for n, c in zip(lengths.tolist(), counts.tolist(), strict=True) if 0 < n <= budget)
+    if left > 0 and pieces * budget <= SEARCHED:
+        other, less = _knapsack(lengths, counts, budget)
+        if less < left:
+            other[lengths == 0] = take[lengths == 0]
+            return other
+    return take
+
+
+def _knapsack(lengths: np.ndarray, counts: np.ndarray, left: int) -> tuple[np.ndarray, int]:
+    """How many of each length fill ``left`` best, and the words that stay over."""
+    take = np.zeros_like(counts)
+    items = []  # (index, how many): each length's number in powers of two
+    for i in np.flatnonzero((lengths > 0) & (lengths <= left) & (counts > 0)):
+        n, step = min(int(counts[i]), left // int(lengths[i])), 1
         while n > 0:
             items.append((i, min(step, n)))
             n -= step
@@ -92,13 +107,13 @@ def fit_lengths(lengths: np.ndarray, counts: np.ndarray, budget: int) -> np.ndar
         reach.append((reach[-1] | reach[-1] << (n * int(lengths[i]))) & mask)
         if reach[-1] >> left & 1:
             break
-    at = reach[-1].bit_length() - 1
+    most = at = reach[-1].bit_length() - 1
     for k in range(len(reach) - 1, 0, -1):
         if not reach[k - 1] >> at & 1:
             i, n = items[k - 1]
             take[i] += n
             at -= n * int(lengths[i])
-    return take
+    return take, left - most
 
 
 def _fit(rows: pd.DataFrame) -> pd.DataFrame:

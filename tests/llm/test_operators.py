@@ -402,3 +402,9 @@ def test_fitted_lengths():
         take = mixing.fit_lengths(lengths, counts, budget)
         assert (take >= 0).all() and (take <= counts).all() and 0 <= budget - int((take * lengths).sum()) <= 2
     assert mixing.fit_lengths(np.array([5]), np.array([3]), 11).tolist() == [2]
+
+
+def test_long_documents_are_exchanged():
+    assert mixing.fit_lengths(np.array([70_000, 100_000]), np.array([1, 1]), 100_000).tolist() == [0, 1]
+    lengths, counts = np.array([0, 70_000, 90_000, 110_000]), np.array([2, 2, 1, 2])
+    assert int((mixing.fit_lengths(lengths, counts, 250_000) * lengths).sum()) == 250_000
