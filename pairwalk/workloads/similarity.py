@@ -107,8 +107,8 @@ def top_neighbors_all(spark, sf):
 
 
 def index_stats(spark, sf):
-    """One row about an index of the informative network: sizes, energy, kernel checks."""
-    edges = network.symmetrize(nets.supplier_part(spark, sf, 0.09))
+    """One row about an index of the supplier-part network: sizes, energy, kernel checks."""
+    edges = network.symmetrize(nets.supplier_part(spark, sf))
     index = SimilarityIndex.build(edges, IndexConfig(rank=15))
     return spark.createDataFrame([(index.nodes, index.k_left, float(index.energy), float((index.core**2).sum()), float(abs(index.kernel - index.kernel.T).max()))], "nodes bigint, rank int, energy double, kept double, asymmetry double")
 
@@ -119,19 +119,19 @@ def index_roundtrip(spark, sf):
 
 
 def factor_spectrum(spark, sf):
-    _, p, nodes = nets.undirected(nets.supplier_part(spark, sf, 0.09))
+    _, p, nodes = nets.undirected(nets.supplier_part(spark, sf))
     _, s = factor.factorize(p, nodes, 25)
     return spark.createDataFrame([(i, float(x)) for i, x in enumerate(s)], "place int, value double")
 
 
 def factor_symmetric(spark, sf):
-    edges = network.symmetrize(nets.supplier_part(spark, sf, 0.09))
+    edges = network.symmetrize(nets.supplier_part(spark, sf))
     _, s = factor.factorize(network.transition(edges, "symmetric"), network.nodes_of(edges), 10, symmetric=True)
     return spark.createDataFrame([(i, float(x)) for i, x in enumerate(s)], "place int, value double")
 
 
 def factor_sparsity(spark, sf):
-    edges = network.symmetrize(nets.supplier_part(spark, sf, 0.09))
+    edges = network.symmetrize(nets.supplier_part(spark, sf))
     index = SimilarityIndex.build(edges, IndexConfig(rank=15))
     rows = [(t, *[int(x) for x in index.sparsify(t)[1].values()]) for t in (1e-6, 1e-4, 1e-3)]
     return spark.createDataFrame(rows, "threshold double, left_kept bigint, right_kept bigint")
@@ -346,13 +346,13 @@ def hashed_pairs(nodes, n, seed=1):
 
 
 def wl_query_pairs(spark, sf):
-    """How many of 10 to 10,000 asked pairs of the sparse network have a score."""
-    edges = network.symmetrize(nets.supplier_part(spark, sf, 0.09))
-    index = SimilarityIndex.build(edges, IndexConfig(rank=10, power_rounds=1))
-    out = None
-    for q in (10, 100, 1000, 10_000):
-        found = index.score_pairs(hashed_pairs(index.factors.select("node"), q)).agg(F.lit(q).alias("asked"), F.count("*").alias("answered"), F.avg("score").alias("mean_score"))
-        out = found if out is None else out.unionByName(found)
+    """How many of 10 to 100,000 asked pairs of the generated and of the customer-part network have a score."""
+    made, out = network.edges_from(random_network(spark, 10_000, 135_938, 42, "scale_free"), "src", "dst", "node", "node"), None
+    for name, net in (("generated", made), ("customer_part", nets.customer_part(spark, sf))):
+        index = SimilarityIndex.build(network.symmetrize(net), IndexConfig(rank=10, power_rounds=1))
+        for q in (10, 100, 1000, 10_000, 100_000):
+            found = index.score_pairs(hashed_pairs(index.factors.select("node"), q)).agg(F.lit(name).alias("network"), F.lit(q).alias("asked"), F.count("*").alias("answered"), F.avg("score").alias("mean_score"))
+            out = found if out is None else out.unionByName(found)
     return out
 
 

@@ -113,3 +113,12 @@ def test_tracking_takes_all_five_steps(spark, sf):
     five = similarity.track_similar_exact_all(spark, sf).collect()
     assert {r.step for r in five} == set(range(5)) and {tuple(r) for r in five if r.step < 3} == {tuple(r) for r in three}
     assert {r.step for r in similarity.track_central(spark, sf).collect()} == set(range(5))
+
+
+def test_factors_take_the_whole_network(spark, sf):
+    from pairwalk.workloads import similarity
+
+    asked = {(r.network, r.asked) for r in similarity.wl_query_pairs(spark, sf).collect()}
+    assert asked == {(n, 10**i) for n in ("generated", "customer_part") for i in range(1, 6)}
+    whole = similarity.nets.supplier_part(spark, sf)
+    assert similarity.index_stats(spark, sf).first().nodes == network.nodes_of(network.symmetrize(whole)).count()
