@@ -84,13 +84,23 @@ def holistic_all_pairs(spark, sf):
     return _rounded(scored.filter("score > 1e-7"))
 
 
-def score_pairs(spark, sf):
+def _supplier_pairs(spark, sf, where="true"):
     index, _ = _star_index(spark, sf)
-    few = table(spark, sf, "supplier", "s_suppkey").filter("s_suppkey <= 40").select(network.node_key("supplier", "s_suppkey").alias("a"))
+    few = table(spark, sf, "supplier", "s_suppkey").filter(where).select(network.node_key("supplier", "s_suppkey").alias("a"))
     pairs = few.join(few.withColumnRenamed("a", "b"), F.col("a") <= F.col("b"))
     return _rounded(index.score_pairs(pairs))
 
 
+def score_pairs(spark, sf):
+    """The pairs that the SQL asks for."""
+    return _supplier_pairs(spark, sf, "s_suppkey <= 40")
+
+
+def score_pairs_all(spark, sf):
+    """All pairs of suppliers."""
+    return _supplier_pairs(spark, sf)
+
+
 def score_subset(spark, sf):
     index, _ = _star_index(spark, sf)
     return _rounded(index.score_subset(table(spark, sf, "nation", "n_nationkey").select(network.node_key("nation", "n_nationkey").alias("node")), 1e-7))
@@ -438,7 +448,7 @@ def net_order_steps(spark, sf):
 QUERIES = {
     f.__name__: f
     for f in (
-        fixpoint_5, fixpoint_10, linear_fixpoint, pair_graph_walk, restart_walk, single_source, content_cosine, all_pairs_lowrank, holistic_all_pairs, score_pairs, score_subset, top_neighbors, top_neighbors_all,
+        fixpoint_5, fixpoint_10, linear_fixpoint, pair_graph_walk, restart_walk, single_source, content_cosine, all_pairs_lowrank, holistic_all_pairs, score_pairs, score_pairs_all, score_subset, top_neighbors, top_neighbors_all,
         index_stats, index_roundtrip, factor_spectrum, factor_symmetric, factor_sparsity, storage_costs, fixpoint_after_delta, delta_scores, mean_similarity, component_factor, centrality_exact, centrality_sim_only,
         centrality_degree_only, centrality_lowrank, predict_links, similarity_groups, caption_doc, avg_diff, ndcg_5, ndcg_10, track_similar_exact, track_similar_exact_all, track_similar, track_central, wl_event_steps, wl_doc_terms,
         wl_track_parts, wl_track_customers, wl_static_scores, wl_query_pairs, wl_dynamic_steps, wl_accuracy_by_rank, wl_central_vectors, wl_page_links, wl_example_network, wl_prior_fixpoint,

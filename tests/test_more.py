@@ -122,3 +122,20 @@ def test_factors_take_the_whole_network(spark, sf):
     assert asked == {(n, 10**i) for n in ("generated", "customer_part") for i in range(1, 6)}
     whole = similarity.nets.supplier_part(spark, sf)
     assert similarity.index_stats(spark, sf).first().nodes == network.nodes_of(network.symmetrize(whole)).count()
+
+
+def test_all_pairs_and_events_are_taken(spark):
+    from pairwalk.workloads import relational, similarity
+
+    sf = "/root/testdata/sf0.01"
+    got = {(r.a, r.b): r.score for r in similarity.score_pairs_all(spark, sf).collect()}
+    nation = {f"supplier:{r[0]}": r[1] for r in spark.read.parquet(f"{sf}/supplier.parquet").select("s_suppkey", "s_nationkey").collect()}
+    size = {n: list(nation.values()).count(n) for n in nation.values()}
+    want = {(a, b): (0.8 * (1 + 0.8 / size[nation[a]]) / 1.8 if nation[a] == nation[b] else 0) + 0.2 * (a == b) for a in nation for b in nation if a <= b}
+    assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 2e-6 for k in want)
+    last, brute = {}, {}
+    for r in spark.read.parquet(f"{sf}/events.parquet").orderBy("ts", "event_id").collect():
+        if r.event_type == "purchase":
+            last[r.user_id] = r.event_id
+        brute[r.event_id] = last.get(r.user_id)
+    assert {r.event_id: r.last_purchase for r in relational.join_asof_state_all(spark, sf).collect()} == brute
