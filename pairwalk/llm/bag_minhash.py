@@ -14,13 +14,15 @@ with its leader, the text whose buckets are largest together: of copies made fro
 that is the text itself. The links found are joined into components; in the next rounds
 further leaders are compared with the members of other components, and in buckets of at
 most ``SMALL`` texts all pairs between components are. What larger buckets still hold in
-different components meets by an exact filter: shingles are ordered by the number of these texts
-that hold them, rarest first, and two texts over the threshold share a shingle among
-each one's first total - ceil(threshold * total) + 1, and have enough shingles left from the first such one on. All such pairs of different components are
-compared, so no link between texts of one bucket is lost. Every compared pair is verified by the exact
+different components is compared too, all pairs of it, block by block: first an exact filter leaves out texts that cannot
+have a link. Shingles are ordered by the number of these texts that hold them, rarest first, and two
+texts over the threshold share one among each one's first total - ceil(threshold * total) + 1; a text with
+none of these in another component's text has no link there. The others stand in blocks of ``BLOCK_NODES`` texts and ``BLOCK_BYTES``
+bytes, and pairs of blocks of one bucket are dealt out; overlaps come from products of their shingle counts. So no
+pair that shares a band is left out unless its texts are joined already. Every link is verified by the exact
 overlap of the two multisets: sum of minima / sum of maxima >= threshold.
 
-Rows with equal texts (by 64-bit hash) are one node throughout. Null texts are empty; empty
+Rows with equal texts (by 128-bit digest) are one node throughout. Null texts are empty; empty
 texts, and texts without words, are duplicates of equal texts alone; texts of one to four
 words have one shingle. Rows with a null doc_id take part, and a class of only such
 rows has a null id. Repeated rows are in one class. Empty tables give empty results.
@@ -32,7 +34,7 @@ import sys
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import textnum
@@ -43,7 +45,8 @@ shipped(sys.modules[__name__])
 
 WIDTH, THRESHOLD = 5, 0.8
 BANDS, ROWS = 32, 4
-SMALL = 24  # nodes of a bucket in which all pairs between components are compared
+SMALL = 24  # nodes of a bucket up to which pairs between components are compared one by one, not in blocks
+BLOCK_NODES, BLOCK_BYTES = 256, 4 << 20
 _STEP = 0x9E3779B97F4A7C15
 
 
@@ -121,7 +124,7 @@ def _bands(batches):
             has[doc] = True
             flat = pa.array(keys[has].view(np.int64).ravel())
             ends = np.r_[0, np.cumsum(has * BANDS)].astype(np.int32)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(a, b - a), batch.column("node").slice(a, b - a), pa.ListArray.from_arrays(pa.array(ends), flat)], ["doc_id", "node", "bands"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(a, b - a), batch.column("digest").slice(a, b - a), pa.ListArray.from_arrays(pa.array(ends), flat)], ["doc_id", "digest", "bands"])
 
 
 def _shingled(batches):
@@ -151,6 +154,66 @@ def overlap(left: list[bytes], right: list[bytes], threshold: float = THRESHOLD)
     return (most > 0) & (least >= threshold * most - 1e-9)
 
 
+def block_links(texts: list[bytes], left: np.ndarray, right: np.ndarray, threshold: float = THRESHOLD) -> np.ndarray:
+    """(len(left), len(right)): whether each pair of texts reaches the threshold, by exact multiset overlap."""
+    doc, shingle, count = multisets(np.frombuffer(b"".join(texts), np.uint8), np.r_[0, np.cumsum([len(t) for t in texts])].astype(np.int64))
+    total = np.bincount(doc, count, len(texts))
+    # a shingle that is there c times stands as c different ones
+    at = np.repeat(np.arange(len(doc)), count)
+    turn = np.arange(len(at)) - np.repeat(np.cumsum(count) - count, count)
+    _, column = np.unique(textnum.mix(shingle[at] + textnum.mix(turn.astype(np.uint64))), return_inverse=True)
+    doc, n = doc[at], int(column.max(initial=-1)) + 1
+    sides = []
+    for rows in (left, right):
+        place = np.full(len(texts), -1)
+        place[rows] = np.arange(len(rows))
+        own = place[doc] >= 0
+        sides.append((place[doc[own]], column[own]))
+    both_hold = (np.bincount(sides[0][1], minlength=n) > 0) & (np.bincount(sides[1][1], minlength=n) > 0)
+    number = np.cumsum(both_hold) - 1
+    sides = [(r[both_hold[c]], number[c[both_hold[c]]]) for r, c in sides]
+    sides = [(r[o], c[o]) for r, c in sides for o in [np.argsort(c, kind="stable")]]
+    least = np.zeros((len(left), len(right)))
+    for first in range(0, int(both_hold.sum()), 2048):
+        wide = []
+        for (r, c), rows in zip(sides, (left, right), strict=True):
+            a, b = np.searchsorted(c, [first, first + 2048])
+            x = np.zeros((len(rows), 2048), np.float32)
+            x[r[a:b], c[a:b] - first] = 1
+            wide.append(x)
+        least += wide[0] @ wide[1].T
+    most = total[left][:, None] + total[right][None, :] - least
+    return (most > 0) & (least >= threshold * most - 1e-9)
+
+
+def _block_pairs(batches):
+    """Links between components, from rows ordered by (band, x, y): the texts of blocks x and y of a bucket."""
+
+    def worked(rows):
+        own, component, node = (np.array([r[i] for r in rows]) for i in (0, 1, 2))
+        x, y = rows[0][4], rows[0][5]
+        left, right = np.flatnonzero(own == x), np.flatnonzero(own == y)
+        ok = block_links([r[3] for r in rows], left, right) & (component[left][:, None] != component[right][None, :])
+        i, j = np.nonzero(ok)
+        u, v = node[left[i]], node[right[j]]
+        keep = u < v if x == y else u != v
+        a, b = np.minimum(u, v)[keep], np.maximum(u, v)[keep]
+        return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
+    held, now = [], None
+    for batch in batches:
+        for at in range(0, batch.num_rows, 128):  # few texts at once as Python objects
+            part = batch.slice(at, 128)
+            for band, x, y, own, component, node, text in zip(*(part.column(c).to_pylist() for c in ("band", "x", "y", "own", "component", "node", "text")), strict=True):
+                if (band, x, y) != now and held:
+                    yield worked(held)
+                    held = []
+                now = (band, x, y)
+                held.append((own, component, node, text.encode(), x, y))
+    if held:
+        yield worked(held)
+
+
 def _verified(batches):
     for batch in batches:
         keep = []
@@ -181,16 +244,19 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     return pairs.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(pairs.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct())
 
 
-def _buckets(signed: DataFrame) -> DataFrame:
+def _buckets(nodes: DataFrame) -> DataFrame:
     """(band, node, n, weight) of buckets with two nodes or more: ``n`` is the bucket's nodes, ``weight`` the sum of n over the node's buckets."""
-    rows = signed.select("node", F.explode("bands").alias("band"))
-    several = rows.groupBy("band").agg(F.min("node").alias("low"), F.max("node").alias("high")).filter("low < high").select("band")
-    members = written(rows.join(several, "band").distinct(), "members")
-    sizes = members.groupBy("band").agg(F.count("*").alias("n"))
-    sized = members.join(sizes, "band")
+    rows = nodes.select("node", F.explode("bands").alias("band"))
+    sizes = written(rows.groupBy("band").agg(F.count("*").alias("n")).filter("n > 1"), "bucket-sizes")  # a table, so that the join can split large buckets
+    sized = written(rows.join(sizes, "band"), "members")
     return written(sized.join(sized.groupBy("node").agg(F.sum("n").alias("weight")), "node"), "buckets")
 
 
+def _mixed_bands(named: DataFrame) -> DataFrame:
+    """Bands whose nodes are of several components."""
+    return written(named.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("band"), "mixed-bands")
+
+
 def _asked(buckets: DataFrame, groups: DataFrame | None, led: DataFrame | None):
     """(pairs, leaders): each bucket's leader with the members of other components, and in small buckets all pairs between components."""
     if groups is None:
@@ -198,37 +264,45 @@ def _asked(buckets: DataFrame, groups: DataFrame | None, led: DataFrame | None):
     else:
         named = buckets.join(groups, "node", "left").withColumn("component", F.coalesce("component", "node"))
     free = named if led is None else named.join(led, "node", "left_anti")
-    leader = free.groupBy("band").agg(F.max(F.struct("weight", "node", "component")).alias("leader"))
+    leader = written(free.groupBy("band").agg(F.max(F.struct("weight", "node", "component")).alias("leader")), "leaders")
     pairs = named.join(leader, "band").filter("component <> leader.component").select("node", F.col("leader.node").alias("other"))
     if groups is not None:
         small = named.filter(F.col("n") <= SMALL)
-        several = small.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("band")
-        small = small.join(several, "band").select("band", "node", "component")
+        small = small.join(_mixed_bands(small), "band").select("band", "node", "component")
         other = small.select("band", F.col("node").alias("other"), F.col("component").alias("apart"))
         pairs = pairs.unionByName(small.join(other, "band").filter("node < other and component <> apart").select("node", "other"))
     return pairs.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct(), leader.select("leader.node").distinct()
 
 
-def _rest(buckets: DataFrame, groups: DataFrame, texts: DataFrame) -> DataFrame:
-    """All pairs (a, b) of different components in buckets over ``SMALL`` that can reach the threshold."""
+def _crowded_links(buckets: DataFrame, groups: DataFrame, texts: DataFrame) -> DataFrame | None:
+    """All links (a, b) between different components that share a bucket over ``SMALL``; None where there is no such bucket."""
     named = buckets.filter(F.col("n") > SMALL).join(groups, "node", "left").select("band", "node", F.coalesce("component", "node").alias("component"))
-    several = named.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("band")
-    members = written(named.join(several, "band").select("node", "component").distinct(), "rest")
-    held = written(texts.hint("merge").join(members, "node").select("node", "text").mapInArrow(textnum.tidy(_shingled), "node bigint, shingle bigint, count bigint, total bigint"), "shingles")
+    members = written(named.join(_mixed_bands(named), "band"), "crowded")
+    if members.isEmpty():
+        return None
+    crowd = written(members.select("node", "component").distinct(), "crowd")
+    held = written(texts.hint("merge").join(crowd, "node").select("node", "text").mapInArrow(textnum.tidy(_shingled), "node bigint, shingle bigint, count bigint, total bigint"), "shingles")
     # a shingle of one text alone links nothing; such shingles come first in their text's order and only take up its room
     spread = held.groupBy("shingle").agg(F.count("*").alias("df")).filter("df > 1")
     own = Window.partitionBy("node")
     place = F.sum("count").over(own.orderBy("df", "shingle").rowsBetween(Window.unboundedPreceding, -1))
     shared = held.join(spread, "shingle").withColumn("before", F.col("total") - F.sum("count").over(own) + F.coalesce(place, F.lit(0)))
-    first = shared.filter(F.col("before") <= F.col("total") - F.ceil(THRESHOLD * F.col("total") - 1e-9)).select("node", "shingle", "total", (F.col("total") - F.col("before")).alias("left"))
-    keys = written(first.join(members, "node"), "keys")
-    # a shingle's largest component is not paired with itself
-    mains = keys.groupBy("shingle", "component").agg(F.count("*").alias("here")).groupBy("shingle").agg(F.max(F.struct("here", "component")).alias("main"), F.count("*").alias("components")).filter("components > 1")
-    others = keys.join(mains, "shingle").filter("component <> main.component").select("shingle", F.col("node").alias("other"), F.col("component").alias("apart"), F.col("total").alias("size"), F.col("left").alias("rest"))
-    # the first shared shingle and all after it are the most that two texts can share
-    near = (F.col("component") != F.col("apart")) & ((1 + THRESHOLD) * F.least("left", "rest") >= THRESHOLD * (F.col("total") + F.col("size")) - 1e-6)
-    met = keys.join(others, (keys["shingle"] == others["shingle"]) & near)
-    return met.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct()
+    first = shared.filter(F.col("before") <= F.col("total") - F.ceil(THRESHOLD * F.col("total") - 1e-9)).select("node", "shingle")
+    keys = written(first.join(crowd, "node"), "keys")
+    across = written(keys.groupBy("shingle").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("shingle"), "across")
+    live = members.join(keys.join(across, "shingle").select("node").distinct(), "node").select("band", "node", "component")
+    live = written(live.join(_mixed_bands(live), "band"), "live")
+    # buckets of the same texts are one; the text's bytes and number decide how many blocks a bucket has
+    sized = live.join(texts.select("node", F.octet_length("text").alias("bytes")), "node")
+    marks = [F.bit_xor(F.xxhash64(F.lit(k), "node")).alias(f"mark_{k}") for k in (0, 1)]
+    counted = sized.groupBy("band").agg(F.count("*").alias("n"), F.sum("bytes").alias("bytes"), *marks)
+    parts = F.greatest(F.ceil(F.col("n") / BLOCK_NODES), F.ceil(F.col("bytes") / BLOCK_BYTES)).cast("int")
+    once = written(counted.groupBy("n", "bytes", "mark_0", "mark_1").agg(F.min("band").alias("band")).select("band", parts.alias("parts")), "once")
+    dealt = live.join(once, "band").withColumn("own", F.pmod(F.xxhash64(F.lit(2), "node"), "parts").cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    dealt = dealt.select("band", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), "own", "component", "node")
+    with_text = dealt.join(texts.hint("merge"), "node").repartition("band", "x", "y").sortWithinPartitions("band", "x", "y")
+    found = with_text.select("band", "x", "y", "own", "component", "node", "text").mapInArrow(textnum.tidy(_block_pairs), "a bigint, b bigint")
+    return written(found.distinct(), "block-links")
 
 
 def _linked(pairs: DataFrame, texts: DataFrame) -> DataFrame:
@@ -241,17 +315,22 @@ def _linked(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     return written(linked, "verified")
 
 
+def _digest() -> Column:
+    return F.unhex(F.md5(text_of()))
+
+
 def similar_groups(docs: DataFrame, rounds: int = 3):
-    """(rows, groups): (doc_id, node) of every row, node being a hash of the text, and (node, component) of nodes with links."""
-    base = docs.select("doc_id", text_of().alias("text")).withColumn("node", F.xxhash64("text"))
-    signed = written(base.mapInArrow(textnum.tidy(_bands), "doc_id bigint, node bigint, bands array<bigint>"), "bands")
-    rows = signed.select("doc_id", "node")
-    buckets = _buckets(signed)
+    """(rows, groups): (doc_id, digest, node) of every row, node being one number for each text, and (node, component) of nodes with links."""
+    base = docs.select("doc_id", text_of().alias("text"), _digest().alias("digest"))
+    signed = written(base.mapInArrow(textnum.tidy(_bands), "doc_id bigint, digest binary, bands array<bigint>"), "bands")
+    nodes = signed.groupBy("digest").agg(F.min("doc_id").alias("least"), F.first("bands").alias("bands"))
+    nodes = written(nodes.withColumn("node", F.monotonically_increasing_id()), "nodes")
+    rows = written(signed.select("doc_id", "digest").join(nodes.select("digest", "node"), "digest"), "numbered")
+    buckets = _buckets(nodes)
     # one text of every node that shares a bucket, fetched in one shuffle for all rounds; the joins are merges at every size
-    sample = rows.groupBy("node").agg(F.min("doc_id").alias("doc_id")).select("node", F.coalesce("doc_id", "node").alias("row"))
-    wanted = buckets.select("node").distinct().join(sample, "node")
-    texts = base.select(F.coalesce("doc_id", "node").alias("row"), F.col("node").alias("own"), "text").join(wanted.hint("merge"), "row").filter("own = node")
-    texts = written(texts.groupBy("row", "node").agg(F.first("text").alias("text")).select("node", "text"), "texts")
+    wanted = buckets.select("node").distinct().join(nodes.select("node", "least", F.col("digest").alias("own")), "node")
+    texts = base.join(wanted.hint("merge"), (F.col("digest") == F.col("own")) & F.col("doc_id").eqNullSafe(F.col("least")))
+    texts = written(texts.groupBy("node").agg(F.first("text").alias("text")), "texts")
     found = tried = groups = led = None
     for _ in range(rounds):
         pairs, leaders = _asked(buckets, groups, led)
@@ -261,15 +340,15 @@ def similar_groups(docs: DataFrame, rounds: int = 3):
         if pairs.isEmpty():
             break
         linked = _linked(pairs, texts)
-        leaders = written(leaders, "leaders")
+        leaders = written(leaders, "led")
         led = leaders if led is None else led.unionByName(leaders)
         tried = pairs if tried is None else tried.unionByName(pairs)
         found = linked if found is None else found.unionByName(linked)
         groups = written(components(found), "groups")
     if groups is not None:
-        pairs = written(_rest(buckets, groups, texts).join(tried, ["a", "b"], "left_anti"), "pairs")
-        if not pairs.isEmpty():
-            groups = written(components(found.unionByName(_linked(pairs, texts))), "groups")
+        more = _crowded_links(buckets, groups, texts)
+        if more is not None and not more.isEmpty():
+            groups = written(components(found.unionByName(more)), "groups")
     if groups is None:
         groups = docs.sparkSession.createDataFrame([], "node bigint, component bigint")
     return rows, groups
@@ -278,18 +357,18 @@ def similar_groups(docs: DataFrame, rounds: int = 3):
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """doc_id, class_id (the class's least doc_id) and class_size for every row."""
     rows, groups = similar_groups(docs)
-    named = rows.join(groups, "node", "left").select("doc_id", F.coalesce("component", "node").alias("component"))
-    classes = named.groupBy("component").agg(F.min("doc_id").alias("class_id"), F.count("*").alias("class_size"))
+    named = written(rows.join(groups, "node", "left").select("doc_id", F.coalesce("component", "node").alias("component")), "named")
+    classes = written(named.groupBy("component").agg(F.min("doc_id").alias("class_id"), F.count("*").alias("class_size")), "classes")
     return named.join(classes, "component").select("doc_id", "class_id", "class_size")
 
 
 def drop_near_duplicates(docs: DataFrame) -> DataFrame:
     """The row of least doc_id of each class, with all its columns; of repeated rows one."""
     rows, groups = similar_groups(docs)
-    named = rows.join(groups, "node", "left").select("doc_id", "node", F.coalesce("component", "node").alias("component"))
-    kept = named.groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "node")).alias("k")).select(F.col("k.doc_id").alias("kept_id"), F.col("k.node").alias("kept_node"))
-    base = docs.select(F.struct("*").alias("whole"), F.col("doc_id").alias("own_id"), F.xxhash64(text_of()).alias("own_node"))
-    out = base.join(kept, base["own_id"].eqNullSafe(kept["kept_id"]) & (base["own_node"] == kept["kept_node"]), "left_semi")
-    if not rows.groupBy("doc_id", "node").count().filter("count > 1").isEmpty():
-        out = out.dropDuplicates(["own_id", "own_node"])
+    named = rows.join(groups, "node", "left").select("doc_id", "digest", F.coalesce("component", "node").alias("component"))
+    kept = named.groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "digest")).alias("k")).select(F.col("k.doc_id").alias("kept_id"), F.col("k.digest").alias("kept_digest"))
+    base = docs.select(F.struct("*").alias("whole"), F.col("doc_id").alias("own_id"), _digest().alias("own_digest"))
+    out = base.join(kept, base["own_id"].eqNullSafe(kept["kept_id"]) & (base["own_digest"] == kept["kept_digest"]), "left_semi")
+    if not rows.groupBy("doc_id", "digest").count().filter("count > 1").isEmpty():
+        out = out.dropDuplicates(["own_id", "own_digest"])
     return out.select("whole.*")
