@@ -80,10 +80,10 @@ class _Tables:
 
 
 def text_bytes(column) -> tuple[np.ndarray, np.ndarray]:
-    """All bytes of an Arrow string column and where each text begins (and the last one ends); null is empty."""
+    """All bytes of an Arrow string or binary column and where each text begins (and the last one ends); null is empty."""
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
-    column = column.cast(pa.large_string()).fill_null("")
+    column = column.cast(pa.large_binary()).fill_null(b"")
     _, offsets, data = column.buffers()
     off = np.frombuffer(offsets, dtype=np.int64, count=len(column) + 1, offset=8 * column.offset) if len(column) else np.zeros(1, np.int64)
     raw = np.frombuffer(data, dtype=np.uint8) if data is not None else np.zeros(0, np.uint8)
