@@ -2,10 +2,12 @@
 
 Pieces of text that the public pattern matches are encoded separately. Pieces
 that are tokens as they stand need no merges. All other new pieces of a batch
-stand in matrices, one row each, grouped by length; in each round every row
-merges its leftmost pair of least rank, which a hash table over pairs finds, and
-finished rows leave. Pieces beyond ``LONG`` bytes go through a heap, whose cost does
-not grow with the square of their length.
+stand in padded matrices, one row each, grouped by length, whatever that is; in each round every row
+merges its leftmost pair of least rank, which a hash table over pairs finds, the row is compacted, and
+finished rows leave. Further pairs of that rank to the right, which do not overlap, are merged in the same round
+where no pair that comes up in between ranks before them: one at a time, they
+would follow each other in just that way. So rounds are bounded by the ranks
+that occur, not by a piece's length.
 
 A null text is empty: no tokens, and both digests are those of no bytes.
 """
@@ -14,7 +16,6 @@ from __future__ import annotations
 
 import base64
 import hashlib
-import heapq
 import sys
 
 import numpy as np
@@ -29,7 +30,6 @@ from .common import shipped, text_of
 shipped(textnum)
 shipped(sys.modules[__name__])
 
-LONG = 256
 NEVER = np.int32(2**31 - 1)
 CACHED = 200_000
 CHARS = 1 << 19
@@ -99,81 +99,80 @@ def read_vocabulary(path: str) -> Vocabulary:
     return Vocabulary(tokens)
 
 
+def _chosen(vocabulary: Vocabulary, ids: np.ndarray, rank: np.ndarray, least: np.ndarray) -> np.ndarray:
+    """Which pairs are merged in a round: each row's leftmost of least rank, and those that are bound to follow it."""
+    at = rank == least[:, None]
+    n, width = at.shape
+    place = np.arange(width)
+    leftmost = at & (place == at.argmax(axis=1)[:, None])
+    many = np.flatnonzero(at.sum(axis=1) > 1)
+    if not len(many):
+        return leftmost
+    # within a run of overlapping pairs every other one
+    some = at[many]
+    begun = np.where(some & ~np.c_[np.zeros((len(many), 1), bool), some[:, :-1]], place, -1)
+    some &= (place - np.maximum.accumulate(begun, axis=1)) % 2 == 0
+    # what a new token makes with the token left of it, new itself perhaps, and with the old one right of it
+    r, i = np.nonzero(some)
+    new, padded = least[many][r], np.pad(ids[many], ((0, 0), (2, 2)), constant_values=-1)
+    left = np.where(np.pad(some, ((0, 0), (2, 0)))[r, i], new, padded[r, i + 1])
+    early = (vocabulary.merged(left, new) < new) | (vocabulary.merged(new, padded[r, i + 4]) < new)
+    fine = np.ones(len(many), bool)
+    fine[r[early]] = False
+    leftmost[many[fine]] = some[fine]
+    return leftmost
+
+
+def _compacted(x: np.ndarray, keep: np.ndarray, size: np.ndarray, empty) -> np.ndarray:
+    out = np.full((len(x), int(size.max())), empty, x.dtype)
+    out[np.arange(out.shape[1])[None, :] < size[:, None]] = x[keep]
+    return out
+
+
 def _matrix(vocabulary: Vocabulary, pieces: list[bytes]) -> list[np.ndarray]:
     """Ids of each piece; all pieces are of similar length."""
-    length = np.array([len(p) for p in pieces])
-    width = int(length.max())
-    flat = vocabulary.first[np.frombuffer(b"".join(pieces), np.uint8)]
-    ids = np.full((len(pieces), width), -1, np.int32)
-    ids[np.arange(width)[None, :] < length[:, None]] = flat
-    rank = vocabulary.merged(ids[:, :-1].ravel(), ids[:, 1:].ravel()).reshape(len(pieces), width - 1)
+    size = np.array([len(p) for p in pieces])
+    ids = np.full((len(pieces), int(size.max())), -1, np.int32)
+    ids[np.arange(ids.shape[1])[None, :] < size[:, None]] = vocabulary.first[np.frombuffer(b"".join(pieces), np.uint8)]
+    rank = np.full(ids.shape, NEVER, np.int32)  # of each pair, by its left end
+    rank[:, :-1] = vocabulary.merged(ids[:, :-1].ravel(), ids[:, 1:].ravel()).reshape(len(ids), -1)
     out, row = [None] * len(pieces), np.arange(len(pieces))
-    while len(row):
-        at = rank.argmin(axis=1)
-        done = rank[np.arange(len(row)), at] == NEVER
+    while True:
+        least = rank.min(axis=1)
+        done = least == NEVER
         if done.any():
-            for r, line in zip(row[done], ids[done], strict=True):
-                out[r] = line[line >= 0]
-            row, ids, rank, at = row[~done], ids[~done], rank[~done], at[~done]
-            if not len(row):
-                break
-        r = np.arange(len(row))
-        ids[r, at] = rank[r, at]
-        shift = np.arange(ids.shape[1] - 1)[None, :]
-        shift = shift + (shift > at[:, None])
-        ids = np.take_along_axis(ids, shift, 1)
-        if ids.shape[1] == 1:
-            for i, line in zip(row, ids, strict=True):
-                out[i] = line[line >= 0]
-            break
-        rank = np.take_along_axis(rank, shift[:, :-1] if shift.shape[1] > 1 else shift, 1)[:, : ids.shape[1] - 1]
-        # the pairs left and right of the new token are other pairs now
-        for side in (at - 1, at):
-            ok = np.flatnonzero((side >= 0) & (side < ids.shape[1] - 1))
-            rank[ok, side[ok]] = vocabulary.merged(ids[ok, side[ok]], ids[ok, side[ok] + 1])
-    return out
-
-
-def _heap(vocabulary: Vocabulary, piece: bytes) -> np.ndarray:
-    ids = vocabulary.first[np.frombuffer(piece, np.uint8)].tolist()
-    n = len(ids)
-    after, before = list(range(1, n + 1)), list(range(-1, n - 1))
-    first = vocabulary.merged(np.array(ids[:-1], np.int32), np.array(ids[1:], np.int32))
-    known: dict = {}
-
-    def rank(a, b):
-        if (a, b) not in known:
-            known[a, b] = int(vocabulary.merged(np.array([a], np.int32), np.array([b], np.int32))[0])
-        return known[a, b]
-
-    heap = [(int(r), i, ids[i], ids[i + 1]) for i, r in enumerate(first) if r != NEVER]
-    heapq.heapify(heap)
-    while heap:
-        r, i, a, b = heapq.heappop(heap)
-        j = after[i]
-        if ids[i] != a or j >= n or ids[j] != b:
-            continue
-        ids[i], ids[j] = r, -1
-        after[i] = after[j]
-        if after[j] < n:
-            before[after[j]] = i
-        for left in (before[i], i):
-            if left >= 0 and after[left] < n and (m := rank(ids[left], ids[after[left]])) != NEVER:
-                heapq.heappush(heap, (m, left, ids[left], ids[after[left]]))
-    return np.array([x for x in ids if x >= 0], np.int32)
+            for r, line, n in zip(row[done], ids[done], size[done], strict=True):
+                out[r] = line[:n]
+            row, ids, rank, size, least = row[~done], ids[~done], rank[~done], size[~done], least[~done]
+        if not len(row):
+            return out
+        merged = _chosen(vocabulary, ids, rank, least)
+        ids = np.where(merged, least[:, None], ids)
+        keep = np.arange(ids.shape[1])[None, :] < size[:, None]
+        keep[:, 1:] &= ~merged[:, :-1]
+        size = keep.sum(axis=1)
+        ids, rank, merged = _compacted(ids, keep, size, -1), _compacted(rank, keep, size, NEVER), _compacted(merged, keep, size, False)
+        # the pairs that begin or end with a new token are other pairs now
+        changed = merged.copy()
+        changed[:, :-1] |= merged[:, 1:]
+        r, at = np.nonzero(changed)
+        inside = at + 1 < ids.shape[1]
+        rank[r[~inside], at[~inside]] = NEVER
+        r, at = r[inside], at[inside]
+        rank[r, at] = vocabulary.merged(ids[r, at], ids[r, at + 1])
 
 
 def encode_pieces(vocabulary: Vocabulary, rank: dict, pieces: list[bytes]) -> list[np.ndarray]:
-    """Ids of every piece: tokens as they stand, then matrices by length, then the heap."""
+    """Ids of every piece: tokens as they stand, and all others from matrices by length."""
     out: list = [None] * len(pieces)
     buckets: dict[int, list[int]] = {}
     for i, p in enumerate(pieces):
         if (r := rank.get(p)) is not None:
             out[i] = np.array([r], np.int32)
-        elif len(p) > LONG:
-            out[i] = _heap(vocabulary, p)
-        else:
-            buckets.setdefault((len(p) + 3) // 4, []).append(i)
+        else:  # buckets a quarter wide beyond 64 bytes
+            n = (len(p) + 3) // 4
+            step = 1 << max(0, n.bit_length() - 4)
+            buckets.setdefault(-(-n // step) * step, []).append(i)
     for size, members in buckets.items():
         step = max(1, (1 << 20) // (4 * size))
         for at in range(0, len(members), step):
