@@ -3,15 +3,18 @@
 A vector's code names one word of every codebook; their sum stands for the vector. Codebooks
 start as k-means of residuals on a bounded sample (``sample`` rows) and are fitted again by
 least squares to the sample's codes. Codes come from a beam search over codebooks. Every valid
-row is indexed: its code, the norm of what the code stands for, and the vector. For a query,
-a table of its products with all words scores a block's codes by lookups; the best
-``shortlist`` distinct vectors of each block are measured exactly.
-
-Rows and queries stand in blocks, and each block of queries meets each block of rows in a task.
-Rows with a null id, and vectors that are null, zero, of another length than most, or hold null or
-non-finite components take no part. Of repeated ids the least vector counts. Ties go to the
-smaller id; copies of a vector beyond the ``top`` + 1 smallest ids of a block cannot be among the
-nearest and are left out of that block's ranking alone. Fewer candidates than ``top`` give fewer rows.
+row is indexed by its code and the norm of what the code stands for. For a query, a table of its products
+with all words scores codes by lookups; the ``shortlist`` distinct vectors that score best among all rows are measured exactly.
+
+Equal vectors are one entry with the ``top`` + 1 smallest ids: copies beyond these cannot be among the nearest.
+Codes are packed into blocks of ``ROW_BLOCK`` entries, queries into blocks of ``QUERY_BLOCK``. A task takes one block of queries
+through a stripe of up to ``STRIPE`` blocks of codes and keeps its best entries, so what is dealt out is codes (a few bytes an entry),
+not vectors; vectors are fetched by entry for the shortlists alone, in two joins.
+
+Rows with a null id, and vectors that are null, zero, or hold null or non-finite components take no part.
+Distances hold between vectors of one length; each length that occurs is searched for itself. Rows that repeat an id are
+candidates and queries of their own; a query leaves out its own row alone. Ties go to the
+smaller id. Fewer candidates than ``top`` give fewer rows.
 """
 
 from __future__ import annotations
@@ -27,9 +30,9 @@ from .common import shipped, written
 
 shipped(sys.modules[__name__])
 
-BOOKS, WORDS, BEAM, SAMPLE = 16, 256, 4, 8192
-SHORTLIST, TOP = 320, 10
-ROW_BLOCK, QUERY_BLOCK = 8192, 2048
+BOOKS, WORDS, BEAM, SAMPLE = 24, 256, 4, 8192
+SHORTLIST, TOP = 256, 10
+ROW_BLOCK, QUERY_BLOCK, STRIPE = 8192, 8192, 16
 
 
 def _nearest(x, words):
@@ -71,7 +74,7 @@ def decode(codes: np.ndarray, books: np.ndarray) -> np.ndarray:
     return sum(words[codes[:, m]] for m, words in enumerate(books))
 
 
-def train(x: np.ndarray, books: int = BOOKS, words: int = WORDS, refits: int = 2, seed: int = 8) -> np.ndarray:
+def train(x: np.ndarray, books: int = BOOKS, words: int = WORDS, refits: int = 2, sweeps: int = 4, seed: int = 8) -> np.ndarray:
     """Codebooks (books, words, dimensions) from sample vectors."""
     rng, x = np.random.default_rng(seed), x.astype(np.float32)
     words = min(words, len(x))
@@ -81,121 +84,161 @@ def train(x: np.ndarray, books: int = BOOKS, words: int = WORDS, refits: int = 2
         rest = rest - out[-1][_nearest(rest, out[-1])]
     out = np.stack(out)
     for _ in range(refits):
-        codes = encode(x, out).astype(np.int64) + np.arange(books) * words
-        gram, right = np.zeros((books * words, books * words), np.float32), np.zeros((books * words, x.shape[1]), np.float32)
-        for m in range(books):
-            np.add.at(right, codes[:, m], x)
-            for k in range(books):
-                np.add.at(gram, (codes[:, m], codes[:, k]), 1.0)
-        out = np.linalg.solve(gram + 0.05 * np.eye(len(gram), dtype=np.float32), right).reshape(out.shape).astype(np.float32)
+        codes = encode(x, out)
+        rest = x - decode(codes, out)
+        for m in [*range(books)] * sweeps:  # one codebook after another, the others held: no matrix of all words by all words
+            rest += out[m][codes[:, m]]
+            count, total = np.bincount(codes[:, m], minlength=words), np.zeros_like(out[m])
+            np.add.at(total, codes[:, m], rest)
+            out[m] = np.where(count[:, None] > 0, total / (count[:, None] + 0.05), out[m])
+            rest -= out[m][codes[:, m]]
     return out
 
 
-def search_block(queries, query_ids, x, ids, codes, norms, books, shortlist=SHORTLIST, top=TOP):
-    """(query id, row id, exact distance) of each query's nearest among one block's rows."""
-    order = np.argsort(ids, kind="stable")
-    x, ids, codes, norms = x[order], ids[order], codes[order], norms[order]
-    _, first, group = np.unique(np.ascontiguousarray(x).view(np.dtype((np.void, x.dtype.itemsize * x.shape[1]))).ravel(), return_index=True, return_inverse=True)
-    by_group = np.argsort(group, kind="stable")  # a distinct vector's rows, smaller ids first
-    begin = np.r_[0, np.cumsum(np.bincount(group))]
-    table = -2 * np.einsum("qd,mkd->qmk", queries.astype(np.float32), books)
-    score = np.broadcast_to(norms[first], (len(queries), len(first))).copy()
-    for m in range(len(books)):
-        score += table[:, m][:, codes[first, m]]
-    keep = min(shortlist, len(first))
+def best_scored(tables: np.ndarray, codes: np.ndarray, norms: np.ndarray, keep: int) -> tuple[np.ndarray, np.ndarray]:
+    """(entries, scores), each (queries, keep): the least of norm + table entries, which order as distances from the query do."""
+    score = np.broadcast_to(norms, (len(tables), len(norms))).copy()
+    for m in range(codes.shape[1]):
+        score += tables[:, m][:, codes[:, m]]
+    keep = min(keep, len(norms))
     best = np.argpartition(score, keep - 1, axis=1)[:, :keep]
-    out = []
-    for q, qid, groups in zip(queries, query_ids, best, strict=True):
-        distance = np.sqrt(((x[first[groups]] - q) ** 2).sum(1))
-        near = np.argsort(distance, kind="stable")[: top + 1]
-        edge = distance[near[-1]]
-        near = np.flatnonzero(distance <= edge)
-        rows = np.concatenate([by_group[begin[g] : min(begin[g + 1], begin[g] + top + 1)] for g in groups[near]])
-        far = np.repeat(distance[near], [min(begin[g + 1] - begin[g], top + 1) for g in groups[near]])
-        other = ids[rows] != qid
-        rows, far = rows[other], far[other]
-        rank = np.lexsort((ids[rows], far))[:top]
-        out += [(qid, int(ids[r]), float(d)) for r, d in zip(rows[rank], far[rank], strict=True)]
-    return out
+    return best, np.take_along_axis(score, best, 1)
 
 
 def valid_vectors(vectors: DataFrame, id_column: str = "vec_id", column: str = "embedding") -> DataFrame:
     """(vec_id, v) of the rows that take part."""
     v = F.col(column).cast("array<double>")
-    rows = vectors.select(F.col(id_column).alias("vec_id"), v.alias("v")).filter(F.col("vec_id").isNotNull())
+    rows = vectors.select(F.col(id_column).cast("long").alias("vec_id"), v.alias("v")).filter(F.col("vec_id").isNotNull())
     fine = F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists("v", lambda x: x != 0)
-    return rows.filter(F.coalesce(fine, F.lit(False))).groupBy("vec_id").agg(F.min("v").alias("v"))
+    return rows.filter(F.coalesce(fine, F.lit(False)))
+
+
+def _wide(batch, column):
+    return batch.column(column).flatten().to_numpy(zero_copy_only=False).reshape(batch.num_rows, -1)
+
+
+def _coded(books):
+    """(entry, block, v) to (entry, block, code, norm)."""
+
+    def work(batches):
+        for batch in batches:
+            if batch.num_rows:
+                codes = encode(_wide(batch, "v"), books)
+                norms = (decode(codes, books) ** 2).sum(1).astype(np.float32)
+                yield pa.RecordBatch.from_arrays([batch.column("entry"), batch.column("block"), pa.array([c.tobytes() for c in codes], pa.binary()), pa.array(norms)], ["entry", "block", "code", "norm"])
+
+    return work
 
 
-def _packed(books):
-    """Rows that come ordered by block to one row for each block."""
+def _packed(columns: dict):
+    """Rows that come ordered by block to one row for each block; ``columns`` names each column's numpy type, or None for bytes as they are."""
 
-    def pack(block, ids, x):
-        x, ids = np.stack(x), np.array(ids, np.int64)
-        columns = {"block": pa.array([block], pa.int32()), "ids": pa.array([ids.tobytes()], pa.binary()), "x": pa.array([x.tobytes()], pa.binary())}
-        if books is not None:
-            codes = encode(x, books)
-            columns |= {"codes": pa.array([codes.tobytes()], pa.binary()), "norms": pa.array([(decode(codes, books) ** 2).sum(1).astype(np.float32).tobytes()], pa.binary())}
-        return pa.RecordBatch.from_arrays(list(columns.values()), list(columns))
+    def pack(block, parts):
+        made = [b"".join(x for p in parts for x in p[c]) if kind is None else np.concatenate([p[c] for p in parts]).astype(kind).tobytes() for c, kind in columns.items()]
+        return pa.RecordBatch.from_arrays([pa.array([block], pa.int32()), *[pa.array([m], pa.binary()) for m in made]], ["block", *columns])
 
-    def packed(batches):
-        now, ids, x = None, [], []
+    def work(batches):
+        now, parts = None, []
         for batch in batches:
             if not batch.num_rows:
                 continue
-            flat = batch.column("v")
-            rows = flat.flatten().to_numpy(zero_copy_only=False).reshape(batch.num_rows, -1)
-            for b, i, v in zip(batch.column("block").to_pylist(), batch.column("vec_id").to_pylist(), rows, strict=True):
-                if b != now and ids:
-                    yield pack(now, ids, x)
-                    ids, x = [], []
-                now = b
-                ids.append(i)
-                x.append(v)
-        if ids:
-            yield pack(now, ids, x)
+            block = batch.column("block").to_numpy()
+            cut = np.flatnonzero(np.r_[True, block[1:] != block[:-1], True])
+            whole = {c: batch.column(c).to_pylist() if kind is None else _wide(batch, c) if pa.types.is_list(batch.column(c).type) else batch.column(c).to_numpy() for c, kind in columns.items()}
+            for a, b in zip(cut[:-1], cut[1:], strict=True):
+                if block[a] != now and parts:
+                    yield pack(now, parts)
+                    parts = []
+                now = int(block[a])
+                parts.append({c: x[a:b] for c, x in whole.items()})
+        if parts:
+            yield pack(now, parts)
 
-    return packed
+    return work
 
 
-def blocks(rows: DataFrame, n: int, books=None) -> DataFrame:
-    dealt = rows.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(n)).cast("int"))
-    schema = "block int, ids binary, x binary" + (", codes binary, norms binary" if books is not None else "")
-    return dealt.repartition("block").sortWithinPartitions("block").mapInArrow(_packed(books), schema)
+def _dealt(rows: DataFrame, key: str, n: int) -> DataFrame:
+    return rows.withColumn("block", F.pmod(F.xxhash64(key), F.lit(n)).cast("int"))
+
+
+def _scored(books, shortlist: int, width: int):
+    """From rows (kind, ids, x, norms) ordered by (q_block, stripe, kind), a block of queries before blocks of codes: each query's best entries in the stripe."""
+
+    def cut(entry, score):
+        keep = min(shortlist, score.shape[1])
+        at = np.argpartition(score, keep - 1, axis=1)[:, :keep]
+        return np.take_along_axis(entry, at, 1), np.take_along_axis(score, at, 1)
+
+    def done(ids, best):
+        for at, (entry, score) in best.items():
+            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(ids[at : at + len(entry)], entry.shape[1])), pa.array(entry.ravel()), pa.array(score.ravel())], ["q_row", "entry", "near"])
+
+    def work(batches):
+        queries, x, best = np.zeros(0, np.int64), None, {}
+        for batch in batches:
+            for row in range(batch.num_rows):
+                kind, ids, body, norms = (batch.column(c)[row].as_py() for c in ("kind", "ids", "x", "norms"))
+                ids = np.frombuffer(ids, np.int64)
+                if kind == 0:
+                    yield from done(queries, best)
+                    queries, x, best = ids, np.frombuffer(body, np.float32).reshape(len(ids), width), {}
+                    continue
+                codes, norms = np.frombuffer(body, np.uint8).reshape(len(ids), -1), np.frombuffer(norms, np.float32)
+                for at in range(0, len(queries), 256):
+                    tables = -2 * np.einsum("qd,mkd->qmk", x[at : at + 256], books)
+                    found, score = best_scored(tables, codes, norms, shortlist)
+                    entry = ids[found]
+                    if at in best:
+                        entry, score = cut(np.concatenate([best[at][0], entry], axis=1), np.concatenate([best[at][1], score], axis=1))
+                    best[at] = entry, score
+        yield from done(queries, best)
+
+    return work
+
+
+def _measured(batches):
+    """Exact distances of pairs of vectors (q, v)."""
+    for batch in batches:
+        if batch.num_rows:
+            score = np.sqrt(((_wide(batch, "v") - _wide(batch, "q")) ** 2).sum(1))
+            yield pa.RecordBatch.from_arrays([batch.column("q_row"), batch.column("query_id"), batch.column("members"), pa.array(score)], ["q_row", "query_id", "members", "score"])
+
+
+def _nearest_of(rows: DataFrame, width: int, every: int, top: int, shortlist: int, sample: int) -> DataFrame:
+    """The search among vectors of one length: rows (row, vec_id, v)."""
+    place = F.row_number().over(Window.partitionBy("v").orderBy("vec_id", "row"))
+    few = rows.withColumn("place", place).filter(F.col("place") <= top + 1)
+    entries = few.groupBy("v").agg(F.sort_array(F.collect_list(F.struct("vec_id", "row"))).alias("members"))
+    entries = written(entries.withColumn("entry", F.monotonically_increasing_id()), "entries")
+    drawn = entries.select("v").orderBy(F.xxhash64("v"), "v").limit(sample).collect()
+    books = train(np.array([r[0] for r in drawn]))
+    queries = written(rows.filter(F.col("vec_id") % every == 0), "queries")
+    n_blocks, n_queries = -(-entries.count() // ROW_BLOCK), max(1, -(-queries.count() // QUERY_BLOCK))
+    stripe = min(STRIPE, -(-n_blocks // 64))
+    n_stripes = -(-n_blocks // stripe)
+    codes = _dealt(entries.select("entry", "v"), "entry", n_blocks).mapInArrow(_coded(books), "entry bigint, block int, code binary, norm float")
+    index = codes.repartition("block").sortWithinPartitions("block").mapInArrow(_packed({"entry": np.int64, "code": None, "norm": np.float32}), "block int, entry binary, code binary, norm binary")
+    index = written(index, "index")
+    asked = _dealt(queries.select("row", "v"), "row", n_queries).repartition("block").sortWithinPartitions("block").mapInArrow(_packed({"row": np.int64, "v": np.float32}), "block int, row binary, v binary")
+    one = asked.select(F.col("block").alias("q_block"), F.explode(F.sequence(F.lit(0), F.lit(n_stripes - 1))).alias("stripe"), F.lit(0).alias("kind"), F.col("row").alias("ids"), F.col("v").alias("x"), F.lit(None).cast("binary").alias("norms"))
+    two = index.select(F.explode(F.sequence(F.lit(0), F.lit(n_queries - 1))).alias("q_block"), F.expr(f"block div {stripe}").cast("int").alias("stripe"), F.lit(1).alias("kind"), F.col("entry").alias("ids"), F.col("code").alias("x"), F.col("norm").alias("norms"))
+    met = one.unionByName(two).repartition(n_queries * n_stripes, "q_block", "stripe").sortWithinPartitions("q_block", "stripe", "kind")
+    scored = met.select("kind", "ids", "x", "norms").mapInArrow(_scored(books, shortlist, width), "q_row bigint, entry bigint, near float")
+    place = F.row_number().over(Window.partitionBy("q_row").orderBy("near", "entry"))
+    near = written(scored.withColumn("place", place).filter(F.col("place") <= shortlist).select("q_row", "entry"), "shortlists")
+    pairs = near.join(entries, "entry").join(queries.select(F.col("row").alias("q_row"), F.col("vec_id").alias("query_id"), F.col("v").alias("q")), "q_row")
+    exact = pairs.select("q_row", "query_id", "members", "v", "q").mapInArrow(_measured, "q_row bigint, query_id bigint, members array<struct<vec_id:bigint,row:bigint>>, score double")
+    each = exact.select("q_row", "query_id", "score", F.explode("members").alias("m")).filter(F.col("m.row") != F.col("q_row"))
+    ranked = each.withColumn("rank", F.row_number().over(Window.partitionBy("q_row").orderBy("score", "m.vec_id", "m.row")))
+    return ranked.filter(F.col("rank") <= top).select("query_id", "rank", F.col("m.vec_id").alias("vec_id"), "score")
 
 
 def nearest(vectors: DataFrame, every: int = 100, top: int = TOP, shortlist: int = SHORTLIST, sample: int = SAMPLE) -> DataFrame:
     """query_id, rank, vec_id and score for each query (ids divisible by ``every``), over all other rows."""
-    spark = vectors.sparkSession
-    rows = written(valid_vectors(vectors), "vectors")
-    sizes = rows.groupBy(F.size("v").alias("size")).count().orderBy(F.desc("count"), "size").limit(1).collect()
-    if not sizes:
-        return spark.createDataFrame([], "query_id bigint, rank int, vec_id bigint, score double")
-    width, there = sizes[0]
-    rows = rows.filter(F.size("v") == width)
-    drawn = rows if there <= sample else rows.filter(F.pmod(F.xxhash64("vec_id", F.lit(5)), F.lit(1 << 30)) < int(sample / there * (1 << 30)))
-    x = np.array([r[0] for r in drawn.orderBy("vec_id").select("v").collect()])
-    if not len(x):
-        x = np.array([rows.first()["v"]])
-    books = train(x)
-    queries = rows.filter(F.col("vec_id") % every == 0)
-    n_rows, n_queries = max(1, -(-there // ROW_BLOCK)), max(1, -(-queries.count() // QUERY_BLOCK))
-    index = written(blocks(rows, n_rows, books), "index")
-    asked = blocks(queries, n_queries).select(F.col("block").alias("q_block"), F.col("ids").alias("q_ids"), F.col("x").alias("q_x"))
-    # every block of rows meets every block of queries; the pairs of blocks, not of rows, are dealt out
-    pairs = index.withColumn("q_block", F.explode(F.sequence(F.lit(0), F.lit(n_queries - 1)))).join(asked.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(n_rows - 1)))), ["block", "q_block"])
-
-    def found(batches):
-        for batch in batches:
-            for row in batch.to_pylist():
-                ids, q_ids = np.frombuffer(row["ids"], np.int64), np.frombuffer(row["q_ids"], np.int64)
-                x, q = np.frombuffer(row["x"]).reshape(-1, width), np.frombuffer(row["q_x"]).reshape(-1, width)
-                codes, norms = np.frombuffer(row["codes"], np.uint8).reshape(len(ids), -1), np.frombuffer(row["norms"], np.float32)
-                for at in range(0, len(q), 256):
-                    made = search_block(q[at : at + 256], q_ids[at : at + 256].tolist(), x, ids, codes, norms, books, shortlist, top)
-                    a, b, c = zip(*made, strict=True) if made else ((), (), ())
-                    yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(c, pa.float64())], ["query_id", "vec_id", "score"])
-
-    near = pairs.mapInArrow(found, "query_id bigint, vec_id bigint, score double")
-    ranked = near.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy("score", "vec_id")))
-    return ranked.filter(F.col("rank") <= top).select("query_id", "rank", "vec_id", "score")
+    rows = valid_vectors(vectors).withColumn("row", F.monotonically_increasing_id()).withColumn("width", F.size("v"))
+    rows = written(rows, "vectors")
+    out = None
+    for width in sorted(r[0] for r in rows.select("width").distinct().collect()):
+        found = _nearest_of(rows.filter(F.col("width") == width).drop("width"), width, every, top, shortlist, sample)
+        out = found if out is None else out.unionByName(found)
+    return out if out is not None else vectors.sparkSession.createDataFrame([], "query_id bigint, rank int, vec_id bigint, score double")
