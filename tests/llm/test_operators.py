@@ -9,6 +9,7 @@ import duckdb
 import numpy as np
 import pandas as pd
 from pairwalk import _tokenizer_assets
+import pyarrow as pa
 import pytest
 import tiktoken
 
@@ -102,25 +103,43 @@ def test_successors_over_sparse_ids(spark):
     assert {r.family: r.following for r in fingerprints.successors(df).collect()} == dict(zip(ids, [*ids[1:], ids[0]], strict=True))
 
 
-@pytest.mark.parametrize("hot", [512, 0])
-def test_repeated_strings(monkeypatch, docs, none, rows, hot):
-    monkeypatch.setattr(suffix_dedup, "HOT", hot)
+def brute_removal(rows):
     length = suffix_dedup.LENGTH
     bodies = [(t or "").encode() for _, t, *_ in rows]
-    seen = Counter(b[i : i + length] for b in bodies for i in range(len(b) - length + 1))
+    seen = Counter(hash(b[i : i + length]) for b in bodies for i in range(len(b) - length + 1))
     want = Counter()
     for (i, *_), b in zip(rows, bodies, strict=True):
         gone = bytearray(len(b))
+        last = 0
         for at in range(len(b) - length + 1):
-            if seen[b[at : at + length]] > 1:
-                gone[at : at + length] = b"\1" * length
+            if seen[hash(b[at : at + length])] > 1:
+                gone[max(at, last) : at + length] = b"\1" * (at + length - max(at, last))
+                last = at + length
         kept = bytes(x for x, g in zip(b, gone, strict=True) if not g)
         want[i, len(b), sum(gone), len(re.findall(b"\1+", bytes(gone))), hashlib.sha256(kept).hexdigest()] += 1
+    return want
+
+
+@pytest.mark.parametrize("bound", [suffix_dedup.BOUND, 0])
+def test_repeated_strings(monkeypatch, docs, none, rows, bound):
+    """With no room for a key's pieces all are cut again by longer strings, down to single windows."""
+    monkeypatch.setattr(suffix_dedup, "BOUND", bound)
+    want = brute_removal(rows)
     assert Counter(tuple(r) for r in suffix_dedup.repeat_report(docs).collect()) == want
     assert sum(n for (_, _, removed, *_), n in want.items() if removed) > 5
     assert suffix_dedup.repeat_report(none).count() == 0
 
 
+def test_periodic_and_common_strings(spark, monkeypatch):
+    """A text of 3 MiB that repeats itself, and 600 different pieces around one string, under a bound that both exceed."""
+    monkeypatch.setattr(suffix_dedup, "BOUND", 100_000)
+    rng = np.random.default_rng(11)
+    common = prose(rng, 60)[:250]
+    rows = [(0, (prose(rng, 60)[:200] + " ") * (3 * 1024 * 1024 // 201), "en", "s"), (1, "a" * 3000, "en", "s"), (2, "b" + "a" * 2000, "en", "s")]
+    rows += [(10 + i, prose(rng, 30)[:120] + common + prose(rng, 30)[:120] if i % 7 else "left of it " * 15 + common + "right of it " * 15, "en", "s") for i in range(600)]
+    assert Counter(tuple(r) for r in suffix_dedup.repeat_report(frame(spark, rows)).collect()) == brute_removal(rows)
+
+
 def test_interval_expansion_on_small_alphabets():
     rng = np.random.default_rng(1)
     for trial in range(20):
@@ -264,6 +283,33 @@ def test_pairs_within_a_boilerplate_family(spark):
     assert len({c for _, c in want}) == 60 and Counter((r.doc_id, r.class_id) for r in got) == want
 
 
+@pytest.mark.parametrize("small", [24, 0])
+def test_template_pages(spark, monkeypatch, small):
+    """Pages of one template with three words filled in: fillings of the same places reach 0.86, others 0.74; no page is near all others."""
+    monkeypatch.setattr(bag_minhash, "SMALL", small)
+    monkeypatch.setattr(bag_minhash, "BLOCK_NODES", 64)
+    rng = np.random.default_rng(12)
+    words, rows = [f"t{i}" for i in range(200)], []
+    places = [rng.choice(200, 3, replace=False) for _ in range(90)]
+    for i in range(400):
+        w = list(words)
+        for k, at in enumerate(places[rng.integers(0, 90)]):
+            w[at] = f"f{i}_{k}"
+        rows.append((i, " ".join(w), "en", "s"))
+    got = bag_minhash.near_duplicates(frame(spark, rows)).collect()
+    want = brute_classes(rows)
+    assert len({c for _, c in want}) < 100 and Counter((r.doc_id, r.class_id) for r in got) == want
+
+
+def test_blocks_give_the_overlap_of_pairs():
+    rng = np.random.default_rng(13)
+    few = [f"u{i}" for i in range(6)]
+    texts = [" ".join(rng.choice(few, int(n))).encode() for n in rng.integers(0, 40, 60)] + [b"", b"one two"]
+    left, right = np.arange(0, 40), np.arange(25, 62)
+    pairs = bag_minhash.overlap([texts[i] for i in left for _ in right], [texts[j] for _ in left for j in right], 0.3)
+    assert (bag_minhash.block_links(texts, left, right, 0.3).ravel() == pairs).all() and pairs.sum() > 10
+
+
 def base_spans(t):
     found = [("assign", *m.span()) for m in re.finditer(r"""(?ai:password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", t) if len(m[1]) >= 6]
     found += [("access", *m.span()) for m in re.finditer("AKIA[A-Z0-9]+", t) if len(m[0]) >= 20] + [("hex", *m.span()) for m in re.finditer("[0-9a-f]+", t) if len(m[0]) >= 24]
@@ -336,12 +382,30 @@ def test_neighbours(spark):
         hits += len({i for _, i, _ in mine} & set(want))
         assert [r for r, *_ in mine] == list(range(1, 11)) and all(s == pytest.approx(d[i], abs=1e-12) for _, i, s in mine)
     assert hits >= 0.9 * 60 and [i for _, i, _ in sorted(got[0])] == list(range(50, 60))
+    again = [(i, v.tolist()) for i, v in enumerate(x[:30])] + [(0, x[7].tolist()), (3, x[0].tolist()), (900, [1.0, 2.0]), (901, [1.0, 3.0])]
+    both = sorted((r.query_id, r.rank, r.vec_id, round(r.score, 9)) for r in additive_quant.nearest(spark.createDataFrame(again, "vec_id bigint, embedding array<double>"), top=2).collect())
+    assert (0, 1, 3, 0.0) in both and (0, 1, 7, 0.0) in both and [b for b in both if b[0] == 900] == [(900, 1, 901, 1.0)]  # repeated ids are rows of their own, lengths spaces
     empty = spark.createDataFrame([], "vec_id bigint, embedding array<double>")
     assert additive_quant.nearest(empty).count() == 0
     few = spark.createDataFrame([(0, [1.0, 0.0]), (1, [0.0, 1.0])], "vec_id bigint, embedding array<double>")
     assert [tuple(r) for r in additive_quant.nearest(few).collect()] == [(0, 1, 1, pytest.approx(2**0.5))]
 
 
+def test_recall_from_codes_of_many_vectors(spark):
+    """50,000 vectors around 40 centres, 50 queries, and a shortlist of 0.6 percent of the rows."""
+    rng = np.random.default_rng(17)
+    x = rng.normal(size=(40, 32))[rng.integers(0, 40, 50_000)] + 0.5 * rng.normal(size=(50_000, 32))
+    df = spark.createDataFrame(pa.table({"vec_id": np.arange(50_000), "embedding": list(x)}))
+    hits, n = 0, 0
+    rows = additive_quant.nearest(df, every=1000, sample=2048).collect()
+    for q in range(0, 50_000, 1000):
+        d = ((x - x[q]) ** 2).sum(1)
+        d[q] = np.inf
+        mine = {r.vec_id for r in rows if r.query_id == q}
+        hits, n = hits + len(mine & set(np.argsort(d, kind="stable")[:10].tolist())), n + 10
+    assert hits >= 0.9 * n
+
+
 @pytest.fixture(scope="module")
 def reference():
     ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, open(_tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), "rb"))}
@@ -365,26 +429,51 @@ def test_pieces_of_any_length(reference):
     vocabulary = byte_bpe.read_vocabulary(_tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"))
     rank = {t: i for i, t in enumerate(vocabulary.tokens)}
     rng = np.random.default_rng(7)
-    pieces = [bytes(rng.integers(97, 123, int(n)).astype(np.uint8)) for n in rng.integers(1, 400, 200)] + [b"a" * 3000, b"ab" * 2000, "é".encode() * 300]
+    pieces = [bytes(rng.integers(97, 123, int(n)).astype(np.uint8)) for n in rng.integers(1, 400, 200)] + [b"a" * 3000, b"ab" * 2000, "é".encode() * 300, bytes(rng.integers(97, 123, 5000).astype(np.uint8))]
+    pieces += [bytes(rng.choice(list(b"abcdes"), int(n)).astype(np.uint8)) for n in rng.integers(2, 60, 500)]
     for p, ids in zip(pieces, byte_bpe.encode_pieces(vocabulary, rank, pieces), strict=True):
-        assert ids.tolist() == reference.encode_ordinary(p.decode()) and byte_bpe.decode_ids(vocabulary, ids) == p
+        assert ids.tolist() == reference._encode_single_piece(p) and byte_bpe.decode_ids(vocabulary, ids) == p
+
+
+def shares(sizes, weights, budget=1.5, most=2):
+    """The sources' targets, one source after another."""
+    left, open_, out = budget * sum(sizes), set(range(len(sizes))), [0.0] * len(sizes)
+    while open_:
+        per = left / sum(weights[i] for i in open_)
+        over = {i for i in open_ if per * weights[i] > most * sizes[i]}
+        for i in over or open_:
+            out[i] = float(most * sizes[i]) if over else per * weights[i]
+        left -= sum(out[i] for i in over)
+        if not over:
+            break
+        open_ -= over
+    return out
+
+
+def nearest_sum(lengths, counts, target):
+    """The least distance from ``target`` of any sum, by listing all sums."""
+    sums = {0}
+    for size, n in zip(lengths, counts, strict=True):
+        sums = {s + k * size for s in sums for k in range(n + 1)}
+    return min(abs(s - target) for s in sums)
 
 
-def test_mixing(docs, none, rows):
+def test_mixing(spark, docs, none, rows):
     got = mixing.mix_report(docs).collect()
     sizes = Counter()
     for _, t, _, s in rows:
         sizes[s] += len(re.findall(r"[^\x20\x09-\x0D]+", t or ""))
     order = sorted(sizes, key=lambda s: (s is None, s or ""))
-    goal = dict(zip(order, mixing.targets([sizes[s] for s in order], [(3, 1, 2)[i % 3] for i in range(len(order))]), strict=True))
+    goal = dict(zip(order, shares([sizes[s] for s in order], [(3, 1, 2)[i % 3] for i in range(len(order))]), strict=True))
     assert sum(goal.values()) == pytest.approx(1.5 * sum(sizes.values())) and all(goal[s] <= 2 * sizes[s] + 1e-9 for s in order)
     assert len(got) == len(rows) and all(r.taken in (0, r.size, 2 * r.size) for r in got)
     taken = Counter()
     for r in got:
         taken[r.target, r.source_size] += r.taken
-    largest = max(r.size for r in got)  # one document of 40,000 words cannot be split
     for s in order:
-        assert abs(taken[goal[s], sizes[s]] - goal[s]) <= (1 if sizes[s] < largest else largest / 2)
+        lengths = Counter(len(re.findall(r"[^\x20\x09-\x0D]+", t or "")) for _, t, _, x in rows if x == s)
+        rest = goal[s] - min(goal[s] // sizes[s], 2) * sizes[s]
+        assert abs(taken[goal[s], sizes[s]] - goal[s]) == pytest.approx(nearest_sum(lengths.keys(), lengths.values(), rest))
     assert Counter(tuple(r) for r in mixing.mix_report(docs.repartition(5)).collect()) == Counter(tuple(r) for r in got)
     mix = mixing.mixed(docs)
     assert mix.columns == docs.columns and {r.mix_size for r in mix.collect()} == {"clash"}
@@ -392,19 +481,55 @@ def test_mixing(docs, none, rows):
     assert mixing.mix_report(none).count() == 0 and mixing.mixed(none).count() == 0
 
 
-def test_fitted_lengths():
+def test_mixing_splits_repeated_rows(spark, monkeypatch):
+    one = frame(spark, [(1, "ten " * 10, "en", "s"), (2, "two words", "en", "t"), (3, "a b c", "en", "u")])
+    assert {r.doc_id: r.taken for r in mixing.mix_report(one, weights=(19.125, 2.0, 1.375)).collect()}[1] == 20  # the target is 19.125
+    monkeypatch.setattr(mixing, "IN_WINDOW", 3)  # so that the cut is narrowed down by all digits
+    same = frame(spark, [(1, "five words in each row", "en", "s")] * 1000)
+    assert sum(r.taken for r in mixing.mix_report(same).collect()) == 7500
+    assert mixing.mixed(same).count() == 1500
+    many = frame(spark, [(i, "five words in each row", "en", "s") for i in range(1000)])
+    assert sum(r.taken for r in mixing.mix_report(many).collect()) == 7500
+
+
+def test_targets_of_many_sources(spark):
+    rng = np.random.default_rng(14)
+    names = sorted({f"s{i}" for i in range(300)} | {"", "~", "=", "é"})
+    sizes = rng.integers(0, 1000, len(names)).tolist()
+    got = mixing.source_targets(spark.createDataFrame([("=" + n, int(s)) for n, s in zip(names, sizes, strict=True)], "mix_key string, mix_total bigint"))
+    want = shares(sizes, [(3, 1, 2)[i % 3] for i in range(len(names))])
+    assert {r.mix_key[1:]: r.mix_target for r in got.collect()} == pytest.approx(dict(zip(names, want, strict=True)))
+
+
+@pytest.mark.parametrize("bits", [mixing.BITS, 1 << 21])
+def test_fitted_lengths(bits):
     rng = np.random.default_rng(8)
     for _ in range(40):
         lengths = np.unique(rng.integers(0, 500, 60))
         counts = rng.integers(1, 30, len(lengths))
         whole = int((lengths * counts).sum())
-        budget = int(rng.integers(0, whole + 1))
-        take = mixing.fit_lengths(lengths, counts, budget)
-        assert (take >= 0).all() and (take <= counts).all() and 0 <= budget - int((take * lengths).sum()) <= 2
-    assert mixing.fit_lengths(np.array([5]), np.array([3]), 11).tolist() == [2]
+        target = float(rng.uniform(0, whole))
+        take = mixing.fit_lengths(lengths, counts, target, bits)
+        assert (take >= 0).all() and (take <= counts).all() and abs(target - int((take * lengths).sum())) <= (0.5 if bits == mixing.BITS else 2)
+    assert mixing.fit_lengths(np.array([5]), np.array([3]), 11).tolist() == [2] and mixing.fit_lengths(np.array([10]), np.array([1]), 9.125).tolist() == [1]
+
+
+def test_fitted_sums_are_the_nearest():
+    rng = np.random.default_rng(15)
+    for _ in range(60):
+        lengths, counts = rng.choice(np.arange(1, 90), 5, replace=False), rng.integers(1, 4, 5)
+        target = float(rng.uniform(0, (lengths * counts).sum()))
+        take = mixing.fit_lengths(lengths, counts, target)
+        assert abs(int((take * lengths).sum()) - target) == pytest.approx(nearest_sum(lengths.tolist(), counts.tolist(), target))
 
 
 def test_long_documents_are_exchanged():
     assert mixing.fit_lengths(np.array([70_000, 100_000]), np.array([1, 1]), 100_000).tolist() == [0, 1]
     lengths, counts = np.array([0, 70_000, 90_000, 110_000]), np.array([2, 2, 1, 2])
     assert int((mixing.fit_lengths(lengths, counts, 250_000) * lengths).sum()) == 250_000
+    rng = np.random.default_rng(16)
+    lengths = np.unique(rng.integers(50_000, 200_000, 3000))
+    counts = rng.integers(1, 50, len(lengths))
+    target = int((lengths * counts).sum()) // 3
+    take = mixing.fit_lengths(lengths, counts, target)  # too large to be searched whole
+    assert (take <= counts).all() and (take >= 0).all() and abs(int((take * lengths).sum()) - target) <= 1
