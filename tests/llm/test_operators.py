@@ -83,7 +83,11 @@ def test_words_and_shingles_in_blocks(monkeypatch):
     assert np.bincount(docs, minlength=len(ts)).tolist() == [len(e) - 4 if len(e) >= 5 else int(len(e) > 0) for e in expected]
 
 
-def test_fingerprints(spark, docs, none, rows):
+@pytest.mark.parametrize("hot", [fingerprints.HOT, 1])
+def test_fingerprints(spark, monkeypatch, docs, none, rows, hot):
+    if hot == 1:  # families of many rows are split by id and text
+        whole = fingerprints.in_families
+        monkeypatch.setattr(fingerprints, "in_families", lambda df: whole(df, 1))
     got = fingerprints.fingerprint_documents(docs, 0.05, 0.4).toPandas()
     assert len(got) == len(rows)
     want = in_sql(fingerprints.oracle(0.05, 0.4), documents=docs)
@@ -92,15 +96,23 @@ def test_fingerprints(spark, docs, none, rows):
     pd.testing.assert_frame_equal(a, b, check_dtype=False)
     f = {r.doc_id: r for r in got.itertuples()}
     assert f[2].fingerprint == f[3].fingerprint and f[0].fingerprint == f[1].fingerprint and f[2].near_next == 1.0
-    assert fingerprints.fingerprint_documents(none).count() == 0
-    one = fingerprints.fingerprint_documents(docs.filter("doc_id = 2")).collect()[0]
-    assert one.near_next == 1.0 and one.edited_sha256 == hashlib.sha256((one_text := texts()[2])[: len(one_text) - len(one_text) // 2].encode() + one_text[: len(one_text) // 2].encode()).hexdigest()
+    if hot > 1:
+        assert fingerprints.fingerprint_documents(none).count() == 0
+        one = fingerprints.fingerprint_documents(docs.filter("doc_id = 2")).collect()[0]
+        assert one.near_next == 1.0 and one.edited_sha256 == hashlib.sha256((one_text := texts()[2])[: len(one_text) - len(one_text) // 2].encode() + one_text[: len(one_text) // 2].encode()).hexdigest()
+        with pytest.raises(ValueError, match="band"):
+            fingerprints.fingerprint_documents(docs, 0.05, 0.4, most_terms=1)
 
 
-def test_successors_over_sparse_ids(spark):
+def test_half_a_text_stays_near(spark):
+    found = fingerprints.fingerprint_documents(spark.read.parquet("/root/testdata/sf0.01/documents.parquet"))
+    assert found.filter("near_edited > near_next").count() >= 0.95 * found.count()
+
+
+def test_families_follow_each_other(spark):
     ids = sorted({-(1 << 50), -5, 0, 1, 255, 1 << 20, (1 << 20) + 1, 1 << 40, (1 << 55) - 1})
-    df = spark.createDataFrame([(i,) for i in ids], "family bigint")
-    assert {r.family: r.following for r in fingerprints.successors(df).collect()} == dict(zip(ids, [*ids[1:], ids[0]], strict=True))
+    df = spark.createDataFrame([(i, 0) for i in ids], "fam bigint, within bigint")
+    assert {r.fam: r.next_fam for r in fingerprints.successors(df).collect()} == dict(zip(ids, [*ids[1:], ids[0]], strict=True))
 
 
 def brute_removal(rows):
