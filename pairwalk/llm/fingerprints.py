@@ -114,14 +114,18 @@ def in_families(rows: DataFrame, hot: int = HOT) -> DataFrame:
     return rows.withColumns({"within": within, "fam": F.coalesce("fam", F.lit(1 << 56))}).drop("split")
 
 
-def with_next(rows: DataFrame, value: str, out: str, families: DataFrame) -> DataFrame:
-    """``rows`` (with their family) and ``value`` of the next row in order."""
+def first_of_families(rows: DataFrame) -> DataFrame:
+    return rows.withColumn("place", F.row_number().over(Window.partitionBy(*KEY).orderBy("doc_id", "tie"))).filter("place = 1").drop("place")
+
+
+def with_next(rows: DataFrame, first: DataFrame, value: str, out: str) -> DataFrame:
+    """``rows`` (with their family) and ``value`` of the next row in order; ``first`` are the first rows of the families."""
     w = Window.partitionBy(*KEY).orderBy("doc_id", "tie")
-    inside = rows.withColumns({"place": F.row_number().over(w), out: F.lead(value).over(w), "last": F.lead("tie").over(w).isNull()})
-    first = inside.filter("place = 1").select(F.col("fam").alias("next_fam"), F.col("within").alias("next_within"), F.col(value).alias("crossing"))
+    inside = rows.withColumns({out: F.lead(value).over(w), "last": F.lead("tie").over(w).isNull()})
+    crossing = first.select(F.col("fam").alias("next_fam"), F.col("within").alias("next_within"), F.col(value).alias("crossing"))
     # joined on the family alone, by which the rows are dealt out already
-    joined = inside.join(families.join(first, ["next_fam", "next_within"]).select(*KEY, "crossing"), KEY, "left")
-    return joined.withColumn(out, F.when(F.col("last"), F.col("crossing")).otherwise(F.col(out))).drop("crossing", "last", "place")
+    joined = inside.join(successors(first.select(*KEY)).join(crossing, ["next_fam", "next_within"]).select(*KEY, "crossing"), KEY, "left")
+    return joined.withColumn(out, F.when(F.col("last"), F.col("crossing")).otherwise(F.col(out))).drop("crossing", "last")
 
 
 def likeness(a: Column, b: Column) -> Column:
@@ -137,9 +141,8 @@ def fingerprint_documents(docs: DataFrame, least: float = LEAST, most: float = M
         raise ValueError(f"the band holds {held} terms, over {most_terms}: raise `least` or lower `most`")
     table, n = lookup_table(words, held + 1), held + 1
     base = in_families(docs.select("doc_id", text_of().alias("text")))
-    families = successors(base.select(*KEY).distinct())
-    rows = with_prints(base, "text", "prints", table, n).select(*KEY, "doc_id", "tie", F.struct("text", "prints").alias("own"))
-    rows = with_next(rows, "own", "next", families)
+    printed = lambda df: with_prints(df, "text", "prints", table, n).select(*KEY, "doc_id", "tie", F.struct("text", "prints").alias("own"))
+    rows = with_next(printed(base), written(printed(first_of_families(base)), "first"), "own", "next")
     length, half = F.length("own.text"), F.expr("length(own.text) div 2")
     rows = rows.select("doc_id", length.cast("long").alias("n_chars"), "own.prints", F.col("next.prints").alias("next_prints"), F.concat(F.left("own.text", length - half), F.left("next.text", half)).alias("edited"))
     rows = with_prints(rows.withColumn("edited_sha256", digest(F.col("edited"))), "edited", "edited_prints", table, n)

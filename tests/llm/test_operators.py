@@ -218,6 +218,30 @@ def test_wrapped_license_notices(spark):
     assert [got[i][0] for i in range(5)] == ["MPL-2.0", "GPL-3.0", "MIT", "Proprietary", None] and got[9] == ("MPL-2.0", "inherited")
 
 
+def test_whole_license_files(spark):
+    """A wrapped licence text with other lines around it counts as a whole in a licence file; all files below take it."""
+    body = licenses.TEMPLATES["MIT"][-1].split()
+    text = "Copyright (c) 2020 Jane Doe\n\n" + "\n".join(" ".join(body[i : i + 9]) for i in range(0, len(body), 9)) + "\n"
+    files = [(0, "p/LICENSE", True, text), (1, "q/notes", False, "nothing of the kind"), (2, "q/LICENSE", True, "see the other file")]
+    files += [(10 + i, f"p/src/d{i}/x", False, "plain words" if i % 3 else None) for i in range(50)]
+    got = {r.doc_id: (r.license, r.origin, r.from_doc) for r in licenses.license_scan(spark.createDataFrame(files, "doc_id bigint, path string, is_license_file boolean, text string")).collect()}
+    assert got[0] == ("MIT", "own", 0) and got[1] == got[2] == (None, "none", None)
+    assert all(got[10 + i] == ("MIT", "inherited", 0) for i in range(50))
+
+
+def test_needed_terms_and_possible_blocks_leave_out_nothing():
+    rows, idf, unknown = licenses.weights()
+    needed, rng = set(licenses.needed_terms(rows, 0.6)), np.random.default_rng(18)
+    vectors = {}
+    for name, t, w in rows:
+        vectors.setdefault(name, {})[t] = w
+    for _ in range(2000):
+        terms = Counter(rng.choice(list(idf), int(rng.integers(1, 25))).tolist())
+        norm = math.sqrt(sum((n * idf[t]) ** 2 for t, n in terms.items()))
+        best = max(sum(n * idf[t] * v.get(t, 0) for t, n in terms.items()) / norm for v in vectors.values())
+        assert best < 0.6 or needed & set(terms)
+
+
 def brute_classes(rows):
     sets = []
     for _, t, *_ in rows:
