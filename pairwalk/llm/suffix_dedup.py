@@ -5,7 +5,7 @@ the same text or another. Matches never cross texts, overlaps count, and strings
 judged on the input.
 
 The work is cut into independent parts by content. Each window of ``length`` bytes has a
-key, the least hash of the strings of ``ANCHORS[0]`` bytes in it; equal windows have equal keys, and
+key, the least hash of the ``ANCHOR``-byte strings in it; equal windows have equal keys, and
 neighbouring windows mostly share theirs. A longest run of windows with one key is a
 piece. Pieces whose key occurs once hold no repeated window. Equal pieces (by two 64-bit
 hashes) are counted and kept once. For keys with several different pieces, the pieces'
@@ -15,9 +15,9 @@ breadth first. This finds common-prefix values in increasing order and
 stops at ``length``: rows of the suffix array whose value is still unknown then are
 the repeated windows.
 
-A key whose different pieces hold over ``BOUND`` bytes does not meet in one task: its pieces
-are cut again by keys of longer strings, and go the same way. The last strings are as long as a window, so that a key's windows
-are all equal there and nothing is left to compare. A task's bytes thus have a bound whatever repeats.
+A key whose different pieces hold over ``BOUND`` bytes does not meet in one task, so a task's bytes have a bound
+whatever repeats. Its windows are counted by two 64-bit hashes instead, summed before they are dealt out, and only those windows
+whose bytes beside the key another piece shares.
 
 A null text is empty. Texts shorter than ``length`` lose nothing. Repeated rows are
 copies of each other, so all their windows repeat. Null ids are kept and get rows of their own.
@@ -40,8 +40,9 @@ shipped(textnum)
 shipped(sys.modules[__name__])
 
 LENGTH = 400
-ANCHORS = (128, 264, LENGTH)
+ANCHOR = 128
 BOUND = 1 << 20  # bytes of a key's pieces in one task
+REACHES = (8, 24, 64, 136)  # bytes beside a common key's string
 CHUNK = 1 << 20  # bytes of texts or pieces in work at once
 _B1, _B2 = 0x9E3779B97F4A7C15, 0xD1342543DE82EF95
 
@@ -83,11 +84,10 @@ def sliding_least(x: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(back[: n - width + 1], ahead[width - 1 : n])
 
 
-def cut_pieces(raw: np.ndarray, offsets: np.ndarray, length: int = LENGTH, anchor: int = ANCHORS[0]):
+def cut_pieces(raw: np.ndarray, offsets: np.ndarray, length: int = LENGTH, anchor: int = ANCHOR):
     """(text index, start, windows, key, content hash, inner) of every piece; ``start`` counts from the text's first byte.
 
     ``inner`` is true at least where the key's string occurs twice in the piece, so that it may hold a window twice.
-    Where strings are as long as windows, a piece's windows are equal, and its content is the first one's.
     """
     none = np.zeros(0, np.int64)
     if len(raw) < length:
@@ -120,29 +120,25 @@ def cut_pieces(raw: np.ndarray, offsets: np.ndarray, length: int = LENGTH, ancho
     count = np.diff(np.r_[first, n])
     ok = valid[first]
     first, count = first[ok], count[ok]
-    own = np.ones_like(count) if anchor == length else count
-    content = textnum.mix(_Sums(raw, _B2).of(first, first + own + length - 1) + own.astype(np.uint64))
+    content = textnum.mix(_Sums(raw, _B2).of(first, first + count + length - 1) + count.astype(np.uint64))
     doc = np.searchsorted(offsets, first, side="right") - 1
     key = least[first]
     inner = twice[np.minimum(np.searchsorted(twice, key), len(twice) - 1)] == key if len(twice) else np.zeros(len(key), bool)
     return doc, first - offsets[doc], count, key, content, inner
 
 
-def _pieces(anchor: int):
-    def work(batches):
-        for batch in batches:
-            raw, off = textnum.text_bytes(batch.column("text"))
-            row = batch.column("row").to_numpy(zero_copy_only=False)
-            for a, b in textnum.pieces(off, CHUNK):
-                whole, ends = raw[off[a] : off[b]], off[a : b + 1] - off[a]
-                # a longer text is cut with an overlap in which no window is lost
-                spans = [(0, len(whole))] if b > a + 1 or len(whole) <= 2 * CHUNK else [(s, min(len(whole), s + CHUNK + LENGTH - 1)) for s in range(0, len(whole) - LENGTH + 1, CHUNK)]
-                for s, e in spans:
-                    doc, start, count, key, content, inner = cut_pieces(whole[s:e], ends if len(spans) == 1 else np.array([0, e - s]), anchor=anchor)
-                    columns = {"row": row[a + doc], "start": (start + s).astype(np.int32), "windows": count.astype(np.int32), "key": key.view(np.int64), "content": content.view(np.int64), "inner": inner}
-                    yield pa.RecordBatch.from_arrays([pa.array(x) for x in columns.values()], list(columns))
-
-    return work
+def _pieces(batches):
+    for batch in batches:
+        raw, off = textnum.text_bytes(batch.column("text"))
+        row = batch.column("row").to_numpy(zero_copy_only=False)
+        for a, b in textnum.pieces(off, CHUNK):
+            whole, ends = raw[off[a] : off[b]], off[a : b + 1] - off[a]
+            # a longer text is cut with an overlap in which no window is lost
+            spans = [(0, len(whole))] if b > a + 1 or len(whole) <= 2 * CHUNK else [(s, min(len(whole), s + CHUNK + LENGTH - 1)) for s in range(0, len(whole) - LENGTH + 1, CHUNK)]
+            for s, e in spans:
+                doc, start, count, key, content, inner = cut_pieces(whole[s:e], ends if len(spans) == 1 else np.array([0, e - s]))
+                columns = {"row": row[a + doc], "start": (start + s).astype(np.int32), "windows": count.astype(np.int32), "key": key.view(np.int64), "content": content.view(np.int64), "inner": inner}
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in columns.values()], list(columns))
 
 
 def suffix_array(text: np.ndarray, depth: int) -> np.ndarray:
@@ -256,6 +252,53 @@ def _expanded(batches):
         yield worked(held)
 
 
+def _anchors(raw: np.ndarray, key: int) -> np.ndarray:
+    """Where the key's string stands in a piece."""
+    return np.flatnonzero(textnum.mix(_Sums(raw, _B1).every(ANCHOR)).view(np.int64) == key)
+
+
+def _contexts(batches):
+    """For common keys: hashes of the bytes left and right of the key's string, at several reaches. ``tag`` is the reach, negative for the left."""
+    for batch in batches:
+        made = []
+        for k, c, p in zip(*(batch.column(x).to_pylist() for x in ("key", "content", "piece")), strict=True):
+            raw, found = np.frombuffer(p, np.uint8), []
+            sums = _Sums(raw, _B2)
+            for at in _anchors(raw, k).tolist():
+                for reach in REACHES:
+                    if at >= reach:
+                        found.append((-reach, at - reach, at))
+                    if at + ANCHOR + reach <= len(raw):
+                        found.append((reach, at + ANCHOR, at + ANCHOR + reach))
+            tag, low, high = (np.array(x, np.int64) for x in zip(*found, strict=True)) if found else [np.zeros(0, np.int64)] * 3
+            made.append((k, c, [{"tag": t, "hash": h} for t, h in zip(tag.tolist(), sums.of(low, high).view(np.int64).tolist(), strict=True)]))
+        if made:
+            k, c, x = zip(*made, strict=True)
+            yield pa.RecordBatch.from_arrays([pa.array(k, pa.int64()), pa.array(c, pa.int64()), pa.array(x, pa.list_(pa.struct([("tag", pa.int64()), ("hash", pa.int64())])))], ["key", "content", "contexts"])
+
+
+def _window_hashes(batches):
+    """For common keys: two hashes of every window that may occur elsewhere.
+
+    A window with ``x`` bytes left of the key's string can do so only where another piece has the same ``x`` bytes there, and
+    the same bytes on the right; ``left`` and ``right`` are the farthest reaches that another piece shares. Pieces in which the key's string
+    stands twice keep all windows.
+    """
+    for batch in batches:
+        for k, c, p, left, right in zip(*(batch.column(x).to_pylist() for x in ("key", "content", "piece", "left", "right")), strict=True):
+            raw = np.frombuffer(p, np.uint8)
+            one, two = _Sums(raw, _B1).every(LENGTH), _Sums(raw, _B2).every(LENGTH)
+            low = np.arange(len(one))
+            at = _anchors(raw, k)
+            if len(at) == 1:
+                beyond = {r: n for r, n in zip((0, *REACHES), (*REACHES, LENGTH), strict=True)}
+                before = at[0] - low
+                low = low[(before < beyond[left or 0]) & (LENGTH - ANCHOR - before < beyond[right or 0])]
+            if len(low):
+                struct = pa.StructArray.from_arrays([pa.array(low.astype(np.int32)), pa.array(one.view(np.int64)[low]), pa.array(two.view(np.int64)[low])], ["low", "one", "two"])
+                yield pa.RecordBatch.from_arrays([pa.array([k], pa.int64()), pa.array([c], pa.int64()), pa.ListArray.from_arrays(pa.array([0, len(low)], pa.int32()), struct)], ["key", "content", "w"])
+
+
 def _cut_texts(batches):
     """Bytes of the wanted pieces of each text."""
     for batch in batches:
@@ -293,39 +336,37 @@ def _digested(batches):
         yield pa.RecordBatch.from_arrays([*batch.columns[:4], sums], [*batch.schema.names[:4], "kept_sha256"])
 
 
-def repeated_spans(texts: DataFrame, level: int = 0) -> DataFrame:
+def repeated_spans(texts: DataFrame) -> DataFrame:
     """(row, start, low, high): runs of repeated windows, from ``start`` + low to ``start`` + high exclusive, in ``texts`` (row, text); rows are distinct numbers, texts not null."""
-    pieces = written(texts.mapInArrow(textnum.tidy(_pieces(ANCHORS[level])), "row bigint, start int, windows int, key bigint, content bigint, inner boolean"), "pieces")
-    last = level == len(ANCHORS) - 1
-    found = [F.count("*").alias("n"), F.min(F.struct("row", "start", "windows")).alias("at"), F.max("inner").alias("inner"), F.sum("windows").alias("windows")]
-    kinds = pieces.groupBy("key", "content").agg(*found)
-    if last:  # all windows of a key and content are equal
-        marks = written(kinds.filter("windows > 1").select("key", "content"), "equal-windows")
-        return pieces.join(marks, ["key", "content"]).select("row", "start", F.array(F.lit(0)).alias("low"), F.array("windows").alias("high"))
+    pieces = written(texts.mapInArrow(textnum.tidy(_pieces), "row bigint, start int, windows int, key bigint, content bigint, inner boolean"), "pieces")
+    kinds = pieces.groupBy("key", "content").agg(F.count("*").alias("n"), F.min(F.struct("row", "start", "windows")).alias("at"), F.max("inner").alias("inner"))
     keys = kinds.groupBy("key").agg(F.sum("n").alias("total"), F.count("*").alias("kinds"), F.max("inner").alias("inner_key"), F.sum(F.col("at.windows") + LENGTH - 1).alias("bytes")).filter("total > 1 or inner_key")
-    kinds = written(kinds.join(keys, "key").select("key", "content", "n", "bytes", (F.col("inner_key") | (F.col("kinds") > 1)).alias("expand"), "at"), "kinds")
+    kinds = written(kinds.join(keys, "key").select("key", "content", "n", ((F.col("kinds") > 1) & (F.col("bytes") > BOUND)).alias("common"), (F.col("inner_key") | (F.col("kinds") > 1)).alias("expand"), "at"), "kinds")
     several = kinds.filter("expand").select("at.row", F.struct("key", "content", "at.start", "at.windows").alias("w")).groupBy("row").agg(F.collect_list("w").alias("wanted"))
     cut = texts.join(several, "row").mapInArrow(textnum.tidy(_cut_texts), "key bigint, content bigint, piece binary")
-    cut = written(cut, "cut")
-    large = kinds.filter("expand").filter(F.col("bytes") > BOUND).select("key").distinct()
-    usual, more = cut, None
-    if not large.isEmpty():
-        large = written(large, "large-keys")
-        usual = cut.join(large, "key", "left_anti")
-        again = written(cut.join(large, "key", "left_semi").withColumn("row", F.monotonically_increasing_id()), "again")
-        inner = repeated_spans(again.select("row", F.col("piece").alias("text")), level + 1)
-        shifted = lambda c: F.transform(c, lambda x: x + F.col("start"))
-        more = inner.join(again.select("row", "key", "content"), "row").select("key", "content", shifted("low").alias("low"), shifted("high").alias("high"))
-    # by number of bytes, not by Spark's reckoning: the work is all in Python
-    tasks = max(1, int(cut.agg(F.sum(F.length("piece"))).first()[0] or 0) // (CHUNK // 2))
-    marks = usual.select("key", "content", "piece").repartition(min(tasks, 1 << 20), "key").sortWithinPartitions("key").mapInArrow(textnum.tidy(_expanded), "key bigint, content bigint, low array<int>, high array<int>")
-    if more is not None:
-        marks = marks.unionByName(more)
+    cut = written(cut.join(kinds.filter("expand").groupBy("key").agg(F.max("common").alias("common")), "key"), "cut")
+    # dealt out by number of bytes, not by Spark's reckoning: the work is all in Python
+    tasks = max(1, int(cut.filter("not common").agg(F.sum(F.length("piece"))).first()[0] or 0) // (CHUNK // 2))
+    usual = cut.filter("not common").select("key", "content", "piece").repartition(min(tasks, 1 << 20), "key").sortWithinPartitions("key")
+    marks = usual.mapInArrow(textnum.tidy(_expanded), "key bigint, content bigint, low array<int>, high array<int>")
+    marks = marks.unionByName(_common_marks(cut.filter("common").select("key", "content", "piece")))
     whole = kinds.filter("n > 1").select("key", "content", F.array(F.lit(0)).alias("low"), F.array("at.windows").alias("high"))
     marks = whole.unionByName(marks.join(kinds.filter("n = 1").select("key", "content"), ["key", "content"], "left_semi"))
     return pieces.join(marks, ["key", "content"]).select("row", "start", "low", "high")
 
 
+def _common_marks(hot: DataFrame) -> DataFrame:
+    """Repeated windows of pieces whose keys are too common to meet: by summed counts of hashes, first of contexts, then of the windows left."""
+    contexts = hot.mapInArrow(textnum.tidy(_contexts), "key bigint, content bigint, contexts array<struct<tag:bigint,hash:bigint>>").select("key", "content", F.explode("contexts").alias("x")).select("key", "content", "x.tag", "x.hash")
+    shared = contexts.groupBy("key", "tag", "hash").agg(F.count("*").alias("n")).filter("n > 1").drop("n")
+    reach = contexts.join(shared, ["key", "tag", "hash"]).groupBy("key", "content").agg(F.max(F.when(F.col("tag") < 0, -F.col("tag"))).alias("left"), F.max(F.when(F.col("tag") > 0, F.col("tag"))).alias("right"))
+    packed = hot.join(reach, ["key", "content"], "left").mapInArrow(textnum.tidy(_window_hashes), "key bigint, content bigint, w array<struct<low:int,one:bigint,two:bigint>>")
+    windows = written(packed, "windows").select("key", "content", F.explode("w").alias("w")).select("key", "content", "w.low", "w.one", "w.two")
+    twice = windows.groupBy("key", "one", "two").agg(F.count("*").alias("n")).filter("n > 1").drop("n")
+    found = windows.join(twice, ["key", "one", "two"]).groupBy("key", "content").agg(F.collect_list("low").alias("low"))
+    return found.withColumn("high", F.transform("low", lambda x: x + 1))
+
+
 def _joined_with_spans(docs: DataFrame) -> DataFrame:
     # a row's number: its id where ids are distinct and not null, else one of a table written for that
     rows = docs.select("doc_id", text_of().alias("text"))

@@ -134,7 +134,7 @@ def brute_removal(rows):
 
 @pytest.mark.parametrize("bound", [suffix_dedup.BOUND, 0])
 def test_repeated_strings(monkeypatch, docs, none, rows, bound):
-    """With no room for a key's pieces all are cut again by longer strings, down to single windows."""
+    """With no room for a key's pieces, windows of keys with several are counted by hash."""
     monkeypatch.setattr(suffix_dedup, "BOUND", bound)
     want = brute_removal(rows)
     assert Counter(tuple(r) for r in suffix_dedup.repeat_report(docs).collect()) == want
