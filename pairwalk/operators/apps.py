@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import network
@@ -25,6 +25,17 @@ def caption(index: SimilarityIndex, item, label_kind: str, top: int = 5) -> Data
     return index.neighbors(item, top, label_kind)
 
 
+def nearest_of_kind(index: SimilarityIndex, kind: str, label_kind: str, top: int = 1) -> DataFrame:
+    """(node, rank, label, score): the labels most similar to every node of a kind. Pairs are nodes by labels, so labels are to be few."""
+    nodes = index.factors.filter(F.col("node").startswith(kind + ":")).select(F.col("node").alias("a"))
+    labels = index.factors.filter(F.col("node").startswith(label_kind + ":")).select(F.col("node").alias("b"))
+    if (n := labels.count()) > 10_000:
+        raise ValueError(f"{n} labels; at most 10000 are compared with every node")
+    scored = index.score_pairs(nodes.crossJoin(F.broadcast(labels)))
+    place = F.row_number().over(Window.partitionBy("a").orderBy(F.desc("score"), "b"))
+    return scored.withColumn("rank", place).filter(F.col("rank") <= top).select(F.col("a").alias("node"), "rank", F.col("b").alias("label"), "score")
+
+
 def similarity_groups(pairs: DataFrame, threshold: float, nodes: DataFrame | None = None) -> DataFrame:
     """(node, component, size) of groups joined by pairs of at least ``threshold``."""
     links = pairs.filter((F.col("score") >= threshold) & (F.col("a") != F.col("b"))).select(F.col("a").alias("src"), F.col("b").alias("dst"))

@@ -14,6 +14,8 @@ from pyspark.sql import functions as F
 from ..plans.storage import written
 from . import kernel
 
+KRYLOV_NODES = 1_000_000
+
 
 def columns(prefix: str, k: int) -> list[str]:
     return [f"{prefix}_{i}" for i in range(k)]
@@ -171,6 +173,8 @@ def _krylov(p, nodes, rank, tol):
     from pyspark.mllib.linalg.distributed import CoordinateMatrix, MatrixEntry
 
     spark = p.sparkSession
+    if (n := nodes.count()) > KRYLOV_NODES:
+        raise ValueError(f"{n} nodes; the driver's solver holds vectors of at most {KRYLOV_NODES}")
     names = sorted(x[0] for x in nodes.select("node").collect())
     at = {n: i for i, n in enumerate(names)}
     shared = spark.sparkContext.broadcast(at)  # the driver's solver holds vectors of this length anyway

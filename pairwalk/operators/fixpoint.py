@@ -15,6 +15,9 @@ from pyspark.sql import functions as F
 from ..plans.storage import written
 
 
+PAIR_GRAPH_EDGES = 20_000
+
+
 def _both_ways(pairs: DataFrame) -> DataFrame:
     return pairs.unionByName(pairs.filter("a <> b").select(F.col("b").alias("a"), F.col("a").alias("b"), "score"))
 
@@ -65,7 +68,9 @@ def linear_fixpoint(p: DataFrame, nodes: DataFrame, c: float = 0.8, rounds: int
 
 
 def pair_graph(p: DataFrame) -> DataFrame:
-    """Edges (a, b) -> (to_a, to_b) with weight p of the walk on pairs; its rows are the square of p's, so for small networks only."""
+    """Edges (a, b) -> (to_a, to_b) with weight p of the walk on pairs; its rows are the square of p's, so these are counted first."""
+    if (n := p.count()) > PAIR_GRAPH_EDGES:
+        raise ValueError(f"{n} edges make {n * n} edges between pairs; at most {PAIR_GRAPH_EDGES} are squared")
     x = p.select(F.col("src").alias("a"), F.col("dst").alias("to_a"), F.col("p").alias("p1"))
     y = p.select(F.col("src").alias("b"), F.col("dst").alias("to_b"), F.col("p").alias("p2"))
     return x.crossJoin(y).select("a", "b", "to_a", "to_b", (F.col("p1") * F.col("p2")).alias("p"))

@@ -32,7 +32,7 @@ class IndexConfig:
     symmetric: bool = False
     rank_tol: float = 1e-9
     threshold: float = 1e-6
-    max_rank: int = 60
+    max_rank: int = 128
 
 
 @dataclass

@@ -58,14 +58,14 @@ def kind_of(node: str = "node") -> Column:
 def assign_node_ids(nodes: DataFrame, mode: str = "hash") -> DataFrame:
     """(node_id, key, kind): a hash of the key, so that new nodes renumber nothing, or dense numbers in key order for tests.
 
-    Dense numbers come from one sort by range: each partition's rows are numbered and stand behind the earlier partitions' counts.
+    Dense numbers come from one sort by range, written once: each range's rows are numbered and stand behind the earlier ranges' counts.
     """
     keyed = nodes.select(F.col("node").alias("key"), kind_of().alias("kind"))
     if mode == "hash":
         return keyed.select(F.xxhash64("key").alias("node_id"), "key", "kind")
-    part = keyed.withColumn("bucket", F.substring(F.md5("key"), 1, 2))
+    part = written(keyed.repartitionByRange("key").select("*", F.spark_partition_id().alias("bucket")), "ranges")
     place = F.row_number().over(Window.partitionBy("bucket").orderBy("key"))
-    counted = part.groupBy("bucket").agg(F.count("*").alias("n"))  # 256 buckets
+    counted = part.groupBy("bucket").agg(F.count("*").alias("n"))  # a row for each range
     before = counted.select("bucket", (F.sum("n").over(Window.orderBy("bucket")) - F.col("n")).alias("before"))
     return part.withColumn("place", place).join(F.broadcast(before), "bucket").select((F.col("before") + F.col("place") - 1).alias("node_id"), "key", "kind")
 

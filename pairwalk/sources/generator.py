@@ -80,5 +80,20 @@ def random_network(spark: SparkSession, n: int, edges: int, seed: int = 42, mode
         u, v = F.floor(x * n), F.floor(y * (n - 1))
         drawn = ids.select("id", u.alias("u"), (v + (v >= u).cast("long")).alias("v")).select("id", F.least("u", "v").alias("src"), F.greatest("u", "v").alias("dst"))
         first = drawn.groupBy("src", "dst").agg(F.min("id").alias("id"))
-        if first.count() >= edges or many > 100 * edges:
-            return first.orderBy("id").limit(edges).select("src", "dst", F.lit(1.0).alias("weight"))
+        found = first.count()
+        if found >= edges or many > 100 * edges:
+            return _first_by_id(first, min(edges, found), many).select("src", "dst", F.lit(1.0).alias("weight"))
+
+
+def _first_by_id(rows: DataFrame, n: int, many: int, ranges: int = 4096) -> DataFrame:
+    """The ``n`` rows of least id, cut at the last wanted id, which is found from counts by ranges of ids: rows never meet in one task."""
+    size = -(-many // ranges)
+    left, counts = n, {r[0]: r[1] for r in rows.groupBy(F.expr(f"id div {size}").alias("part")).count().collect()}  # at most ``ranges`` rows
+    for part in sorted(counts):
+        if left <= counts[part]:
+            break
+        left -= counts[part]
+    else:
+        return rows
+    last = rows.filter(F.expr(f"id div {size}") == part).select("id").orderBy("id").limit(left).agg(F.max("id")).first()[0]
+    return rows.filter(F.col("id") <= last) if left else rows.limit(0)

@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable, Iterator
 
 import pandas as pd
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
@@ -92,18 +93,44 @@ def transition_rows(changes: DataFrame) -> DataFrame:
 
 
 class IndexUpdates:
-    """Folds each micro-batch of changes into an index as one step; a batch that comes again is skipped by its number."""
+    """Folds each micro-batch of changes into an index as one step; a batch that comes again is skipped by its number.
+
+    Of several changes of one edge in a batch the last by (event_time, op, weight) counts; undirected edges are one edge whichever end
+    comes first. With a ``path`` the index, the edges and then the batch's number are written there after every step, and a new
+    object on that path goes on from the last number written, so that a restarted stream and its index stay together.
+    """
+
+    def __init__(self, index: SimilarityIndex, edges: DataFrame, mode: str = "auto", on_step: Callable | None = None, directed: bool = False, path: str | None = None):
+        self.index, self.edges, self.mode, self.on_step, self.done, self.directed, self.path = index, edges, mode, on_step, -1, directed, path
+        if path:
+            self._restore(edges.sparkSession)
+
+    def _restore(self, spark: SparkSession) -> None:
+        try:
+            last = spark.read.schema("number bigint").parquet(f"{self.path}/log").agg(F.max("number")).first()[0]
+        except AnalysisException as e:
+            if e.getCondition() != "PATH_NOT_FOUND":
+                raise
+            return
+        if last is not None:
+            self.index, self.edges, self.done = SimilarityIndex.load(spark, f"{self.path}/index-{last}"), spark.read.parquet(f"{self.path}/edges-{last}"), last
 
-    def __init__(self, index: SimilarityIndex, edges: DataFrame, mode: str = "auto", on_step: Callable | None = None):
-        self.index, self.edges, self.mode, self.on_step, self.done = index, edges, mode, on_step, -1
+    def _keep(self, number: int) -> None:
+        self.index.save(f"{self.path}/index-{number}")
+        self.edges.write.mode("overwrite").parquet(f"{self.path}/edges-{number}")
+        self.edges.sparkSession.createDataFrame([(number,)], "number bigint").coalesce(1).write.mode("append").parquet(f"{self.path}/log")
 
     def __call__(self, batch: DataFrame, number: int) -> None:
         if number <= self.done or batch.isEmpty():
             return
-        last = batch.groupBy("src", "dst").agg(F.max_by(F.struct("op", "weight"), "event_time").alias("x"))
-        both = last.unionByName(last.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "x")).groupBy("src", "dst").agg(F.first("x").alias("x"))
+        ends = ("src", "dst") if self.directed else (F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst"))
+        both = batch.select(*ends, F.struct("event_time", "op", "weight").alias("x")).groupBy("src", "dst").agg(F.max("x").alias("x"))
+        if not self.directed:
+            both = both.unionByName(both.filter("src <> dst").select(F.col("dst").alias("src"), F.col("src").alias("dst"), "x"))
         changes = written(both.select("src", "dst", F.col("x.op").alias("op"), F.col("x.weight").alias("new_weight")), "changes")
         self.index, self.edges = dynamic.fold(self.index, self.edges, changes, self.mode)
+        if self.path:
+            self._keep(number)
         self.done = number
         if self.on_step:
             self.on_step(self.index, number)

@@ -41,6 +41,14 @@ def customer_part(spark: SparkSession, sf: str) -> DataFrame:
     return network.collapse(network.edges_from(lines, "o_custkey", "l_partkey", "customer", "part"))
 
 
+def nation_segment(spark: SparkSession, sf: str) -> DataFrame:
+    """Nations and market segments, linked where a nation has at least an even share of customers in the segment: small, with loops between its hubs."""
+    customers = table(spark, sf, "customer", "c_nationkey", "c_mktsegment")
+    total = customers.count()
+    often = customers.groupBy("c_nationkey", "c_mktsegment").agg(F.count("*").alias("n")).filter(F.col("n") * 125 >= total)
+    return network.edges_from(often, "c_nationkey", "c_mktsegment", "nation", "segment")
+
+
 def page_links(spark: SparkSession, sf: str) -> DataFrame:
     pages = table(spark, sf, "pages", "page_id", "html").select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]+)"'), 1)).alias("target"))
     return network.collapse(network.edges_from(pages, "page_id", "target", "page", "link"))
@@ -57,6 +65,7 @@ E_SUPPLIER_NATION = "e AS (SELECT 'supplier:' || s_suppkey AS src, 'nation:' ||
 E_USER_K = """e AS (SELECT DISTINCT 'user:' || user_id AS src, 'k:' || regexp_extract(props, '"k": *([0-9]+)', 1) AS dst FROM events)"""
 E_SUPPLIER_PART = "e AS (SELECT DISTINCT 'supplier:' || l_suppkey AS src, 'part:' || l_partkey AS dst FROM lineitem)"
 E_CUSTOMER_PART = "e AS (SELECT DISTINCT 'customer:' || o_custkey AS src, 'part:' || l_partkey AS dst FROM lineitem JOIN orders ON l_orderkey = o_orderkey)"
+E_NATION_SEGMENT = "e AS (SELECT 'nation:' || c_nationkey AS src, 'segment:' || c_mktsegment AS dst FROM customer GROUP BY ALL HAVING count(*) * 125 >= (SELECT count(*) FROM customer))"
 E_PAGES = """e AS (SELECT DISTINCT 'page:' || page_id AS src, 'link:' || target AS dst FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href="([^"]+)"', 1)) AS target FROM pages))"""
 UNDIRECTED = """u AS (SELECT src, dst FROM e WHERE src <> dst UNION SELECT dst, src FROM e WHERE src <> dst),
 p AS (SELECT dst, src, 1.0::DOUBLE / count(*) OVER (PARTITION BY dst) AS p FROM u),

@@ -2,13 +2,13 @@
 
 from __future__ import annotations
 
-
-
+import numpy as np
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from ..operators import apps, centrality, dynamic, factor, fixpoint, measures, network, tracking
+from ..operators import apps, centrality, dynamic, factor, fixpoint, measures, network, strips, tracking
 from ..operators.index import IndexConfig, SimilarityIndex, save_temporary, storage_cost
+from ..operators.printed import PairFactors
 from ..plans.storage import written
 from ..sources.generator import random_network
 from ..sources.tables import table
@@ -84,6 +84,84 @@ def holistic_all_pairs(spark, sf):
     return _rounded(scored.filter("score > 1e-7"))
 
 
+FULL = IndexConfig(rank=12, power_rounds=2, rank_tol=1e-6)
+
+
+def full_rank_pairs(spark, sf):
+    """All pairs from an index that keeps the whole rank of a network with loops between its hubs."""
+    return _rounded(SimilarityIndex.build(network.symmetrize(nets.nation_segment(spark, sf)), FULL).all_pairs(1e-7))
+
+
+def full_rank_means(spark, sf):
+    return SimilarityIndex.build(network.symmetrize(nets.nation_segment(spark, sf)), FULL).mean_similarity().select("node", nets.r6("mean").alias("mean"))
+
+
+def full_rank_neighbors(spark, sf):
+    index = SimilarityIndex.build(network.symmetrize(nets.nation_segment(spark, sf)), FULL)
+    return index.neighbors_batch(index.factors.select("node"), 5, digits=6)
+
+
+def full_rank_roundtrip_pairs(spark, sf):
+    """Asked pairs of nations from the saved and loaded index."""
+    index = SimilarityIndex.load(spark, save_temporary(SimilarityIndex.build(network.symmetrize(nets.nation_segment(spark, sf)), FULL)))
+    few = index.factors.select(F.col("node").alias("a")).filter("a LIKE 'nation:%'")
+    return _rounded(index.score_pairs(few.join(few.withColumnRenamed("a", "b"), F.col("a") <= F.col("b"))).filter("score > 1e-7"))
+
+
+def full_rank_expanded(spark, sf):
+    """All pairs after links were folded in by expansion at the whole rank: the index of part of the links, and the rest as changes."""
+    whole = written(network.symmetrize(nets.nation_segment(spark, sf)), "whole")
+    kept = written(whole.filter("concat(least(src, dst), greatest(src, dst)) NOT LIKE 'nation:1%'"), "kept")
+    index = SimilarityIndex.build(kept, FULL, network.nodes_of(whole))
+    return _rounded(dynamic.fold(index, kept, network.edge_delta(kept, whole), "expand")[0].all_pairs(1e-7))
+
+
+def printed_all_pairs(spark, sf):
+    """All pairs in one phase through the Kronecker squares, core and right vector."""
+    found = PairFactors.build(network.symmetrize(nets.nation_segment(spark, sf)), FULL).all_pairs()
+    return _rounded(found.filter("a <= b AND score > 1e-7"))
+
+
+def printed_pairs(spark, sf):
+    """Asked pairs in two phases: pairs of nations from the stored squares."""
+    few = network.nodes_of(nets.nation_segment(spark, sf)).filter("node LIKE 'nation:%'")
+    asked = few.select(F.col("node").alias("a")).join(few.select(F.col("node").alias("b")), F.col("a") <= F.col("b"))
+    found = PairFactors.build(network.symmetrize(nets.nation_segment(spark, sf)), FULL).score_pairs(asked)
+    return _rounded(found.filter("score > 1e-7"))
+
+
+def printed_update(spark, sf):
+    """The squares turned by the new core's parts after a change, held against the same change projected into the index: the largest gap, and the rank."""
+    whole = written(network.symmetrize(nets.nation_segment(spark, sf)), "whole")
+    kept = written(whole.filter("least(src, dst) <> 'nation:1'"), "kept")
+    nodes = written(network.nodes_of(whole), "nodes")
+    delta = written(network.transition_delta(kept, network.edge_delta(kept, whole)), "delta")
+    squares = PairFactors.build(kept, FULL, nodes)
+    index = SimilarityIndex.from_factors(squares.factors, np.diag(squares.values), nodes.count(), FULL)
+    one = written(squares.updated(delta).all_pairs().withColumnRenamed("score", "x"), "one")
+    two = dynamic.apply_delta(index, delta, "project").score_pairs(one.select("a", "b"))
+    gap = one.join(two, ["a", "b"]).agg(F.max(F.abs(F.col("x") - F.col("score"))).alias("gap"))
+    return gap.select(F.lit(len(squares.values)).alias("rank"), (F.col("gap") < 1e-9).alias("equal"))
+
+
+def printed_storage(spark, sf):
+    """Numbers of the real squares that reach each threshold, beside the index's own."""
+    squares = PairFactors.build(network.symmetrize(nets.nation_segment(spark, sf)), FULL)
+    rows = [(t, *[int(x) for x in squares.kept_entries(t).values()]) for t in (1e-6, 1e-3, 1e-2)]
+    return spark.createDataFrame(rows, "threshold double, left_kept bigint, right_kept bigint")
+
+
+def strips_pinned(spark, sf):
+    """The pinned fixpoint of five rounds as dense strips: the same rows as by joins."""
+    _, p, nodes = nets.undirected(nets.user_k(spark, sf))
+    return _rounded(strips.similarity_strips(p, nodes, C, 5).pairs())
+
+
+def strips_linear(spark, sf):
+    _, p, nodes = nets.undirected(nets.supplier_nation(spark, sf))
+    return _rounded(strips.similarity_strips(p, nodes, C, 10, False).pairs())
+
+
 def _supplier_pairs(spark, sf, where="true"):
     index, _ = _star_index(spark, sf)
     few = table(spark, sf, "supplier", "s_suppkey").filter(where).select(network.node_key("supplier", "s_suppkey").alias("a"))
@@ -244,6 +322,13 @@ def caption_doc(spark, sf):
     return apps.caption(index, "doc:1", "term", 5)
 
 
+def concept_class(spark, sf):
+    """The source whose documents a term goes with: each frequent term's most similar source, and the next one, by which its senses are told apart."""
+    edges = written(network.symmetrize(_document_terms(spark, sf)), "edges")
+    index = SimilarityIndex.build(edges, IndexConfig(rank=15, power_rounds=2))
+    return apps.nearest_of_kind(index, "term", "source", 2)
+
+
 def _two_fixpoints(spark, sf):
     net = nets.user_k(spark, sf)
     return written(_rounded(_fix(net, 2)), "two"), written(_rounded(_fix(net, 6)), "six"), network.nodes_of(net).count()
@@ -323,7 +408,7 @@ def _order_tracking(spark, sf):
 
 def _wl_track(spark, sf, kind):
     keyed, node = _order_tracking(spark, sf)
-    return tracking.track_similar(_snapshots(keyed), node, 10, kind, IndexConfig(rank=15, power_rounds=2), "auto")
+    return tracking.track_similar(_snapshots(keyed), node, 10, kind, IndexConfig(rank=15, power_rounds=2), "project")
 
 
 def wl_track_parts(spark, sf):
@@ -380,30 +465,42 @@ def wl_dynamic_steps(spark, sf):
     return before.groupBy(step.alias("step")).agg(F.sum("n").alias("edges"))
 
 
-def accuracy(index, truth, queries):
-    """(mean gap, ndcg@5, ndcg@10, both without self) of the index's columns against exact (query, node, score) rows."""
-    asked = truth.sparkSession.createDataFrame([(q,) for q in queries], "node string")
-    got = written(index.neighbors_batch(asked, index.nodes, digits=9).select("query", "node", "score"), "got")
-    gap = got.join(truth.withColumnRenamed("score", "t"), ["query", "node"], "left").agg(F.avg(F.abs(F.col("score") - F.coalesce("t", F.lit(0.0))))).first()[0]
-    row = [float(gap)]
-    for own in (True, False):
-        x, y = (got, truth) if own else (got.filter("query <> node"), truth.filter("query <> node"))
-        row += [float(measures.ndcg(x, y, n).agg(F.avg("ndcg")).first()[0]) for n in (5, 10)]
-    return row
-
-
-def exact_columns(p, queries, depth=12):
-    return written(fixpoint.multi_source(p, queries, C, depth).select("query", "node", nets.r6("score", 9).alias("score")), "truth")
+def wl_dynamic_fold(spark, sf):
+    """The generated network from 105,938 edges by batches of 2,000 to 10,000: each folded into the index by projection, at ranks 5 and 10, with its gap to an index built anew on 10,000 hashed pairs."""
+    nodes, steps = dynamic_steps(spark)
+    asked, rows = written(hashed_pairs(nodes, 10_000), "asked"), []
+    for k in (5, 10):
+        config = IndexConfig(rank=k, power_rounds=1)
+        index, edges = SimilarityIndex.build(steps[0], config, nodes), steps[0]
+        for t in range(1, len(steps)):
+            changes = written(network.edge_delta(edges, steps[t]), "changes")
+            index, edges = dynamic.fold(index, edges, changes, "project")
+            fresh = SimilarityIndex.build(edges, config, nodes)
+            gap = index.score_pairs(asked).join(fresh.score_pairs(asked).withColumnRenamed("score", "fresh"), ["a", "b"]).agg(F.avg(F.abs(F.col("score") - F.col("fresh")))).first()[0]
+            rows.append((k, t, changes.count() // 2, edges.count() // 2, float(gap), float(index.lost / index.energy)))
+    return spark.createDataFrame(rows, "k int, step int, added bigint, edges bigint, gap_to_fresh double, lost_share double")
+
+
+def dynamic_steps(spark, start=105_938, batches=(2000, 4000, 6000, 8000, 10_000)):
+    """(nodes, edges of each step, both directions) of the generated network: its links in the order of a hash, the first ``start``, then each batch added."""
+    whole = start + sum(batches)
+    drawn = random_network(spark, 10_000, whole, 42, "scale_free").withColumn("place", F.xxhash64("src", "dst"))
+    drawn = written(drawn, "drawn")
+    ends = [r[0] for r in drawn.select("place").orderBy("place").collect()]  # as many numbers as the experiment has links
+    sizes = [start + sum(batches[:i]) for i in range(len(batches) + 1)]
+    steps = [written(network.symmetrize(drawn.filter(F.col("place") <= ends[n - 1]).select("src", "dst", "weight")), "step") for n in sizes]
+    return written(spark.range(10_000).select(F.col("id").alias("node")), "nodes"), steps
 
 
 def wl_accuracy_by_rank(spark, sf):
-    """Accuracy of ranks 5 to 25 on the sparse network, over 20 hashed nodes with exact columns."""
-    edges, p, nodes = nets.undirected(nets.supplier_part(spark, sf, 0.09))
-    edges = written(edges, "edges")
-    queries = [r[0] for r in nodes.orderBy(F.xxhash64("node")).limit(20).collect()]
-    truth = exact_columns(p, queries)
-    rows = [(k, *accuracy(SimilarityIndex.build(edges, IndexConfig(rank=k, power_rounds=2)), truth, queries)) for k in (5, 15, 25)]
-    return spark.createDataFrame(rows, "k int, avg_diff double, ndcg_5 double, ndcg_10 double, ndcg_5_noself double, ndcg_10_noself double")
+    """Accuracy of ranks 5 to 25 against ten rounds of the pinned fixpoint, over all nodes of the sparse and of the customer-part network."""
+    rows = []
+    for name, net in (("sparse", nets.supplier_part(spark, sf, 0.09)), ("customer_part", nets.customer_part(spark, sf))):
+        edges, p, nodes = nets.undirected(net)
+        whole = SimilarityIndex.build(written(edges, "edges"), IndexConfig(rank=25, power_rounds=2))
+        found = strips.similarity_strips(p, nodes, C, 10).accuracy({k: whole.rotated(k) for k in (5, 10, 15, 20, 25)})
+        rows += [(name, *r) for r in found]
+    return spark.createDataFrame(rows, "network string, k int, avg_diff double, ndcg_5 double, ndcg_10 double, ndcg_5_noself double, ndcg_10_noself double")
 
 
 def wl_central_vectors(spark, sf):
@@ -422,6 +519,25 @@ def wl_central_vectors(spark, sf):
     return out if out is not None else spark.createDataFrame([], "features string, rank int, node bigint, degree bigint, centrality double")
 
 
+def wl_central_by_label(spark, sf):
+    """The five most central vectors of each label, in the threshold network of that label's vectors alone."""
+    vectors = table(spark, sf, "embeddings", "vec_id", "embedding", "label")
+    labels = vectors.select(F.col("vec_id").alias("node"), "label").dropDuplicates(["node"])
+    a, b = labels.select(F.col("node").alias("src"), F.col("label").alias("x")), labels.select(F.col("node").alias("dst"), F.col("label").alias("y"))
+    close = network.threshold_graph(vectors, 0.46).join(a, "src").join(b, "dst").filter("x = y").select("src", "dst", "weight")
+    edges = written(network.symmetrize(close), "edges")
+    if edges.isEmpty():
+        return spark.createDataFrame([], "label int, rank int, node bigint, degree bigint, centrality double")
+    # networks of different labels share no link, so one index holds them all; means and shares are taken over a label's own nodes
+    index = SimilarityIndex.build(edges, IndexConfig(rank=15, power_rounds=2))
+    found = centrality.index_centrality(index, edges).join(labels, "node")
+    sizes = found.groupBy("label").agg(F.count("*").alias("n"))
+    n = index.nodes
+    own = found.join(sizes, "label").withColumn("centrality", (1 - (1 - F.col("sim_factor")) * n / F.col("n")) * F.col("degree") * F.col("component_factor") * n / F.col("n"))
+    place = F.row_number().over(Window.partitionBy("label").orderBy(F.desc("centrality"), "node"))
+    return own.withColumn("rank", place).filter("rank <= 5").select("label", "rank", "node", "degree", "centrality")
+
+
 def wl_page_links(spark, sf):
     """The directed page-to-link network: 1000 hashed pairs from a thresholded index of rank 15."""
     index = SimilarityIndex.build(nets.page_links(spark, sf), IndexConfig(rank=15, power_rounds=2))
@@ -436,9 +552,9 @@ def wl_example_network(spark, sf):
 
 
 def wl_prior_fixpoint(spark, sf):
-    """One exact column of the generated 10,000-node network: what the all-pairs anecdote would need 10,000 times."""
-    _, p, _ = nets.undirected(network.edges_from(random_network(spark, 10_000, 135_938, 42, "scale_free"), "src", "dst", "node", "node"))
-    return fixpoint.single_source(p, "node:1", C, 5)
+    """All pairs of the generated 10,000-node network by five rounds of the pinned fixpoint, summed up: what the anecdote took 46 hours for."""
+    _, p, nodes = nets.undirected(network.edges_from(random_network(spark, 10_000, 135_938, 42, "scale_free"), "src", "dst", "node", "node"))
+    return strips.similarity_strips(p, nodes, C, 5).summary()
 
 
 def net_order_steps(spark, sf):
@@ -451,6 +567,7 @@ QUERIES = {
         fixpoint_5, fixpoint_10, linear_fixpoint, pair_graph_walk, restart_walk, single_source, content_cosine, all_pairs_lowrank, holistic_all_pairs, score_pairs, score_pairs_all, score_subset, top_neighbors, top_neighbors_all,
         index_stats, index_roundtrip, factor_spectrum, factor_symmetric, factor_sparsity, storage_costs, fixpoint_after_delta, delta_scores, mean_similarity, component_factor, centrality_exact, centrality_sim_only,
         centrality_degree_only, centrality_lowrank, predict_links, similarity_groups, caption_doc, avg_diff, ndcg_5, ndcg_10, track_similar_exact, track_similar_exact_all, track_similar, track_central, wl_event_steps, wl_doc_terms,
+        full_rank_pairs, full_rank_means, full_rank_neighbors, full_rank_roundtrip_pairs, full_rank_expanded, printed_all_pairs, printed_pairs, printed_update, printed_storage, strips_pinned, strips_linear, concept_class, wl_dynamic_fold, wl_central_by_label,
         wl_track_parts, wl_track_customers, wl_static_scores, wl_query_pairs, wl_dynamic_steps, wl_accuracy_by_rank, wl_central_vectors, wl_page_links, wl_example_network, wl_prior_fixpoint,
     )
 }
@@ -497,7 +614,19 @@ def _column_sql(depth: int) -> str:
 
 STAR = nets.star_sql()
 SMALL_STAR = nets.star_sql(nets.E_NATION_REGION)
+# the linear form of the small network with loops, by so many rounds that what is left is under 1e-12
+_LOOPS = f"WITH RECURSIVE {nets.E_NATION_SEGMENT}, {nets.UNDIRECTED}, {nets.rounds_sql(130, False)}, closed AS (SELECT a, b, score FROM s WHERE i = 130)"
+_LOOP_PAIRS = f"{_LOOPS} SELECT a, b, round(score + 1e-9, 6) AS score FROM closed WHERE a <= b AND score > 1e-7"
 ORACLES = {
+    "full_rank_pairs": _LOOP_PAIRS,
+    "full_rank_expanded": _LOOP_PAIRS,
+    "printed_all_pairs": _LOOP_PAIRS,
+    "full_rank_roundtrip_pairs": f"{_LOOP_PAIRS} AND a LIKE 'nation:%' AND b LIKE 'nation:%'",
+    "printed_pairs": f"{_LOOP_PAIRS} AND a LIKE 'nation:%' AND b LIKE 'nation:%'",
+    "full_rank_means": f"{_LOOPS} SELECT a AS node, round(sum(score) / (SELECT count(*) FROM nodes) + 1e-9, 6) AS mean FROM closed GROUP BY a",
+    "full_rank_neighbors": f"{_LOOPS} SELECT n.node AS query, row_number() OVER (PARTITION BY n.node ORDER BY round(coalesce(score, 0) + 1e-9, 6) DESC, m.node)::INT AS rank, m.node, round(coalesce(score, 0) + 1e-9, 6) AS score FROM nodes n CROSS JOIN nodes m LEFT JOIN closed c ON c.a = n.node AND c.b = m.node QUALIFY rank <= 5",
+    "strips_pinned": nets.fixpoint_sql(nets.E_USER_K, 5),
+    "strips_linear": nets.fixpoint_sql(nets.E_SUPPLIER_NATION, 10, False),
     "fixpoint_5": nets.fixpoint_sql(nets.E_USER_K, 5),
     "fixpoint_10": nets.fixpoint_sql(nets.E_SUPPLIER_NATION, 10),
     "linear_fixpoint": nets.fixpoint_sql(nets.E_SUPPLIER_NATION, 10, False),
