@@ -6,9 +6,10 @@ access-key id of 20 characters or more) and ``hex`` (24 or more hexadecimal
 digits). The method adds ``novel``: a candidate string with a
 sensitive word shortly before it, on its line or an earlier one, is compressed by zstandard together with the
 text around it, with a dictionary of common identifiers; the bytes that it
-adds for each of its characters are its novelty. Random strings stay near their
-entropy (hexadecimal 0.5, base64 0.75), names that occur around it or in
-the dictionary come near 0. The body of a private key block, up to its closing marker, is one such
+adds for each of its characters are its novelty, overhead included. Random strings add 0.8 to
+1.0 in letters of both cases, from 0.6 in hexadecimal digits; names that occur around it or are made of words
+of the dictionary mostly add less, and repeats next to nothing. ``NOVEL`` is the limit by alphabet. A candidate has
+16 characters or more, a letter and a digit, and starts within ``REACH`` characters after the word. The body of a private key block, up to its closing marker, is one such
 span. Candidates inside a base span are not reported again.
 
 Spans are (kind, start, end) in code points, end exclusive, ordered by start and
@@ -42,12 +43,19 @@ HINTS = ("password", "passwd", "secret", "token", "apikey", "api_key")
 CONTEXT = r"(?ai:passphrase|password|passwd|pwd|secret|token|api[ _-]?key|private[ _-]?key|access[ _-]?key|credential|authorization|bearer|signature)"
 BLOCK = r"-----BEGIN [A-Z0-9 ]*PRIVATE KEY(?: BLOCK)?-----\s*((?:(?!-----BEGIN )[\s\S])*?(?=\s*-----END )|[A-Za-z0-9+/=\s]*)"
 CANDIDATE = r"[A-Za-z0-9+/_=-]{16,}"
-REACH, AROUND, NOVEL = 48, 512, 0.42
+REACH, AROUND = 48, 512  # characters: from the word to the string, and compressed on either side
+NOVEL = {"hex": 0.60, "one case": 0.68, "mixed": 0.77}  # bytes a character that strings of each alphabet must add
 IDENTIFIERS = " ".join(
     "access account address algorithm api application authentication authorization base64 bearer certificate client code config configuration connection content cookie credential data database default description digest document encoding environment error example expires file format function header identifier import index input issuer key length license local login message method module name number object option output package parameter passphrase password path payload permission private protocol provider public query random redirect refresh request resource response result return scope secret security server service session signature source status string subject system table template text timeout token type update url user username value version".split()
 ).encode()
 
 
+def alphabet(candidate: str) -> str:
+    if re.fullmatch("[0-9a-fA-F]+", candidate):
+        return "hex"
+    return "one case" if candidate in (candidate.lower(), candidate.upper()) else "mixed"
+
+
 def scanner():
     """A function from a text to its spans; it holds compiled patterns and a compressor."""
     assign, access, hexes, context, candidate, block = (re.compile(p) for p in (ASSIGN, ACCESS, HEX, CONTEXT, CANDIDATE, BLOCK))
@@ -75,7 +83,7 @@ def scanner():
                     s, e = c.span()
                     if s < last or any(a < e and s < b for a, b in base) or not (re.search("[0-9]", c[0]) and re.search("[A-Za-z]", c[0])):
                         continue
-                    if novelty(text, s, e) >= NOVEL:
+                    if novelty(text, s, e) >= NOVEL[alphabet(c[0])]:
                         found.append(("novel", s, e))
                         last = e
         return sorted(found, key=lambda x: (x[1], KINDS.index(x[0]), x[2]))

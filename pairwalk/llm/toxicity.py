@@ -5,8 +5,10 @@ bytes, of its longer words, as 64-bit hashes. The machine adds a weight for each
 and, for each pair of terms, the product of two short vectors, so that a pair
 such as an insult and a group's name can count for more than its parts.
 
-It is trained on a sample of labelled rows whose size is a parameter
-(``sample_rows``); every row is scored. Rows whose
+It is trained on a sample of labelled rows; every row is scored, on its whole text. What bounds the training are parameters:
+at most ``sample_rows`` labelled ids, one text for each (of several the one of least md5), at most ``ROW_TERMS`` terms of a text (those of least hash), and of
+the terms that ``least_seen`` of these rows hold and whose shares in toxic and other rows differ by ``least_z`` standard errors, the
+``most_terms`` that differ most. Rows whose
 ``crc32(doc_id as text) mod 5`` is 0 are held out: their labels are never read.
 A null ``doc_id`` counts as the empty text there (remainder 0, held out), a null text
 as empty; null labels and labels of unknown rows are left out. An empty text
@@ -30,6 +32,7 @@ shipped(textnum)
 shipped(sys.modules[__name__])
 
 BEGINNINGS = (4, 5, 6, 7)
+SAMPLE_ROWS, ROW_TERMS = 6000, 1 << 16
 
 
 def fold(doc_id="doc_id"):
@@ -66,7 +69,7 @@ def _distinct_terms(batches):
             order = np.argsort(d, kind="stable")
             cut = np.searchsorted(d[order], np.arange(b - a + 1))
             for i in range(b - a):
-                out[a + i] = np.unique(h[order[cut[i] : cut[i + 1]]]).view(np.int64)
+                out[a + i] = np.unique(h[order[cut[i] : cut[i + 1]]])[:ROW_TERMS].view(np.int64)
         yield pa.RecordBatch.from_arrays([batch.column("toxic"), pa.array(out, pa.list_(pa.int64()))], ["toxic", "terms"])
 
 
@@ -93,7 +96,7 @@ class Machine:
         return 1.0 / (1.0 + np.exp(-np.clip(out, -40, 40)))
 
 
-def fit(rows: list[tuple[int, np.ndarray]], most_terms: int = 1024, factors: int = 4, rounds: int = 500, rate: float = 0.05, shrink: float = 2e-5, seed: int = 7) -> Machine:
+def fit(rows: list[tuple[int, np.ndarray]], most_terms: int = 1024, least_seen: int = 3, least_z: float = 3.0, factors: int = 4, rounds: int = 500, rate: float = 0.05, shrink: float = 2e-5, seed: int = 7) -> Machine:
     """A machine from (label, distinct term hashes) rows, by full-batch adaptive gradient steps."""
     y = np.array([r[0] for r in rows], dtype=np.float64)
     none = (np.zeros(0, np.uint64), np.zeros(0), np.zeros((0, factors)))
@@ -109,9 +112,9 @@ def fit(rows: list[tuple[int, np.ndarray]], most_terms: int = 1024, factors: int
     toxic = np.bincount(inverse, y[owner], len(known))
     p1, p0, p = toxic / y.sum(), (seen - toxic) / (len(y) - y.sum()), seen / len(y)
     z = (p1 - p0) / np.sqrt(np.maximum(p * (1 - p), 1e-12) * (1 / y.sum() + 1 / (len(y) - y.sum())))
-    z[seen < 3] = 0
+    z[seen < least_seen] = 0
     chosen = np.argsort(-np.abs(z), kind="stable")[:most_terms]
-    chosen = np.sort(chosen[np.abs(z[chosen]) >= 3.0])
+    chosen = np.sort(chosen[np.abs(z[chosen]) >= least_z])
     if not len(chosen):
         return Machine(none[0], float(np.log(share / (1 - share))), *none[1:])
     place = np.full(len(known), -1)
@@ -137,14 +140,14 @@ def fit(rows: list[tuple[int, np.ndarray]], most_terms: int = 1024, factors: int
     return Machine(known[chosen], float(params[0][0]), params[1], params[2])
 
 
-def train(docs: DataFrame, labels: DataFrame, sample_rows: int = 6000, **how) -> Machine:
-    """A machine from at most about ``sample_rows`` labelled rows of the training folds, drawn by a hash of the id."""
+def train(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS, **how) -> Machine:
+    """A machine from at most ``sample_rows`` labelled rows of the training folds, drawn by a hash of the id."""
     marked = labels.select("doc_id", F.col("toxic").cast("int").alias("toxic")).filter(F.col("doc_id").isNotNull() & F.col("toxic").isin(0, 1) & (fold() != 0))
-    there = marked.count()
-    if there > sample_rows:
-        marked = marked.filter(F.pmod(F.xxhash64("doc_id", F.lit(11)), F.lit(1 << 30)) < int(sample_rows / there * (1 << 30)))
     marked = marked.groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    rows = docs.select("doc_id", text_of().alias("text")).join(F.broadcast(marked), "doc_id").select("text", "toxic").mapInArrow(textnum.tidy(_distinct_terms), "toxic int, terms array<bigint>").toArrow()
+    marked = marked.orderBy(F.pmod(F.xxhash64("doc_id", F.lit(11)), F.lit(1 << 30)), "doc_id").limit(sample_rows)
+    texts = docs.select("doc_id", text_of().alias("text")).join(F.broadcast(marked), "doc_id")
+    texts = texts.groupBy("doc_id").agg(F.max("toxic").alias("toxic"), F.min_by("text", F.md5("text")).alias("text"))
+    rows = texts.select("text", "toxic").mapInArrow(textnum.tidy(_distinct_terms), "toxic int, terms array<bigint>").toArrow()
     found = [(y, t.values.to_numpy(zero_copy_only=False)) for y, t in zip(rows["toxic"].to_pylist(), rows["terms"], strict=True)]
     return fit(sorted(found, key=lambda r: (r[0], len(r[1]), r[1][:4].tolist())), **how)
 

@@ -402,6 +402,61 @@ def test_toxicity(spark, docs, none, rows):
     assert toxicity.score_documents(none, lab).count() == 0 and toxicity.drop_toxic(docs, lab).columns == docs.columns
 
 
+def test_machine_scores_equal_pairs_summed_one_by_one():
+    rng = np.random.default_rng(19)
+    texts = [prose(rng, 20) + (" vile" if i % 3 == 0 else "") + (" folk" if i % 2 else "") for i in range(120)]
+    split = lambda t: toxicity.terms(np.frombuffer(t.encode(), np.uint8), np.array([0, len(t.encode())]))[1]
+    machine = toxicity.fit([(int(i % 6 == 3), np.unique(split(t)).view(np.int64)) for i, t in enumerate(texts)], rounds=60, least_z=1.0)
+    place = {int(h): i for i, h in enumerate(machine.hashes)}
+    assert len(place) > 5
+    raw = np.frombuffer("".join(texts).encode(), np.uint8)
+    got = machine.score(raw, np.r_[0, np.cumsum([len(t.encode()) for t in texts])])
+    for t, score in zip(texts, got, strict=True):
+        held = sorted({place[int(h)] for h in split(t) if int(h) in place})
+        total = machine.bias + sum(machine.weight[i] for i in held) + sum(float(machine.factor[i] @ machine.factor[j]) for a, i in enumerate(held) for j in held[a + 1 :])
+        assert score == pytest.approx(1 / (1 + math.exp(-total)), abs=1e-9)
+
+
+def test_planted_secrets_are_found_and_names_are_not():
+    """Random strings after a sensitive word, in code and prose, against names and words in the same places."""
+    rng, scan = np.random.default_rng(20), secret_scan.scanner()
+    words = "get user account token session config value request index list handler parse result table client server default".split()
+    alphabets = ["0123456789abcdef", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"]
+    shapes = ["the bearer is {}\n", "credential:\n  {}\n", "signature => {};\n", "passphrase {}\n", "// authorization for {}\n"]
+    found = false = 0
+    for i in range(300):
+        around = lambda: " ".join(rng.choice(words, 30))
+        secret = "".join(rng.choice(list(alphabets[i % 2]), int(rng.integers(24, 64))))
+        name = "_".join(rng.choice(words, 4)) + str(rng.integers(0, 9))
+        shape = shapes[i % len(shapes)]
+        a, b = around(), around()
+        text = f"{a}\n{shape.format(secret)}{b}"
+        at = text.index(secret)
+        found += any(s <= at and at + len(secret) <= e for _, s, e in scan(text))
+        false += len(scan(f"{a}\n{shape.format(name)}{b}"))
+    assert found >= 0.97 * 300 and false <= 0.2 * 300, (found, false)
+
+
+def test_novel_spans_equal_the_plain_definition():
+    import zstandard
+
+    rng = np.random.default_rng(21)
+    squeeze = zstandard.ZstdCompressor(level=3, dict_data=zstandard.ZstdCompressionDict(secret_scan.IDENTIFIERS, dict_type=zstandard.DICT_TYPE_RAWCONTENT), write_checksum=False, write_content_size=False).compress
+    pieces = ["secret ", "token of ", "plain ", "é ", "\n", "Abc123" * 4 + " ", "api key ", "x" * 20 + "1 "]
+    for _ in range(200):
+        text = "".join(rng.choice(pieces, 12)) + base64.b64encode(rng.bytes(24)).decode() + "".join(rng.choice(pieces, 6))
+        base, want = [(s, e) for _, s, e in base_spans(text)], []
+        for m in re.finditer(secret_scan.CANDIDATE, text):
+            s, e = m.span()
+            near = any(c.end() <= s < c.end() + secret_scan.REACH + 1 and s + 16 <= c.end() + secret_scan.REACH + 16 for c in re.finditer(secret_scan.CONTEXT, text))
+            around = (text[max(0, s - secret_scan.AROUND) : s] + "\n" + text[e : e + secret_scan.AROUND]).encode()
+            added = (len(squeeze(around + m[0].encode())) - len(squeeze(around))) / (e - s)
+            if near and re.search("[0-9]", m[0]) and re.search("[A-Za-z]", m[0]) and added >= secret_scan.NOVEL[secret_scan.alphabet(m[0])] and not any(a < e and s < b for a, b in base):
+                want.append((s, e))
+        got = [(s, e) for k, s, e in secret_scan.scanner()(text) if k == "novel"]
+        assert got == want, (text, got, want)
+
+
 def test_neighbours(spark):
     rng = np.random.default_rng(6)
     x = rng.normal(size=(600, 16))
