@@ -358,11 +358,12 @@ def repeated_spans(texts: DataFrame) -> DataFrame:
 def _common_marks(hot: DataFrame) -> DataFrame:
     """Repeated windows of pieces whose keys are too common to meet: by summed counts of hashes, first of contexts, then of the windows left."""
     contexts = hot.mapInArrow(textnum.tidy(_contexts), "key bigint, content bigint, contexts array<struct<tag:bigint,hash:bigint>>").select("key", "content", F.explode("contexts").alias("x")).select("key", "content", "x.tag", "x.hash")
-    shared = contexts.groupBy("key", "tag", "hash").agg(F.count("*").alias("n")).filter("n > 1").drop("n")
+    # counts are tables, so that the joins can split what is common
+    shared = written(contexts.groupBy("key", "tag", "hash").agg(F.count("*").alias("n")).filter("n > 1").drop("n"), "shared")
     reach = contexts.join(shared, ["key", "tag", "hash"]).groupBy("key", "content").agg(F.max(F.when(F.col("tag") < 0, -F.col("tag"))).alias("left"), F.max(F.when(F.col("tag") > 0, F.col("tag"))).alias("right"))
     packed = hot.join(reach, ["key", "content"], "left").mapInArrow(textnum.tidy(_window_hashes), "key bigint, content bigint, w array<struct<low:int,one:bigint,two:bigint>>")
     windows = written(packed, "windows").select("key", "content", F.explode("w").alias("w")).select("key", "content", "w.low", "w.one", "w.two")
-    twice = windows.groupBy("key", "one", "two").agg(F.count("*").alias("n")).filter("n > 1").drop("n")
+    twice = written(windows.groupBy("key", "one", "two").agg(F.count("*").alias("n")).filter("n > 1").drop("n"), "twice")
     found = windows.join(twice, ["key", "one", "two"]).groupBy("key", "content").agg(F.collect_list("low").alias("low"))
     return found.withColumn("high", F.transform("low", lambda x: x + 1))
 
