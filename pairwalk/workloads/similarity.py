@@ -84,12 +84,12 @@ def holistic_all_pairs(spark, sf):
     return _rounded(scored.filter("score > 1e-7"))
 
 
-FULL = IndexConfig(rank=12, power_rounds=2, rank_tol=1e-6)
+FULL = IndexConfig(rank=12, method="dense", rank_tol=1e-6)
 
 
 def full_rank_pairs(spark, sf):
     """All pairs from an index that keeps the whole rank of a network with loops between its hubs."""
-    return _rounded(SimilarityIndex.build(network.symmetrize(nets.nation_segment(spark, sf)), FULL).all_pairs(1e-7))
+    return _rounded(SimilarityIndex.build(network.symmetrize(nets.nation_segment(spark, sf)), IndexConfig(rank=12, power_rounds=1, rank_tol=1e-6)).all_pairs(1e-7))
 
 
 def full_rank_means(spark, sf):
