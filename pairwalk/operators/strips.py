@@ -23,22 +23,22 @@ STRIP = 128
 MOST_NODES, MOST_EDGES = 50_000, 5_000_000
 
 
-class _Sparse:
-    """The transition by destination: rows that have sources, where their sources begin, and the sources with their weights."""
+def _by_destination(dst, src, p, n) -> dict:
+    """The transition as plain arrays, which workers read without this package: rows that have sources, where their sources begin, and the sources with their weights."""
+    order = np.lexsort((src, dst))
+    rows, begin = np.unique(dst[order], return_index=True)
+    return {"n": n, "src": src[order], "p": p[order], "rows": rows, "begin": begin}
 
-    def __init__(self, dst, src, p, n):
-        order = np.lexsort((src, dst))
-        self.n, self.src, self.p = n, src[order], p[order]
-        self.rows, self.begin = np.unique(dst[order], return_index=True)
 
-    def times(self, x: np.ndarray, step: int = 8192) -> np.ndarray:
-        out, ends, at = np.zeros((self.n, x.shape[1])), np.r_[self.begin, len(self.src)], 0
-        while at < len(self.rows):
-            stop = max(at + 1, int(np.searchsorted(ends, ends[at] + step, side="right")) - 1)
-            a, b = ends[at], ends[stop]
-            out[self.rows[at:stop]] = np.add.reduceat(x[self.src[a:b]] * self.p[a:b, None], self.begin[at:stop] - a, axis=0)
-            at = stop
-        return out
+def _times(matrix: dict, x: np.ndarray, step: int = 8192) -> np.ndarray:
+    out, begin, rows = np.zeros((matrix["n"], x.shape[1])), matrix["begin"], matrix["rows"]
+    ends, at = np.r_[begin, len(matrix["src"])], 0
+    while at < len(rows):
+        stop = max(at + 1, int(np.searchsorted(ends, ends[at] + step, side="right")) - 1)
+        a, b = ends[at], ends[stop]
+        out[rows[at:stop]] = np.add.reduceat(x[matrix["src"][a:b]] * matrix["p"][a:b, None], begin[at:stop] - a, axis=0)
+        at = stop
+    return out
 
 
 @dataclass
@@ -126,7 +126,7 @@ def similarity_strips(p: DataFrame, nodes: DataFrame, c: float = 0.8, rounds: in
     placed = F.broadcast(spark.createDataFrame(list(enumerate(names)), f"place bigint, node {kind}"))
     at = lambda side: placed.select(F.col("place").alias(f"{side}_at"), F.col("node").alias(side))
     table = p.join(at("dst"), "dst").join(at("src"), "src").select("dst_at", "src_at", "p").toArrow()
-    shared = spark.sparkContext.broadcast(_Sparse(*(table[x].to_numpy() for x in ("dst_at", "src_at", "p")), n))
+    shared = spark.sparkContext.broadcast(_by_destination(*(table[x].to_numpy() for x in ("dst_at", "src_at", "p")), n))
     count, start = -(-n // STRIP), 1.0 if pinned else 1.0 - c
 
     def finished(x, strip):
@@ -136,7 +136,7 @@ def similarity_strips(p: DataFrame, nodes: DataFrame, c: float = 0.8, rounds: in
 
     def tiles(x, strip):
         """P times the strip, cut and transposed for the strips that take its rows."""
-        moved = shared.value.times(x)
+        moved = _times(shared.value, x)
         cut = [np.ascontiguousarray(moved[i * STRIP : (i + 1) * STRIP].T).tobytes() for i in range(count)]
         return pa.RecordBatch.from_arrays([pa.array(np.arange(count, dtype=np.int32)), pa.array(np.full(count, strip, np.int32)), pa.array(cut, pa.binary())], ["strip", "part", "body"])
 
@@ -154,7 +154,7 @@ def similarity_strips(p: DataFrame, nodes: DataFrame, c: float = 0.8, rounds: in
 
             def made():
                 wide = min(STRIP, n - now * STRIP)
-                x = finished(c * shared.value.times(np.concatenate([np.frombuffer(b).reshape(-1, wide) for b in parts])), now)
+                x = finished(c * _times(shared.value, np.concatenate([np.frombuffer(b).reshape(-1, wide) for b in parts])), now)
                 return tiles(x, now) if not last else pa.RecordBatch.from_arrays([pa.array([now], pa.int32()), pa.array([0], pa.int32()), pa.array([x.tobytes()], pa.binary())], ["strip", "part", "body"])
 
             for batch in batches:
