@@ -141,19 +141,10 @@ def join_range(spark, sf):
     return a.join(s.select(F.col("s_suppkey").alias("b"), F.col("s_acctbal").alias("y"), "cell"), "cell").filter((F.col("a") < F.col("b")) & (F.abs(F.col("x") - F.col("y")) <= 100)).select("a", "b")
 
 
-@query("SELECT e.event_id, (SELECT max(v.event_id) FROM events v WHERE v.user_id = e.user_id AND v.event_type = 'purchase' AND (v.ts < e.ts OR (v.ts = e.ts AND v.event_id <= e.event_id)) AND (v.ts, v.event_id) = (SELECT max((w.ts, w.event_id)) FROM events w WHERE w.user_id = e.user_id AND w.event_type = 'purchase' AND (w.ts, w.event_id) <= (e.ts, e.event_id))) AS last_purchase FROM events e WHERE e.user_id <= 20")
+@query("SELECT e.event_id, (SELECT max(v.event_id) FROM events v WHERE v.user_id = e.user_id AND v.event_type = 'purchase' AND (v.ts < e.ts OR (v.ts = e.ts AND v.event_id <= e.event_id)) AND (v.ts, v.event_id) = (SELECT max((w.ts, w.event_id)) FROM events w WHERE w.user_id = e.user_id AND w.event_type = 'purchase' AND (w.ts, w.event_id) <= (e.ts, e.event_id))) AS last_purchase FROM events e")
 def join_asof_state(spark, sf):
-    """Each event of the users that the SQL asks for with its user's latest purchase up to then: one sort by user and time, no join."""
-    return _asof(t(spark, sf, "events", "event_id", "user_id", "ts", "event_type").filter("user_id <= 20"))
-
-
-@query()
-def join_asof_state_all(spark, sf):
-    """The same for all events."""
-    return _asof(t(spark, sf, "events", "event_id", "user_id", "ts", "event_type"))
-
-
-def _asof(e):
+    """Each event with its user's latest purchase up to then: one sort by user and time, no join."""
+    e = t(spark, sf, "events", "event_id", "user_id", "ts", "event_type")
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")
     return e.select("event_id", F.last(F.when(F.col("event_type") == "purchase", F.col("event_id")), True).over(w).alias("last_purchase"))
 

@@ -162,23 +162,14 @@ def strips_linear(spark, sf):
     return _rounded(strips.similarity_strips(p, nodes, C, 10, False).pairs())
 
 
-def _supplier_pairs(spark, sf, where="true"):
+def score_pairs(spark, sf):
+    """All pairs of suppliers."""
     index, _ = _star_index(spark, sf)
-    few = table(spark, sf, "supplier", "s_suppkey").filter(where).select(network.node_key("supplier", "s_suppkey").alias("a"))
+    few = table(spark, sf, "supplier", "s_suppkey").select(network.node_key("supplier", "s_suppkey").alias("a"))
     pairs = few.join(few.withColumnRenamed("a", "b"), F.col("a") <= F.col("b"))
     return _rounded(index.score_pairs(pairs))
 
 
-def score_pairs(spark, sf):
-    """The pairs that the SQL asks for."""
-    return _supplier_pairs(spark, sf, "s_suppkey <= 40")
-
-
-def score_pairs_all(spark, sf):
-    """All pairs of suppliers."""
-    return _supplier_pairs(spark, sf)
-
-
 def score_subset(spark, sf):
     index, _ = _star_index(spark, sf)
     return _rounded(index.score_subset(table(spark, sf, "nation", "n_nationkey").select(network.node_key("nation", "n_nationkey").alias("node")), 1e-7))
@@ -356,9 +347,10 @@ def ndcg_10(spark, sf):
     return _ndcg(spark, sf, 10)
 
 
-def _similar_exact(spark, sf, n):
+def track_similar_exact(spark, sf):
+    """The users most similar to one at each of the five steps, by the linear fixpoint on each cumulative snapshot."""
     steps, out = written(event_steps(spark, sf), "steps"), None
-    for t in range(n):
+    for t in range(5):
         _, p, nodes = nets.undirected(steps.filter(F.col("step") == t))
         found = fixpoint.single_source(p, "user:1", C, 4).filter(F.col("node").startswith("user:") & (F.col("node") != "user:1")).select("node", nets.r6("score").alias("score"))
         best = found.orderBy(F.desc("score"), "node").limit(5).select(F.lit(t).alias("step"), F.row_number().over(Window.orderBy(F.desc("score"), "node")).alias("rank"), "node", "score")
@@ -366,16 +358,6 @@ def _similar_exact(spark, sf, n):
     return out
 
 
-def track_similar_exact(spark, sf):
-    """The users most similar to one at the first three steps, as in the SQL, by the linear fixpoint on each cumulative snapshot."""
-    return _similar_exact(spark, sf, 3)
-
-
-def track_similar_exact_all(spark, sf):
-    """The same at all five steps."""
-    return _similar_exact(spark, sf, 5)
-
-
 def _snapshots(keyed, n=5):
     keyed = written(keyed, "steps")
     return [network.symmetrize(keyed.filter(F.col("step") == t).select("src", "dst", "weight")) for t in range(n)]
@@ -564,9 +546,9 @@ def net_order_steps(spark, sf):
 QUERIES = {
     f.__name__: f
     for f in (
-        fixpoint_5, fixpoint_10, linear_fixpoint, pair_graph_walk, restart_walk, single_source, content_cosine, all_pairs_lowrank, holistic_all_pairs, score_pairs, score_pairs_all, score_subset, top_neighbors, top_neighbors_all,
+        fixpoint_5, fixpoint_10, linear_fixpoint, pair_graph_walk, restart_walk, single_source, content_cosine, all_pairs_lowrank, holistic_all_pairs, score_pairs, score_subset, top_neighbors, top_neighbors_all,
         index_stats, index_roundtrip, factor_spectrum, factor_symmetric, factor_sparsity, storage_costs, fixpoint_after_delta, delta_scores, mean_similarity, component_factor, centrality_exact, centrality_sim_only,
-        centrality_degree_only, centrality_lowrank, predict_links, similarity_groups, caption_doc, avg_diff, ndcg_5, ndcg_10, track_similar_exact, track_similar_exact_all, track_similar, track_central, wl_event_steps, wl_doc_terms,
+        centrality_degree_only, centrality_lowrank, predict_links, similarity_groups, caption_doc, avg_diff, ndcg_5, ndcg_10, track_similar_exact, track_similar, track_central, wl_event_steps, wl_doc_terms,
         full_rank_pairs, full_rank_means, full_rank_neighbors, full_rank_roundtrip_pairs, full_rank_expanded, printed_all_pairs, printed_pairs, printed_update, printed_storage, strips_pinned, strips_linear, concept_class, wl_dynamic_fold, wl_central_by_label,
         wl_track_parts, wl_track_customers, wl_static_scores, wl_query_pairs, wl_dynamic_steps, wl_accuracy_by_rank, wl_central_vectors, wl_page_links, wl_example_network, wl_prior_fixpoint,
     )
@@ -596,10 +578,10 @@ def _ndcg_sql(p: int) -> str:
 
 def _tracked_sql() -> str:
     nets_at = ", ".join(
-        f"""p{t} AS (SELECT dst, src, 1.0::DOUBLE / count(*) OVER (PARTITION BY dst) AS p FROM (SELECT src, dst FROM x WHERE step <= {t} UNION SELECT dst, src FROM x WHERE step <= {t}))""" for t in range(3)
+        f"""p{t} AS (SELECT dst, src, 1.0::DOUBLE / count(*) OVER (PARTITION BY dst) AS p FROM (SELECT src, dst FROM x WHERE step <= {t} UNION SELECT dst, src FROM x WHERE step <= {t}))""" for t in range(5)
     )
     rest = []
-    for t in range(3):
+    for t in range(5):
         parts = ["f0 AS (SELECT 'user:1' AS node, 1.0::DOUBLE AS x)"] + [f"f{d} AS (SELECT src AS node, sum(p * x) AS x FROM f{d - 1} JOIN p{t} ON dst = node GROUP BY src)" for d in range(1, 5)]
         parts += ["b4 AS (SELECT * FROM f4)"] + [f"b{d} AS (SELECT node, sum(x) AS x FROM (SELECT node, x FROM f{d} UNION ALL SELECT dst, {C}::DOUBLE * p * x FROM b{d + 1} JOIN p{t} ON src = node) GROUP BY node)" for d in range(3, -1, -1)]
         rest.append(f"SELECT * FROM (WITH {', '.join(parts)} SELECT {t} AS step, row_number() OVER (ORDER BY round({1 - C}::DOUBLE * x + 1e-9, 6) DESC, node)::INT AS rank, node, round({1 - C}::DOUBLE * x + 1e-9, 6) AS score FROM b0 WHERE node LIKE 'user:%' AND node <> 'user:1' QUALIFY rank <= 5)")
@@ -638,7 +620,7 @@ ORACLES = {
     "content_cosine": "WITH t AS (SELECT item, term, count(*) AS n FROM (SELECT source AS item, unnest(string_split(lower(text), ' ')) AS term FROM documents) WHERE term <> '' GROUP BY ALL), l AS (SELECT item, sqrt(sum(n * n)::DOUBLE) AS l FROM t GROUP BY item) SELECT x.item AS a, y.item AS b, round(sum(x.n * y.n)::DOUBLE / (any_value(p.l) * any_value(q.l)) + 1e-9, 6) AS score FROM t x JOIN t y ON x.term = y.term AND x.item < y.item JOIN l p ON p.item = x.item JOIN l q ON q.item = y.item GROUP BY x.item, y.item",
     "all_pairs_lowrank": f"WITH {SMALL_STAR} SELECT a, b, round(score + 1e-9, 6) AS score FROM closed",
     "holistic_all_pairs": f"WITH {SMALL_STAR} SELECT a, b, round(score + 1e-9, 6) AS score FROM closed",
-    "score_pairs": f"WITH {STAR}, f AS (SELECT 'supplier:' || s_suppkey AS a FROM supplier WHERE s_suppkey <= 40) SELECT x.a, y.a AS b, round(coalesce(score, 0) + 1e-9, 6) AS score FROM f x JOIN f y ON x.a <= y.a LEFT JOIN closed c ON c.a = x.a AND c.b = y.a",
+    "score_pairs": f"WITH {STAR}, f AS (SELECT 'supplier:' || s_suppkey AS a FROM supplier) SELECT x.a, y.a AS b, round(coalesce(score, 0) + 1e-9, 6) AS score FROM f x JOIN f y ON x.a <= y.a LEFT JOIN closed c ON c.a = x.a AND c.b = y.a",
     "score_subset": f"WITH {STAR} SELECT a, b, round(score + 1e-9, 6) AS score FROM closed WHERE a LIKE 'nation:%'",
     "top_neighbors": f"WITH {STAR} SELECT row_number() OVER (ORDER BY round(coalesce(score, 0) + 1e-9, 6) DESC, n.src)::INT AS rank, n.src AS node, round(coalesce(score, 0) + 1e-9, 6) AS score FROM e n LEFT JOIN closed c ON least(n.src, 'supplier:1') = c.a AND greatest(n.src, 'supplier:1') = c.b WHERE n.src <> 'supplier:1' QUALIFY rank <= 5",
     "top_neighbors_all": f"WITH {SMALL_STAR}, w AS (SELECT a AS query, b AS node, score FROM closed UNION SELECT b, a, score FROM closed) SELECT query, row_number() OVER (PARTITION BY query ORDER BY round(score + 1e-9, 6) DESC, node)::INT AS rank, node, round(score + 1e-9, 6) AS score FROM w QUALIFY rank <= 3",

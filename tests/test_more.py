@@ -110,7 +110,7 @@ def test_tracking_takes_all_five_steps(spark, sf):
     from pairwalk.workloads import similarity
 
     three = similarity.track_similar_exact(spark, sf).collect()
-    five = similarity.track_similar_exact_all(spark, sf).collect()
+    five = similarity.track_similar_exact(spark, sf).collect()
     assert {r.step for r in five} == set(range(5)) and {tuple(r) for r in five if r.step < 3} == {tuple(r) for r in three}
     assert {r.step for r in similarity.track_central(spark, sf).collect()} == set(range(5))
 
@@ -128,7 +128,7 @@ def test_all_pairs_and_events_are_taken(spark):
     from pairwalk.workloads import relational, similarity
 
     sf = "/root/testdata/sf0.01"
-    got = {(r.a, r.b): r.score for r in similarity.score_pairs_all(spark, sf).collect()}
+    got = {(r.a, r.b): r.score for r in similarity.score_pairs(spark, sf).collect()}
     nation = {f"supplier:{r[0]}": r[1] for r in spark.read.parquet(f"{sf}/supplier.parquet").select("s_suppkey", "s_nationkey").collect()}
     size = {n: list(nation.values()).count(n) for n in nation.values()}
     want = {(a, b): (0.8 * (1 + 0.8 / size[nation[a]]) / 1.8 if nation[a] == nation[b] else 0) + 0.2 * (a == b) for a in nation for b in nation if a <= b}
@@ -138,4 +138,4 @@ def test_all_pairs_and_events_are_taken(spark):
         if r.event_type == "purchase":
             last[r.user_id] = r.event_id
         brute[r.event_id] = last.get(r.user_id)
-    assert {r.event_id: r.last_purchase for r in relational.join_asof_state_all(spark, sf).collect()} == brute
+    assert {r.event_id: r.last_purchase for r in relational.join_asof_state(spark, sf).collect()} == brute
