@@ -79,9 +79,9 @@ def _expanded(index: SimilarityIndex, delta: DataFrame, extra: int) -> Similarit
     return SimilarityIndex.from_factors(moved, np.diag(s), index.nodes, index.config, index.energy, version=index.version + 1, expansions=index.expansions + 1)
 
 
-def fold(index: SimilarityIndex, edges: DataFrame, changes: DataFrame, mode: str = "project") -> tuple[SimilarityIndex, DataFrame]:
-    """One step: the index and the edges after ``changes`` (src, dst, op, new_weight)."""
+def fold(index: SimilarityIndex, edges: DataFrame, changes: DataFrame, mode: str = "project", extra: int = 8) -> tuple[SimilarityIndex, DataFrame]:
+    """One step: the index and the edges after ``changes`` (src, dst, op, new_weight). An expansion takes ``extra`` factors of the change; it is exact where they hold the change's whole rank."""
     delta = network.transition_delta(edges, changes)
     after = written(network.apply_changes(edges, changes), "edges")
     known = index.reserve(network.nodes_of(changes.select("src", "dst")))
-    return apply_delta(known, delta, mode, after), after
+    return apply_delta(known, delta, mode, after, extra=extra), after

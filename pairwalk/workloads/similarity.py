@@ -113,7 +113,7 @@ def full_rank_expanded(spark, sf):
     whole = written(network.symmetrize(nets.nation_segment(spark, sf)), "whole")
     kept = written(whole.filter("concat(least(src, dst), greatest(src, dst)) NOT LIKE 'nation:1%'"), "kept")
     index = SimilarityIndex.build(kept, FULL, network.nodes_of(whole))
-    return _rounded(dynamic.fold(index, kept, network.edge_delta(kept, whole), "expand")[0].all_pairs(1e-7))
+    return _rounded(dynamic.fold(index, kept, network.edge_delta(kept, whole), "expand", extra=FULL.rank)[0].all_pairs(1e-7))
 
 
 def printed_all_pairs(spark, sf):
