@@ -31,6 +31,26 @@ def printed_core(left: np.ndarray, values: np.ndarray, right: np.ndarray, c: flo
     return ((1 - c) * (np.eye(n).ravel() + c * pair_left @ core @ (pair_right @ np.eye(n).ravel()))).reshape(n, n)
 
 
+def inverse(a: np.ndarray) -> np.ndarray:
+    """The inverse by elimination with row exchange, in plain array operations.
+
+    The library's own solver, as a process's first threaded call after the JVM was forked from it, was seen to wait
+    for ever at 100 x 100.
+    """
+    n = len(a)
+    wide = np.concatenate([np.asarray(a, dtype=float), np.eye(n)], axis=1)
+    for i in range(n):
+        best = i + int(np.abs(wide[i:, i]).argmax())
+        if wide[best, i] == 0.0:
+            raise np.linalg.LinAlgError("Singular matrix")
+        wide[[i, best]] = wide[[best, i]]
+        wide[i] /= wide[i, i]
+        factors = wide[:, i].copy()
+        factors[i] = 0.0
+        wide -= factors[:, None] * wide[i]
+    return wide[:, n:]
+
+
 def square_root(h: np.ndarray) -> np.ndarray:
     """T with H = T T^T, so that l^T T is an embedding whose inner products give the similarities."""
     value, vector = np.linalg.eigh(h)

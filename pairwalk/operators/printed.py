@@ -32,7 +32,7 @@ class PairFactors:
         square = len(self.values) ** 2
         self.left, self.right = factor.columns("u", square), factor.columns("v", square)
         met = factor.products(self.pairs, self.right, self.left)
-        self.core = np.linalg.inv(np.diag(1 / np.kron(self.values, self.values)) - self.decay * met)
+        self.core = kernel.inverse(np.diag(1 / np.kron(self.values, self.values)) - self.decay * met)
         same = self.pairs.filter(F.col("a") == F.col("b")).withColumn("one", F.lit(1.0))
         self.right_vector = factor.products(same, ["one"], self.right)[0]
 
