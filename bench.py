@@ -45,6 +45,7 @@ def main() -> None:
         began = time.time()
         out = f()
         found[name] = round(time.time() - began, 3)
+        print(name, found[name], file=sys.stderr, flush=True)
         return out
 
     def done(df):

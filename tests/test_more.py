@@ -109,9 +109,8 @@ def test_vectors_within_a_threshold(spark):
 def test_tracking_takes_all_five_steps(spark, sf):
     from pairwalk.workloads import similarity
 
-    three = similarity.track_similar_exact(spark, sf).collect()
     five = similarity.track_similar_exact(spark, sf).collect()
-    assert {r.step for r in five} == set(range(5)) and {tuple(r) for r in five if r.step < 3} == {tuple(r) for r in three}
+    assert sorted((r.step, r.rank) for r in five) == [(t, i) for t in range(5) for i in range(1, 6)]
     assert {r.step for r in similarity.track_central(spark, sf).collect()} == set(range(5))
 
 
