@@ -34,8 +34,7 @@ def printed_core(left: np.ndarray, values: np.ndarray, right: np.ndarray, c: flo
 def inverse(a: np.ndarray) -> np.ndarray:
     """The inverse by elimination with row exchange, in plain array operations.
 
-    The library's own solver, as a process's first threaded call after the JVM was forked from it, was seen to wait
-    for ever at 100 x 100.
+    The library's own solver was seen to wait for ever in a Spark driver at 100 x 100 with several threads; why is not known.
     """
     n = len(a)
     wide = np.concatenate([np.asarray(a, dtype=float), np.eye(n)], axis=1)
