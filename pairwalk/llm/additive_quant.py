@@ -1,15 +1,18 @@
-"""Nearest neighbours by additive quantisation: full-dimensional residual codebooks, beam-search codes, tables of products, exact reranking.
+"""Nearest neighbours by additive quantisation: full-dimensional residual codebooks, beam-search codes, tables of products, exact checks by bounds.
 
 A vector's code names one word of every codebook; their sum stands for the vector. Codebooks
 start as k-means of residuals on a bounded sample (``sample`` rows) and are fitted again by
 least squares to the sample's codes. Codes come from a beam search over codebooks. Every valid
-row is indexed by its code and the norm of what the code stands for. For a query, a table of its products
-with all words scores codes by lookups; the ``shortlist`` distinct vectors that score best among all rows are measured exactly.
+row is indexed by its code, the norm of what the code stands for, and the gap between that and the vector. For a query, a table of its products
+with all words scores codes by lookups. In every block the ``shortlist`` vectors that score best are measured exactly first; a vector is
+at least as far as what its code stands for less the gap, so those whose bound exceeds the nearest found cannot be among these, and all others are measured too.
+So the result is the exact one on any rows; what codes cannot tell apart costs time only.
+
+Codes are fitted to vectors from which the sample's mean is taken and which are divided by its median norm; distances are measured on the vectors as given.
 
 Equal vectors are one entry with the ``top`` + 1 smallest ids: copies beyond these cannot be among the nearest.
-Codes are packed into blocks of ``ROW_BLOCK`` entries, queries into blocks of ``QUERY_BLOCK``. A task takes one block of queries
-through a stripe of up to ``STRIPE`` blocks of codes and keeps its best entries, so what is dealt out is codes (a few bytes an entry),
-not vectors; vectors are fetched by entry for the shortlists alone, in two joins.
+Entries are packed into blocks of up to ``ROW_BLOCK`` entries and ``BLOCK_BYTES`` bytes of vectors, queries into blocks of ``QUERY_BLOCK``. A task takes one block of queries
+through a stripe of up to ``STRIPE`` blocks of entries and keeps its best ones, so vectors are dealt out once for each block of queries.
 
 Rows with a null id, and vectors that are null, zero, or hold null or non-finite components take no part.
 Distances hold between vectors of one length; each length that occurs is searched for itself. Rows that repeat an id are
@@ -33,6 +36,7 @@ shipped(sys.modules[__name__])
 BOOKS, WORDS, BEAM, SAMPLE = 24, 256, 4, 8192
 SHORTLIST, TOP = 256, 10
 ROW_BLOCK, QUERY_BLOCK, STRIPE = 8192, 8192, 16
+BLOCK_BYTES = 4 << 20
 
 
 def _nearest(x, words):
@@ -95,14 +99,25 @@ def train(x: np.ndarray, books: int = BOOKS, words: int = WORDS, refits: int = 2
     return out
 
 
-def best_scored(tables: np.ndarray, codes: np.ndarray, norms: np.ndarray, keep: int) -> tuple[np.ndarray, np.ndarray]:
-    """(entries, scores), each (queries, keep): the least of norm + table entries, which order as distances from the query do."""
+def scored(tables: np.ndarray, codes: np.ndarray, norms: np.ndarray) -> np.ndarray:
+    """(queries, entries): norm + table entries, the squared distance to what a code stands for less the query's squared norm."""
     score = np.broadcast_to(norms, (len(tables), len(norms))).copy()
     for m in range(codes.shape[1]):
         score += tables[:, m][:, codes[:, m]]
-    keep = min(keep, len(norms))
-    best = np.argpartition(score, keep - 1, axis=1)[:, :keep]
-    return best, np.take_along_axis(score, best, 1)
+    return score
+
+
+def distances(v: np.ndarray, q: np.ndarray) -> np.ndarray:
+    """Euclidean distances of rows from one vector; differences whose squares leave the range of doubles are scaled first."""
+    gap = v - q
+    out = np.sqrt((gap**2).sum(1))
+    odd = ~((out > 1e-140) & (out < 1e150))
+    if odd.any():
+        most = np.abs(gap[odd]).max(1)
+        unit = np.where((most > 0) & (most < np.inf), most, 1.0)
+        scaled = unit * np.sqrt(((gap[odd] / unit[:, None]) ** 2).sum(1))
+        out[odd] = np.where((out[odd] > 1e-140) & (out[odd] < np.inf), out[odd], scaled)
+    return out
 
 
 def valid_vectors(vectors: DataFrame, id_column: str = "vec_id", column: str = "embedding") -> DataFrame:
@@ -117,15 +132,23 @@ def _wide(batch, column):
     return batch.column(column).flatten().to_numpy(zero_copy_only=False).reshape(batch.num_rows, -1)
 
 
-def _coded(books):
-    """(entry, block, v) to (entry, block, code, norm)."""
+def _eased(v, mean, unit):
+    with np.errstate(all="ignore"):
+        return (v - mean) / unit
+
+
+def _coded(books, mean, unit):
+    """(entry, block, least, v) to (entry, block, least, v, code, norm, gap)."""
 
     def work(batches):
         for batch in batches:
             if batch.num_rows:
-                codes = encode(_wide(batch, "v"), books)
-                norms = (decode(codes, books) ** 2).sum(1).astype(np.float32)
-                yield pa.RecordBatch.from_arrays([batch.column("entry"), batch.column("block"), pa.array([c.tobytes() for c in codes], pa.binary()), pa.array(norms)], ["entry", "block", "code", "norm"])
+                x = _eased(_wide(batch, "v"), mean, unit)
+                with np.errstate(all="ignore"):
+                    codes = encode(x, books)
+                    stands = decode(codes, books.astype(np.float64))
+                    norms, gap = (stands**2).sum(1), np.sqrt(((x - stands) ** 2).sum(1))
+                yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in ("entry", "block", "least", "v")], pa.array([c.tobytes() for c in codes], pa.binary()), pa.array(norms), pa.array(gap)], ["entry", "block", "least", "v", "code", "norm", "gap"])
 
     return work
 
@@ -161,73 +184,103 @@ def _dealt(rows: DataFrame, key: str, n: int) -> DataFrame:
     return rows.withColumn("block", F.pmod(F.xxhash64(key), F.lit(n)).cast("int"))
 
 
-def _scored(books, shortlist: int, width: int):
-    """From rows (kind, ids, x, norms) ordered by (q_block, stripe, kind), a block of queries before blocks of codes: each query's best entries in the stripe."""
-
-    def cut(entry, score):
-        keep = min(shortlist, score.shape[1])
-        at = np.argpartition(score, keep - 1, axis=1)[:, :keep]
-        return np.take_along_axis(entry, at, 1), np.take_along_axis(score, at, 1)
+def nearest_in(best, q, x, table, block, unit: float, rough: float, keep: int, shortlist: int):
+    """The ``keep`` nearest entries (score, least, entry) of ``best`` and a block's, ordered by score, least id and entry, for one query.
+
+    ``table`` is the query's row of code scores, ``x`` the query as the codes see it, ``unit`` their measure, ``rough`` what rounding may move a sum of words.
+    """
+    entry, least, v, norms, gap = block
+    own = float(x @ x)
+    slack = 1e-9 * (own + norms) + rough * (np.sqrt(own) + np.sqrt(norms))
+    low = (np.sqrt(np.maximum(table + own - slack, 0.0)) - gap * (1 + 1e-9) - rough) * unit * (1 - 1e-9)
+    done = np.zeros(len(entry), bool)
+
+    def measured(best, at):
+        for a in range(0, len(at), max(1, BLOCK_BYTES // (8 * v.shape[1]))):
+            part = at[a : a + max(1, BLOCK_BYTES // (8 * v.shape[1]))]
+            far = distances(v[part], q)
+            if len(best[0]) == keep:
+                near = far <= best[0][-1]
+                part, far = part[near], far[near]
+            joined = [np.concatenate(c) for c in zip(best, (far, least[part], entry[part]), strict=True)]
+            order = np.lexsort(joined[::-1])[:keep]
+            best = tuple(c[order] for c in joined)
+        return best
+
+    if shortlist < len(entry):
+        first = np.argpartition(table, shortlist - 1)[:shortlist]
+        done[first] = True
+        best = measured(best, first)
+    limit = best[0][-1] if len(best[0]) == keep else np.inf
+    rest = np.flatnonzero(~(low > limit) & ~done)  # a bound that is no number leaves nothing out
+    return measured(best, rest) if len(rest) else best
+
+
+def _searched(books, mean, unit, shortlist: int, keep: int, width: int):
+    """From rows (kind, ids, least, x, code, norms, gaps) ordered by (q_block, stripe, kind), a block of queries before blocks of entries: each query's nearest entries in the stripe."""
 
     def done(ids, best):
-        for at, (entry, score) in best.items():
-            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(ids[at : at + len(entry)], entry.shape[1])), pa.array(entry.ravel()), pa.array(score.ravel())], ["q_row", "entry", "near"])
+        rows = [np.concatenate(c) for c in zip(*best, strict=True)] if best else []
+        if rows:
+            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(ids, [len(b[0]) for b in best])), pa.array(rows[2]), pa.array(rows[1]), pa.array(rows[0])], ["q_row", "entry", "least", "score"])
+
+    rough = 1e-12 * float(np.sqrt((books.astype(np.float64) ** 2).sum(2)).max())
 
     def work(batches):
-        queries, x, best = np.zeros(0, np.int64), None, {}
+        queries, q, x, best = np.zeros(0, np.int64), None, None, []
         for batch in batches:
             for row in range(batch.num_rows):
-                kind, ids, body, norms = (batch.column(c)[row].as_py() for c in ("kind", "ids", "x", "norms"))
-                ids = np.frombuffer(ids, np.int64)
+                kind, ids, least, body, codes, norms, gaps = (batch.column(c)[row].as_py() for c in ("kind", "ids", "least", "x", "code", "norm", "gap"))
+                ids, v = np.frombuffer(ids, np.int64), np.frombuffer(body).reshape(-1, width)
                 if kind == 0:
                     yield from done(queries, best)
-                    queries, x, best = ids, np.frombuffer(body, np.float32).reshape(len(ids), width), {}
+                    queries, q, x = ids, v, _eased(v, mean, unit)
+                    best = [(np.zeros(0), np.zeros(0, np.int64), np.zeros(0, np.int64))] * len(ids)
                     continue
-                codes, norms = np.frombuffer(body, np.uint8).reshape(len(ids), -1), np.frombuffer(norms, np.float32)
-                for at in range(0, len(queries), 256):
-                    tables = -2 * np.einsum("qd,mkd->qmk", x[at : at + 256], books)
-                    found, score = best_scored(tables, codes, norms, shortlist)
-                    entry = ids[found]
-                    if at in best:
-                        entry, score = cut(np.concatenate([best[at][0], entry], axis=1), np.concatenate([best[at][1], score], axis=1))
-                    best[at] = entry, score
+                codes, norms = np.frombuffer(codes, np.uint8).reshape(len(ids), -1), np.frombuffer(norms)
+                block = ids, np.frombuffer(least, np.int64), v, norms, np.frombuffer(gaps)
+                for at in range(0, len(queries), 128):
+                    with np.errstate(all="ignore"):
+                        score = scored(-2 * np.einsum("qd,mkd->qmk", x[at : at + 128], books, optimize=True), codes, norms)
+                        for i, table in enumerate(score, at):
+                            best[i] = nearest_in(best[i], q[i], x[i], table, block, unit, rough, keep, shortlist)
         yield from done(queries, best)
 
     return work
 
 
-def _measured(batches):
-    """Exact distances of pairs of vectors (q, v)."""
-    for batch in batches:
-        if batch.num_rows:
-            score = np.sqrt(((_wide(batch, "v") - _wide(batch, "q")) ** 2).sum(1))
-            yield pa.RecordBatch.from_arrays([batch.column("q_row"), batch.column("query_id"), batch.column("members"), pa.array(score)], ["q_row", "query_id", "members", "score"])
-
-
 def _nearest_of(rows: DataFrame, width: int, every: int, top: int, shortlist: int, sample: int) -> DataFrame:
     """The search among vectors of one length: rows (row, vec_id, v)."""
     place = F.row_number().over(Window.partitionBy("v").orderBy("vec_id", "row"))
     few = rows.withColumn("place", place).filter(F.col("place") <= top + 1)
     entries = few.groupBy("v").agg(F.sort_array(F.collect_list(F.struct("vec_id", "row"))).alias("members"))
     entries = written(entries.withColumn("entry", F.monotonically_increasing_id()), "entries")
-    drawn = entries.select("v").orderBy(F.xxhash64("v"), "v").limit(sample).collect()
-    books = train(np.array([r[0] for r in drawn]))
+    drawn = np.array([r[0] for r in entries.select("v").orderBy(F.xxhash64("v"), "v").limit(sample).collect()], np.float64)
+    with np.errstate(all="ignore"):
+        mean = drawn.mean(0) if np.isfinite(drawn.mean(0)).all() else np.zeros(width)
+        unit = float(np.median(distances(drawn, mean))) if len(drawn) else 1.0
+        unit = unit if 1e-300 < unit < 1e300 else 1.0
+        books = np.nan_to_num(train(np.clip((drawn - mean) / unit, -1e6, 1e6)))
     queries = written(rows.filter(F.col("vec_id") % every == 0), "queries")
-    n_blocks, n_queries = -(-entries.count() // ROW_BLOCK), max(1, -(-queries.count() // QUERY_BLOCK))
+    block_rows = max(1, min(ROW_BLOCK, BLOCK_BYTES // (8 * width)))
+    n_blocks, n_queries = -(-entries.count() // block_rows), max(1, -(-queries.count() // QUERY_BLOCK))
     stripe = min(STRIPE, -(-n_blocks // 64))
     n_stripes = -(-n_blocks // stripe)
-    codes = _dealt(entries.select("entry", "v"), "entry", n_blocks).mapInArrow(_coded(books), "entry bigint, block int, code binary, norm float")
-    index = codes.repartition("block").sortWithinPartitions("block").mapInArrow(_packed({"entry": np.int64, "code": None, "norm": np.float32}), "block int, entry binary, code binary, norm binary")
+    least = F.col("members")[0]["vec_id"].alias("least")
+    codes = _dealt(entries.select("entry", least, "v"), "entry", n_blocks).mapInArrow(_coded(books, mean, unit), "entry bigint, block int, least bigint, v array<double>, code binary, norm double, gap double")
+    kinds = {"entry": np.int64, "least": np.int64, "v": np.float64, "code": None, "norm": np.float64, "gap": np.float64}
+    index = codes.repartition("block").sortWithinPartitions("block").mapInArrow(_packed(kinds), "block int, " + ", ".join(f"{c} binary" for c in kinds))
     index = written(index, "index")
-    asked = _dealt(queries.select("row", "v"), "row", n_queries).repartition("block").sortWithinPartitions("block").mapInArrow(_packed({"row": np.int64, "v": np.float32}), "block int, row binary, v binary")
-    one = asked.select(F.col("block").alias("q_block"), F.explode(F.sequence(F.lit(0), F.lit(n_stripes - 1))).alias("stripe"), F.lit(0).alias("kind"), F.col("row").alias("ids"), F.col("v").alias("x"), F.lit(None).cast("binary").alias("norms"))
-    two = index.select(F.explode(F.sequence(F.lit(0), F.lit(n_queries - 1))).alias("q_block"), F.expr(f"block div {stripe}").cast("int").alias("stripe"), F.lit(1).alias("kind"), F.col("entry").alias("ids"), F.col("code").alias("x"), F.col("norm").alias("norms"))
+    asked = _dealt(queries.select("row", "v"), "row", n_queries).repartition("block").sortWithinPartitions("block").mapInArrow(_packed({"row": np.int64, "v": np.float64}), "block int, row binary, v binary")
+    none = [F.lit(None).cast("binary").alias(c) for c in ("code", "norm", "gap")]
+    one = asked.select(F.col("block").alias("q_block"), F.explode(F.sequence(F.lit(0), F.lit(n_stripes - 1))).alias("stripe"), F.lit(0).alias("kind"), F.col("row").alias("ids"), F.lit(None).cast("binary").alias("least"), F.col("v").alias("x"), *none)
+    two = index.select(F.explode(F.sequence(F.lit(0), F.lit(n_queries - 1))).alias("q_block"), F.expr(f"block div {stripe}").cast("int").alias("stripe"), F.lit(1).alias("kind"), F.col("entry").alias("ids"), "least", F.col("v").alias("x"), "code", "norm", "gap")
     met = one.unionByName(two).repartition(n_queries * n_stripes, "q_block", "stripe").sortWithinPartitions("q_block", "stripe", "kind")
-    scored = met.select("kind", "ids", "x", "norms").mapInArrow(_scored(books, shortlist, width), "q_row bigint, entry bigint, near float")
-    place = F.row_number().over(Window.partitionBy("q_row").orderBy("near", "entry"))
-    near = written(scored.withColumn("place", place).filter(F.col("place") <= shortlist).select("q_row", "entry"), "shortlists")
-    pairs = near.join(entries, "entry").join(queries.select(F.col("row").alias("q_row"), F.col("vec_id").alias("query_id"), F.col("v").alias("q")), "q_row")
-    exact = pairs.select("q_row", "query_id", "members", "v", "q").mapInArrow(_measured, "q_row bigint, query_id bigint, members array<struct<vec_id:bigint,row:bigint>>, score double")
+    found = met.select("kind", "ids", "least", "x", "code", "norm", "gap").mapInArrow(_searched(books, mean, unit, shortlist, top + 1, width), "q_row bigint, entry bigint, least bigint, score double")
+    # one entry more than ``top``: the query's own may be among them
+    place = F.row_number().over(Window.partitionBy("q_row").orderBy("score", "least", "entry"))
+    near = written(found.withColumn("place", place).filter(F.col("place") <= top + 1).select("q_row", "entry", "score"), "nearest")
+    exact = near.join(entries.select("entry", "members"), "entry").join(queries.select(F.col("row").alias("q_row"), F.col("vec_id").alias("query_id")), "q_row")
     each = exact.select("q_row", "query_id", "score", F.explode("members").alias("m")).filter(F.col("m.row") != F.col("q_row"))
     ranked = each.withColumn("rank", F.row_number().over(Window.partitionBy("q_row").orderBy("score", "m.vec_id", "m.row")))
     return ranked.filter(F.col("rank") <= top).select("query_id", "rank", F.col("m.vec_id").alias("vec_id"), "score")
