@@ -18,7 +18,7 @@ different components is compared too, all pairs of it, block by block: first an
 have a link. Shingles are ordered by the number of these texts that hold them, rarest first, and two
 texts over the threshold share one among each one's first total - ceil(threshold * total) + 1; a text with
 none of these in another component's text has no link there. The others stand in blocks of ``BLOCK_NODES`` texts and ``BLOCK_BYTES``
-bytes, and pairs of blocks of one bucket are dealt out; overlaps come from products of their shingle counts. So no
+bytes, those of a bucket's largest component apart, as they need not meet each other, and pairs of blocks of one bucket are dealt out; overlaps come from products of their shingle counts. So no
 pair that shares a band is left out unless its texts are joined already. Every link is verified by the exact
 overlap of the two multisets: sum of minima / sum of maxima >= threshold.
 
@@ -274,6 +274,24 @@ def _asked(buckets: DataFrame, groups: DataFrame | None, led: DataFrame | None):
     return pairs.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct(), leader.select("leader.node").distinct()
 
 
+def _dealt(live: DataFrame, texts: DataFrame) -> DataFrame:
+    """(band, x, y, own, component, node): every node in block ``own`` for each pair of blocks (x, y) of its bucket that it takes part in. ``live`` has (band, node, component), buckets of one component left out."""
+    # buckets of the same texts are one
+    sized = written(live.join(texts.select("node", F.octet_length("text").alias("bytes")), "node"), "sized")
+    marks = [F.bit_xor(F.xxhash64(F.lit(k), "node")).alias(f"mark_{k}") for k in (0, 1)]
+    once = sized.groupBy("band").agg(F.count("*").alias("n"), F.sum("bytes").alias("bytes"), *marks).groupBy("n", "bytes", "mark_0", "mark_1").agg(F.min("band").alias("band"))
+    # the bucket's largest component stands in blocks of its own, which only meet the blocks of the rest; the texts' bytes and number decide how many there are
+    shares = sized.join(once.select("band"), "band").groupBy("band", "component").agg(F.count("*").alias("n"), F.sum("bytes").alias("bytes"))
+    sides = shares.groupBy("band").agg(F.max(F.struct("n", "bytes", "component")).alias("main"), F.sum("n").alias("n"), F.sum("bytes").alias("bytes"))
+    parts = lambda n, size: F.greatest(F.ceil(n / BLOCK_NODES), F.ceil(size / BLOCK_BYTES)).cast("int")
+    sides = written(sides.select("band", F.col("main.component").alias("main"), parts(F.col("main.n"), F.col("main.bytes")).alias("mains"), parts(F.col("n") - F.col("main.n"), F.col("bytes") - F.col("main.bytes")).alias("rests")), "sides")
+    inside, drawn = F.col("component") == F.col("main"), F.xxhash64(F.lit(2), "node")
+    own = F.when(inside, F.col("rests") + F.pmod(drawn, "mains")).otherwise(F.pmod(drawn, "rests")).cast("int")
+    meets = F.sequence(F.lit(0), F.col("rests") + F.when(inside, 0).otherwise(F.col("mains")) - 1)
+    dealt = live.join(sides, "band").withColumn("own", own).withColumn("other", F.explode(meets))
+    return dealt.select("band", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), "own", "component", "node")
+
+
 def _crowded_links(buckets: DataFrame, groups: DataFrame, texts: DataFrame) -> DataFrame | None:
     """All links (a, b) between different components that share a bucket over ``SMALL``; None where there is no such bucket."""
     named = buckets.filter(F.col("n") > SMALL).join(groups, "node", "left").select("band", "node", F.coalesce("component", "node").alias("component"))
@@ -292,14 +310,7 @@ def _crowded_links(buckets: DataFrame, groups: DataFrame, texts: DataFrame) -> D
     across = written(keys.groupBy("shingle").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("shingle"), "across")
     live = members.join(keys.join(across, "shingle").select("node").distinct(), "node").select("band", "node", "component")
     live = written(live.join(_mixed_bands(live), "band"), "live")
-    # buckets of the same texts are one; the text's bytes and number decide how many blocks a bucket has
-    sized = live.join(texts.select("node", F.octet_length("text").alias("bytes")), "node")
-    marks = [F.bit_xor(F.xxhash64(F.lit(k), "node")).alias(f"mark_{k}") for k in (0, 1)]
-    counted = sized.groupBy("band").agg(F.count("*").alias("n"), F.sum("bytes").alias("bytes"), *marks)
-    parts = F.greatest(F.ceil(F.col("n") / BLOCK_NODES), F.ceil(F.col("bytes") / BLOCK_BYTES)).cast("int")
-    once = written(counted.groupBy("n", "bytes", "mark_0", "mark_1").agg(F.min("band").alias("band")).select("band", parts.alias("parts")), "once")
-    dealt = live.join(once, "band").withColumn("own", F.pmod(F.xxhash64(F.lit(2), "node"), "parts").cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    dealt = dealt.select("band", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), "own", "component", "node")
+    dealt = _dealt(live, texts)
     with_text = dealt.join(texts.hint("merge"), "node").repartition("band", "x", "y").sortWithinPartitions("band", "x", "y")
     found = with_text.select("band", "x", "y", "own", "component", "node", "text").mapInArrow(textnum.tidy(_block_pairs), "a bigint, b bigint")
     return written(found.distinct(), "block-links")
