@@ -1,7 +1,8 @@
 """Exact similarity: fixpoints of the pinned and the linear form, walks, single sources, and dense truth for tests.
 
 Pairs are rows (a, b, score) with a <= b. Each round is two joins with sums: partial sums over
-the first end's in-neighbours are shared by all partners, then the second end is moved.
+the first end's in-neighbours are shared by all partners, then the second end is moved. Where a fixed number of
+rounds is asked, nothing is pruned and the classes of ``twins`` stand in strips, the rounds run there.
 """
 
 from __future__ import annotations
@@ -35,6 +36,12 @@ def rounds_for(tolerance: float, c: float) -> int:
 
 
 def _iterate(p, nodes, c, rounds, tol, prune, pinned, cut_every):
+    if tol is None and not prune and rounds:
+        from . import twins
+
+        found = twins.find(p, nodes)
+        if twins.fits(found):
+            return twins.pairs(found, twins.class_scores(found, c, rounds, pinned), c, pinned)
     p = written(p.select("dst", "src", "p"), "transition")
     diagonal = written(nodes.select(F.col("node").alias("a"), F.col("node").alias("b"), F.lit(1.0 if pinned else 1.0 - c).alias("score")), "diagonal")
     pairs, done = diagonal, 0
