@@ -47,6 +47,7 @@ WIDTH, THRESHOLD = 5, 0.8
 BANDS, ROWS = 32, 4
 SMALL = 24  # nodes of a bucket up to which pairs between components are compared one by one, not in blocks
 BLOCK_NODES, BLOCK_BYTES = 256, 4 << 20
+FEW_LINKS = 1 << 17  # links whose components one task finds; more are joined by rounds of stars
 _STEP = 0x9E3779B97F4A7C15
 
 
@@ -224,9 +225,37 @@ def _verified(batches):
         yield pa.RecordBatch.from_arrays([batch.column("a").filter(ok), batch.column("b").filter(ok)], ["a", "b"])
 
 
-def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
-    """(node, component) for every node of ``edges``; the component is its least node. Stars are moved to smaller centres until nothing changes."""
+def least_nodes(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(nodes, the least node of each one's component)."""
+    nodes, at = np.unique(np.concatenate([u, v]), return_inverse=True)
+    u, v, least = at[: len(u)], at[len(u) :], np.arange(len(nodes))
+    while True:
+        low = np.minimum(least[u], least[v])
+        now = least.copy()
+        for side in (u, v):
+            np.minimum.at(now, least[side], low)
+        while (now[now] != now).any():
+            now = now[now]
+        if (now == least).all():
+            return nodes, nodes[least]
+        least = now
+
+
+def _joined_here(batches):
+    held = [[batch.column(c).to_numpy() for c in ("u", "v")] for batch in batches]
+    if held:
+        nodes, least = least_nodes(*(np.concatenate(x) for x in zip(*held, strict=True)))
+        yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(least, pa.int64())], ["node", "component"])
+
+
+def components(edges: DataFrame, a: str = "a", b: str = "b", few: int = FEW_LINKS) -> DataFrame:
+    """(node, component) for every node of ``edges``; the component is its least node.
+
+    Up to ``few`` links are a matter of one task; more are joined by moving stars to smaller centres until nothing changes.
+    """
     pairs = written(edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).filter("u <> v").distinct(), "links")
+    if pairs.count() <= few:
+        return pairs.coalesce(1).mapInArrow(textnum.tidy(_joined_here), "node bigint, component bigint")
     before = None
     while True:
         # every node's larger neighbours go to its least neighbour
