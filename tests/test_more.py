@@ -138,3 +138,15 @@ def test_all_pairs_and_events_are_taken(spark):
             last[r.user_id] = r.event_id
         brute[r.event_id] = last.get(r.user_id)
     assert {r.event_id: r.last_purchase for r in relational.join_asof_state(spark, sf).collect()} == brute
+
+
+def test_all_pairs_of_asked_nodes_stand_in_blocks(spark):
+    edges = network.symmetrize(spark.createDataFrame([(f"s:{i}", f"n:{i % 3}", 1.0) for i in range(20)], "src string, dst string, weight double"))
+    index = SimilarityIndex.build(edges, IndexConfig(rank=6, power_rounds=1))
+    asked = spark.createDataFrame([(f"s:{i}",) for i in (*range(20), 4)] + [("none:1",)], "node string")
+    got = sorted(map(tuple, index.score_among(asked, 6, block=4).collect()))
+    pairs = asked.select(F.col("node").alias("a")).join(asked.select(F.col("node").alias("b")), F.col("a") <= F.col("b"))
+    want = sorted(map(tuple, index.score_pairs(pairs).select("a", "b", F.round(F.col("score") + 1e-9, 6)).collect()))
+    assert got == want and len(got) == 22 * 23 // 2 + 1  # both rows of the repeated node meet each other both ways
+    plan = index.score_among(asked, 6, block=4)._jdf.queryExecution().executedPlan().toString()
+    assert "Join" not in plan
