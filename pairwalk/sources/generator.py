@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
+from ..plans.storage import written
+
 MODELS = ("uniform", "scale_free", "circulant", "star", "binary_tree")
 
 
@@ -74,17 +76,33 @@ def random_network(spark: SparkSession, n: int, edges: int, seed: int = 42, mode
         many = int(many * 1.3) + 64
         ids = spark.range(many)
         unit = lambda k: (F.shiftrightunsigned(F.xxhash64(F.lit(seed), F.lit(k), "id"), 11).cast("double")) / float(1 << 53)
-        x, y = unit(1), unit(2)
-        if model == "scale_free":
-            x, y = F.pow(x, 2.5), F.pow(y, 1.5)
-        u, v = F.floor(x * n), F.floor(y * (n - 1))
-        drawn = ids.select("id", u.alias("u"), (v + (v >= u).cast("long")).alias("v")).select("id", F.least("u", "v").alias("src"), F.greatest("u", "v").alias("dst"))
-        first = drawn.groupBy("src", "dst").agg(F.min("id").alias("id"))
+        first = _drawn(ids.select("id", unit(1).alias("x"), unit(2).alias("y")), n, model)
         found = first.count()
         if found >= edges or many > 100 * edges:
             return _first_by_id(first, min(edges, found), many).select("src", "dst", F.lit(1.0).alias("weight"))
 
 
+def _drawn(draws: DataFrame, n: int, model: str) -> DataFrame:
+    """(src, dst, id), src < dst: each pair of nodes that draws (id, x, y), x and y from 0 to 1, fall on, with its least number."""
+    x, y = (F.pow("x", F.lit(2.5)), F.pow("y", F.lit(1.5))) if model == "scale_free" else (F.col("x"), F.col("y"))
+    u, v = F.floor(x * n), F.floor(y * (n - 1))
+    drawn = draws.select("id", u.alias("u"), (v + (v >= u).cast("long")).alias("v")).select("id", F.least("u", "v").alias("src"), F.greatest("u", "v").alias("dst"))
+    return drawn.groupBy("src", "dst").agg(F.min("id").alias("id"))
+
+
+def network_from_rows(numbers: DataFrame, n: int, edges: int, seed: int = 42, model: str = "uniform") -> DataFrame:
+    """(src, dst, weight), src < dst, of ``n`` nodes: each row's ``id`` (bigint, from 0) draws a pair, and the first ``edges`` distinct ones by number stay, or all.
+
+    Draws are parts of MD5 sums, which SQL engines have in common.
+    """
+    mark = F.md5(F.concat(F.lit(f"{seed}:"), F.col("id").cast("string")).cast("binary"))
+    unit = lambda at: F.conv(F.substring(mark, at, 13), 16, 10).cast("long").cast("double") / float(1 << 52)
+    first = written(_drawn(numbers.select("id", unit(1).alias("x"), unit(14).alias("y")), n, model), "drawn")
+    found, last = first.agg(F.count("*"), F.max("id")).first()
+    kept = _first_by_id(first, edges, last + 1) if found > edges else first
+    return kept.select("src", "dst", F.lit(1.0).alias("weight"))
+
+
 def _first_by_id(rows: DataFrame, n: int, many: int, ranges: int = 4096) -> DataFrame:
     """The ``n`` rows of least id, cut at the last wanted id, which is found from counts by ranges of ids: rows never meet in one task."""
     size = -(-many // ranges)

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from ..operators import network
-from ..sources.generator import random_network
+from ..sources.generator import network_from_rows
 from ..sources.tables import table
 from . import nets
 
@@ -66,8 +66,10 @@ def net_embedding_threshold(spark, sf):
 
 
 def gen_network(spark, sf):
-    """10,000 nodes and exactly 135,938 undirected edges."""
-    return random_network(spark, 10_000, 135_938, 42, "scale_free")
+    """A node for each part and exactly 135,938 undirected edges for 10,000 nodes, drawn by the lines' numbers."""
+    n = table(spark, sf, "part", "p_partkey").count()
+    lines = table(spark, sf, "lineitem", "l_orderkey", "l_linenumber").dropna()
+    return network_from_rows(lines.select((F.col("l_orderkey") * 16 + F.col("l_linenumber")).alias("id")), n, n * 135_938 // 10_000, 42, "scale_free")
 
 
 def order_steps(spark, sf):
@@ -119,6 +121,11 @@ ORDER_STEP = "floor((date_diff('month', DATE '1995-01-01', date_trunc('month', o
 
 QUERIES = {f.__name__: f for f in (net_supplier_part, net_symmetric, net_pages_directed, net_weighted_collapse, net_node_ids, node_degree, transition_matrix, transition_symmetric, component_size, net_top_frequency, net_embedding_threshold, gen_network, net_steps, edge_delta, transition_delta, changed_nodes)}
 ORACLES = {
+    "gen_network": """WITH n AS (SELECT count(*) AS n FROM part), h AS (SELECT id, md5('42:' || id) AS h FROM (SELECT DISTINCT l_orderkey * 16 + l_linenumber AS id FROM lineitem) WHERE id IS NOT NULL),
+x AS (SELECT id, ('0x' || substr(h, 1, 13))::BIGINT / 4503599627370496.0::DOUBLE AS x, ('0x' || substr(h, 14, 13))::BIGINT / 4503599627370496.0::DOUBLE AS y FROM h),
+u AS (SELECT id, floor(pow(x, 2.5) * n)::BIGINT AS u, floor(pow(y, 1.5) * (n - 1))::BIGINT AS v FROM x, n), v AS (SELECT id, u, v + (v >= u)::BIGINT AS v FROM u),
+d AS (SELECT least(u, v) AS src, greatest(u, v) AS dst, min(id) AS id FROM v GROUP BY ALL)
+SELECT src, dst, 1.0::DOUBLE AS weight FROM (SELECT src, dst, row_number() OVER (ORDER BY id) AS place FROM d), n WHERE place <= n * 135938 // 10000""",
     "net_supplier_part": f"WITH {nets.E_SUPPLIER_PART} SELECT src, dst, 1.0::DOUBLE AS weight FROM e",
     "net_symmetric": f"WITH {nets.E_SUPPLIER_NATION}, {nets.UNDIRECTED} SELECT src, dst, 1.0::DOUBLE AS weight FROM u",
     "net_pages_directed": f"WITH {nets.E_PAGES} SELECT src, dst, 1.0::DOUBLE AS weight FROM e",

@@ -150,3 +150,15 @@ def test_all_pairs_of_asked_nodes_stand_in_blocks(spark):
     assert got == want and len(got) == 22 * 23 // 2 + 1  # both rows of the repeated node meet each other both ways
     plan = index.score_among(asked, 6, block=4)._jdf.queryExecution().executedPlan().toString()
     assert "Join" not in plan
+
+
+def test_network_of_rows_keeps_the_first_pairs(spark):
+    from pairwalk.sources.generator import network_from_rows
+
+    rows = spark.createDataFrame([(i * 3,) for i in range(400)], "id bigint")
+    whole = {(r.src, r.dst) for r in network_from_rows(rows, 30, 10_000, 1, "scale_free").collect()}
+    few = [(r.src, r.dst) for r in network_from_rows(rows, 30, 40, 1, "scale_free").collect()]
+    again = network_from_rows(rows.unionByName(rows).repartition(5), 30, 40, 1, "scale_free").collect()
+    assert len(few) == len(set(few)) == 40 and set(few) < whole and set(few) == {(r.src, r.dst) for r in again}
+    assert all(0 <= a < b < 30 for a, b in whole)
+    assert network_from_rows(rows.limit(0), 30, 40).count() == 0
