@@ -7,6 +7,8 @@ import pytest
 from pyspark.sql import functions as F
 
 from pairwalk.operators import factor, network, tiles
+from pairwalk.operators.index import IndexConfig, SimilarityIndex
+from pairwalk.plans.storage import written
 
 KINDS = {"keys": (lambda u: f"user:{u}", lambda v: f"item:{v}", "string"), "numbers": (lambda u: u, lambda v: 1000 + v, "bigint")}
 
@@ -41,6 +43,14 @@ def test_factors_equal_those_by_joins(spark, monkeypatch, kind, small):
     assert not found.degrees().join(network.degrees(both), ["node", "degree"], "full_outer").count() - nodes.count()
 
 
+def test_index_of_links_equals_build(spark):
+    edges, config = _edges(spark, "keys"), IndexConfig(rank=8, power_rounds=2)
+    one, two = SimilarityIndex.build(network.symmetrize(edges), config), SimilarityIndex.of_links(edges, config)
+    asked = written(one.factors.select(F.col("node").alias("a")).crossJoin(one.factors.select(F.col("node").alias("b"))), "asked")
+    gap = one.score_pairs(asked).join(two.score_pairs(asked).withColumnRenamed("score", "other"), ["a", "b"]).agg(F.max(F.abs(F.col("score") - F.col("other"))), F.count("*")).first()
+    assert gap[0] < 1e-9 and gap[1] == one.nodes**2 == two.nodes**2
+
+
 def _bytes(folder):
     return sum(os.path.getsize(os.path.join(at, f)) for at, _, files in os.walk(folder) for f in files)
 
