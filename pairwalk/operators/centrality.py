@@ -24,13 +24,15 @@ def component_factor(edges: DataFrame, nodes: DataFrame) -> DataFrame:
     return network.components(edges, nodes).select("node", (F.col("size") / n).alias("component_factor"))
 
 
-def centrality(means: DataFrame, edges: DataFrame, factors: tuple[str, ...] = FACTORS) -> DataFrame:
+def centrality(means: DataFrame, edges: DataFrame, factors: tuple[str, ...] = FACTORS, degrees: DataFrame | None = None) -> DataFrame:
     """(node, sim_factor, degree, component_factor, centrality); factors not named count as 1 in the product.
 
-    ``edges`` hold both directions of an undirected network; the degree is the number of in-neighbours.
+    ``edges`` hold both directions of an undirected network; the degree is the number of in-neighbours. Where
+    ``degrees`` (node, degree) of all nodes are given, one direction will do.
     """
     nodes = means.select("node")
-    out = means.select("node", (1 - F.col("mean")).alias("sim_factor")).join(network.degrees(edges, "in", nodes), "node").join(component_factor(edges, nodes), "node")
+    degrees = network.degrees(edges, "in", nodes) if degrees is None else degrees
+    out = means.select("node", (1 - F.col("mean")).alias("sim_factor")).join(degrees, "node").join(component_factor(edges, nodes), "node")
     parts = {"sim": F.col("sim_factor"), "degree": F.col("degree"), "component": F.col("component_factor")}
     value = F.lit(1.0)
     for f in factors:

@@ -3,6 +3,7 @@
 import os
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -64,3 +65,15 @@ def test_superseded_blocks_are_dropped(spark):
         found.factorize(10, power_rounds=rounds)
         left.append(_bytes(folder) - before)
     assert left[1] < left[0] * 1.2
+
+
+def test_stars_hold_components_in_fewer_rows():
+    """A partition of many links leaves a row for each node at most."""
+    rng = np.random.default_rng(1)
+    a, b = rng.integers(0, 50, 2000), rng.integers(50, 100, 2000) + (rng.integers(0, 2000, 2000) == 0)
+    for kind in (pa.array, lambda x: pa.array([f"n:{i}" for i in x])):
+        batches = [pa.RecordBatch.from_arrays([kind(a[i : i + 100]), kind(b[i : i + 100])], ["src", "dst"]) for i in range(0, 2000, 100)]
+        rows = [r for t in network._stars(iter(batches)) for r in zip(*(c.to_pylist() for c in t.columns), strict=True)]
+        ends = {x for t in batches for c in t.columns for x in c.to_pylist()}
+        assert {x for r in rows for x in r} == ends and len(rows) == len(ends) - 1 == len({u for u, _ in rows})
+    assert sum(len(t) for t in network._stars(iter([pa.RecordBatch.from_arrays([pa.array([1, 2, 7, 8]), pa.array([2, 3, 8, 7])], ["src", "dst"])]))) == 3
