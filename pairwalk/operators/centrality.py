@@ -33,11 +33,16 @@ def centrality(means: DataFrame, edges: DataFrame, factors: tuple[str, ...] = FA
     nodes = means.select("node")
     degrees = network.degrees(edges, "in", nodes) if degrees is None else degrees
     out = means.select("node", (1 - F.col("mean")).alias("sim_factor")).join(degrees, "node").join(component_factor(edges, nodes), "node")
+    return product(out, factors)
+
+
+def product(found: DataFrame, factors: tuple[str, ...] = FACTORS) -> DataFrame:
+    """(node, sim_factor, degree, component_factor, centrality) from the three factors."""
     parts = {"sim": F.col("sim_factor"), "degree": F.col("degree"), "component": F.col("component_factor")}
     value = F.lit(1.0)
     for f in factors:
         value = value * parts[f]
-    return out.select("node", "sim_factor", "degree", "component_factor", value.alias("centrality"))
+    return found.select("node", "sim_factor", "degree", "component_factor", value.alias("centrality"))
 
 
 def index_centrality(index: SimilarityIndex, edges: DataFrame, factors: tuple[str, ...] = FACTORS) -> DataFrame:
