@@ -18,6 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.storage import written
+from . import blocks
 
 MOST_HUBS, BAND, ROWS = 2048, 64, 4096
 
@@ -27,6 +28,11 @@ def _links(codes, m: int) -> np.ndarray:
     return np.unpackbits(np.frombuffer(b"".join(codes), np.uint8).reshape(len(codes), -1), axis=1, count=m).astype(float)
 
 
+def _shares(codes, m: int) -> np.ndarray:
+    x = _links(codes, m)
+    return x / x.sum(1, keepdims=True)
+
+
 @dataclass
 class Sides:
     leaves: DataFrame  # (node, code, part): the hubs as packed bits, and the component's number
@@ -119,6 +125,30 @@ class Sides:
 
         return _sums(self.classes, m, added, [m] * len(hubs))
 
+    def pairs(self, c: float, rounds: int, pinned: bool = True, digits: int | None = None) -> DataFrame:
+        """(a, b, score), a <= b, of all pairs above 0 after ``rounds`` rounds, of which there is at least one."""
+        *_, leaf, hub = self.scores(c, rounds, pinned)
+        m, own = len(self.names), (lambda x: np.ones(len(x))) if pinned else (lambda x: x + (1 - c))
+        held = self.leaves.sparkSession.sparkContext.broadcast(leaf)
+        found = blocks.pairs(self.leaves, self.sizes.tolist(), lambda codes: _shares(codes, m), lambda x, y: c * (x @ held.value @ y.T), own, digits)
+        return found.unionByName(self._hub_pairs(np.where(np.arange(m)[:, None] <= np.arange(m)[None, :], hub, 0.0), digits))
+
+    def _hub_pairs(self, scores: np.ndarray, digits: int | None) -> DataFrame:
+        """(a, b, score) of the entries above 0."""
+        spark, names, kind = self.leaves.sparkSession, self.names, self.leaves.schema["node"].dataType.simpleString()
+        held = spark.sparkContext.broadcast(scores)
+
+        def listed(batches):
+            known = pa.array(names)
+            for batch in batches:
+                for i in batch.column("id").to_pylist():
+                    x = held.value[i * BAND : (i + 1) * BAND]
+                    a, b = np.nonzero(x > 0)
+                    yield pa.RecordBatch.from_arrays([known.take(pa.array(a + i * BAND)), known.take(pa.array(b)), pa.array(blocks.rounded(x[a, b], digits))], ["a", "b", "score"])
+
+        bands = -(-len(names) // BAND)
+        return spark.range(0, bands, 1, max(1, min(bands, 8))).mapInArrow(listed, f"a {kind}, b {kind}, score double")
+
     def central(self, c: float, rounds: int) -> DataFrame:
         """(node, mean, degree, component_factor) of the pinned form after ``rounds`` rounds; means are over all nodes, the node itself included."""
         *_, leaf, hub = self.scores(c, rounds)

@@ -26,6 +26,16 @@ def truth(rounds, pinned):
     return names, s
 
 
+@pytest.mark.parametrize(("pinned", "rounds", "block"), [(True, 1, 1024), (True, 2, 4), (True, 6, 4), (False, 1, 4), (False, 5, 1024)])
+def test_pairs_equal_dense_rounds(spark, monkeypatch, pinned, rounds, block):
+    monkeypatch.setattr(hubs.blocks.pairs, "__defaults__", (None, None, block))
+    names, s = truth(rounds, pinned)
+    rows = hubs.Sides.of(links(spark)).pairs(0.8, rounds, pinned).collect()
+    assert len(rows) == len({(r.a, r.b) for r in rows}) == int((np.triu(s) > 0).sum())
+    got = {(r.a, r.b): r.score for r in rows}
+    assert all(got[names[i], names[j]] == pytest.approx(s[i, j], abs=1e-12) for i, j in zip(*np.nonzero(np.triu(s)), strict=True))
+
+
 def test_means_degrees_and_components(spark):
     names, s = truth(6, True)
     rows = {r.node: r for r in hubs.Sides.of(links(spark)).central(0.8, 6).collect()}
@@ -38,7 +48,7 @@ def test_means_degrees_and_components(spark):
         assert rows[name].degree == sum(name in e for e in set(LINKS))
 
 
-@pytest.mark.parametrize("name", ["centrality_exact"])
+@pytest.mark.parametrize("name", ["centrality_exact", "fixpoint_5"])
 def test_queries_do_without_rounds_over_all_nodes(spark, sf, monkeypatch, name):
     def refused(*_, **__):
         raise AssertionError("rounds over all nodes")
