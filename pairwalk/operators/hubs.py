@@ -14,7 +14,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.storage import written
@@ -33,6 +33,40 @@ def _shares(codes, m: int) -> np.ndarray:
     return x / x.sum(1, keepdims=True)
 
 
+def _best(scores: np.ndarray, k: int) -> np.ndarray:
+    """Places of the k highest scores of each row in falling order, ties to the smaller place."""
+    k = min(k, scores.shape[1])
+    if k == scores.shape[1]:
+        return np.argsort(-scores, axis=1, kind="stable")
+    least = np.partition(scores, -k, axis=1)[:, -k]
+    out = np.empty((len(scores), k), np.int64)
+    for row, x in enumerate(scores):
+        above, equal = np.flatnonzero(x > least[row]), np.flatnonzero(x == least[row])
+        some = np.concatenate([above, equal[: k - len(above)]])
+        out[row] = some[np.argsort(-x[some], kind="stable")]
+    return out
+
+
+def _quality(mine, truth, p: int, without: np.ndarray) -> list[tuple[np.ndarray, np.ndarray]]:
+    """(counted, NDCG) of each row, with the node itself in the first place and without it.
+
+    ``mine`` is (place, score or -1, the reference's score), ``truth`` (place, score or -1) of the first p + 1 nodes; ``without`` is the node's own place there, or -1.
+    """
+
+    def gain(place, listed, worth, own):
+        keep = (place != without[:, None]) & (listed >= 0)
+        at = np.cumsum(keep, 1)
+        keep &= at <= p - own
+        return own + np.where(keep, (2.0**worth - 1) / np.log2(np.maximum(at, 1) + 1 + own), 0.0).sum(1)
+
+    any_other = ((truth[0] != without[:, None]) & (truth[1] >= 0)).any(1)
+    out = []
+    for own in (1, 0):
+        ideal, got = gain(truth[0], truth[1], np.maximum(truth[1], 0), own), gain(mine[0], mine[1], mine[2], own)
+        out.append((np.ones(len(any_other), bool) if own else any_other, np.where(ideal > 0, got / np.where(ideal > 0, ideal, 1), 1.0)))
+    return out
+
+
 @dataclass
 class Sides:
     leaves: DataFrame  # (node, code, part): the hubs as packed bits, and the component's number
@@ -169,6 +203,81 @@ class Sides:
         of_hubs = zip(self.names, (hub.sum(1) / n).tolist(), self.degrees.astype(int).tolist(), share[self.parts].tolist(), strict=True)
         return self.leaves.mapInArrow(measured, shape).unionByName(spark.createDataFrame(list(of_hubs), shape))
 
+    def _few(self, k: int) -> DataFrame:
+        """The ``k`` least leaves of each class."""
+        turn = F.row_number().over(Window.partitionBy("code").orderBy("node"))
+        return written(self.leaves.withColumn("turn", turn).filter(F.col("turn") <= k).drop("turn"), "least-leaves")
+
+    def ndcg(self, c: float, rounds: int, reference: int, places: int, digits: int = 6) -> DataFrame:
+        """(include_self, ndcg): the mean over all nodes, as ``measures.ndcg`` has it, of the order after ``rounds`` rounds of the pinned form against that after ``reference`` rounds.
+
+        A task holds a block of classes and takes their component's leaves in order, of each class the least ``places`` + 1, beyond which none can be among the first.
+        """
+        h = self.scores(c, max(rounds, reference))
+        spark, m, k = self.leaves.sparkSession, len(self.names), places + 1
+        few = self._few(k)
+        rows = self.classes.groupBy("part").count().collect()
+        many = blocks.counts([dict(rows).get(i, 0) for i in range(len(self.sizes))])
+        number = F.get(F.lit(many), F.col("part"))
+        own = self.classes.select("part", F.pmod(F.xxhash64("code"), number).cast("int").alias("x"), F.lit(0).alias("leaf"), F.lit(None).cast(few.schema["node"].dataType).alias("node"), "code", "n")
+        every = few.select("part", F.explode(F.sequence(F.lit(0), (number - 1).cast("int"))).alias("x"), F.lit(1).alias("leaf"), "node", "code", F.lit(0).cast("bigint").alias("n"))
+        dealt = own.unionByName(every).repartition(min(blocks.MOST_TASKS, sum(many)), "part", "x").sortWithinPartitions("part", "x", "leaf", "node")
+        held = spark.sparkContext.broadcast((h[rounds - 1], h[reference - 1]))
+        shape = "queries double, own double, others double, alone double"
+
+        def scored(a, hub, b):
+            x = c * (a @ hub @ b.T)
+            return np.where(x > 0, blocks.rounded(x, digits), -1.0)
+
+        def merged(old, new):
+            """The first k of two lists of columns, the first of which orders; the old ones come first."""
+            joined = [np.concatenate(pair, axis=1) for pair in zip(old, new, strict=True)]
+            best = _best(joined[0], k)
+            return [np.take_along_axis(x, best, 1) for x in joined]
+
+        def measured(table):
+            leaf, codes, n = table["leaf"].to_numpy(), table["code"].to_pylist(), table["n"].to_numpy().astype(float)
+            split = int((leaf == 0).sum())
+            mine = _shares(codes[:split], m)
+            one, two = held.value
+            of = {code: i for i, code in enumerate(codes[:split])}
+            cls = np.array([of.get(code, -1) for code in codes[split:]], np.int64)
+            empty = np.zeros((split, 0))
+            first, truth = [empty, empty.astype(np.int64), empty], [empty, empty.astype(np.int64)]
+            for at in range(split, len(codes), ROWS):
+                b = _shares(codes[at : at + ROWS], m)
+                x, y = scored(mine, one, b), scored(mine, two, b)
+                place = np.broadcast_to(np.arange(at - split, at - split + len(b)), x.shape)
+                first, truth = merged(first, [x, place, np.maximum(y, 0)]), merged(truth, [y, place])
+            approx, ideal = (first[1], first[0], first[2]), (truth[1], truth[0])
+            # a class's leaves differ where one of them is itself among the first
+            alike = n[:split].copy()
+            total = np.zeros(4)
+            member = [cls[x] == np.arange(split)[:, None] for x in (approx[0], ideal[0])]
+            asked = [(approx[0][:, j], member[0][:, j]) for j in range(approx[0].shape[1])]
+            asked += [(ideal[0][:, j], member[1][:, j] & ~(approx[0] == ideal[0][:, j : j + 1]).any(1)) for j in range(ideal[0].shape[1])]
+            for _, which in asked:
+                alike -= which
+            for place, weight in [(np.full(split, -1), alike), *asked]:
+                (_, with_own), (counted, without) = _quality(approx, ideal, places, place)
+                total += [weight.sum(), (with_own * weight).sum(), (weight * counted).sum(), (without * weight * counted).sum()]
+            return pa.RecordBatch.from_arrays([pa.array([v]) for v in total], ["queries", "own", "others", "alone"])
+
+        def work(batches):
+            for table in blocks.together(batches, "part", "x"):
+                if table["leaf"][0].as_py() == 0:
+                    yield measured(table)
+
+        x, y = (np.where(s > 0, blocks.rounded(s, digits), -1.0) for s in (h[rounds], h[reference]))
+        px, py = _best(x, k), _best(y, k)
+        take = np.take_along_axis
+        (_, with_own), (counted, without) = _quality((px, take(x, px, 1), np.maximum(take(y, px, 1), 0)), (py, take(y, py, 1)), places, np.arange(m))
+        of_hubs = spark.createDataFrame([(float(m), float(with_own.sum()), float(counted.sum()), float((without * counted).sum()))], shape)
+        summed = dealt.mapInArrow(work, shape).unionByName(of_hubs).agg(*[F.sum(f).alias(f) for f in ("queries", "own", "others", "alone")])
+        each = F.array(F.struct(F.lit(True).alias("include_self"), (F.col("own") / F.col("queries")).alias("ndcg")), F.struct(F.lit(False).alias("include_self"), (F.col("alone") / F.col("others")).alias("ndcg")))
+        return summed.select(F.inline(each))
+
+
 def _sums(classes: DataFrame, m: int, work, heights: list[int]) -> list[np.ndarray]:
     """What ``work`` (links, members, rows) gives for each batch of classes, matrices of m columns, added up by bands of rows."""
     shape, columns = "which int, band int, body binary", ["which", "band", "body"]

@@ -3,7 +3,7 @@
 import numpy as np
 import pytest
 
-from pairwalk.operators import fixpoint, hubs, network, strips, twins
+from pairwalk.operators import fixpoint, hubs, measures, network, strips, twins
 from pairwalk.workloads import similarity
 
 # three components: leaves that differ, twins (0, 6, 12, ...), a star and a single link; hub names do not stand in the order of first use
@@ -48,7 +48,19 @@ def test_means_degrees_and_components(spark):
         assert rows[name].degree == sum(name in e for e in set(LINKS))
 
 
-@pytest.mark.parametrize("name", ["centrality_exact", "fixpoint_5"])
+@pytest.mark.parametrize("places", [1, 3, 10])
+def test_ndcg_equals_that_of_listed_pairs(spark, places):
+    def listed(rounds):
+        names, s = truth(rounds, True)
+        return spark.createDataFrame([(names[i], names[j], float(round(s[i, j] + 1e-9, 6))) for i, j in zip(*np.nonzero(np.triu(s)), strict=True)], "a string, b string, score double")
+
+    two, six = listed(2), listed(6)
+    for row in hubs.Sides.of(links(spark)).ndcg(0.8, 2, 6, places).collect():
+        each = measures.ndcg(measures.rankings(two, row.include_self), measures.rankings(six, row.include_self), places)
+        assert row.ndcg == pytest.approx(each.agg({"ndcg": "avg"}).first()[0], abs=1e-12)
+
+
+@pytest.mark.parametrize("name", ["centrality_exact", "fixpoint_5", "ndcg_5"])
 def test_queries_do_without_rounds_over_all_nodes(spark, sf, monkeypatch, name):
     def refused(*_, **__):
         raise AssertionError("rounds over all nodes")
