@@ -208,6 +208,23 @@ class Sides:
         turn = F.row_number().over(Window.partitionBy("code").orderBy("node"))
         return written(self.leaves.withColumn("turn", turn).filter(F.col("turn") <= k).drop("turn"), "least-leaves")
 
+    def predict_links(self, c: float, rounds: int, top: int, digits: int | None = None) -> DataFrame:
+        """(a, b, score), a < b: the nodes of highest linear score that have a common neighbour; nodes of one side have no link."""
+        *_, leaf, hub = self.scores(c, rounds, False)
+        m = len(self.names)
+        held = self.leaves.sparkSession.sparkContext.broadcast(leaf)
+        # of the leaves of a class none but the least top + 1 stand in the first pairs
+        few = self._few(top + 1)
+        sizes = dict(few.groupBy("part").count().collect())
+
+        def score(x, y):
+            return np.where(x @ y.T > 0, c * (x @ held.value @ y.T), 0.0)
+
+        found = blocks.pairs(few, [sizes.get(i, 0) for i in range(len(self.sizes))], lambda codes: _shares(codes, m), score, None, digits, top)
+        upper = np.arange(m)[:, None] < np.arange(m)[None, :]
+        found = found.unionByName(self._hub_pairs(np.where(upper & (self.both > 0), hub, 0.0), digits))
+        return found.orderBy(F.desc("score"), "a", "b").limit(top)
+
     def ndcg(self, c: float, rounds: int, reference: int, places: int, digits: int = 6) -> DataFrame:
         """(include_self, ndcg): the mean over all nodes, as ``measures.ndcg`` has it, of the order after ``rounds`` rounds of the pinned form against that after ``reference`` rounds.
 

@@ -3,7 +3,7 @@
 import numpy as np
 import pytest
 
-from pairwalk.operators import fixpoint, hubs, measures, network, strips, twins
+from pairwalk.operators import apps, fixpoint, hubs, measures, network, strips, twins
 from pairwalk.workloads import similarity
 
 # three components: leaves that differ, twins (0, 6, 12, ...), a star and a single link; hub names do not stand in the order of first use
@@ -60,7 +60,16 @@ def test_ndcg_equals_that_of_listed_pairs(spark, places):
         assert row.ndcg == pytest.approx(each.agg({"ndcg": "avg"}).first()[0], abs=1e-12)
 
 
-@pytest.mark.parametrize("name", ["centrality_exact", "fixpoint_5", "ndcg_5"])
+@pytest.mark.parametrize("top", [3, 60])
+def test_links_equal_those_of_listed_pairs(spark, top):
+    names, s = truth(4, False)
+    edges = network.symmetrize(links(spark).selectExpr("src", "dst", "1.0D AS weight"))
+    pairs = spark.createDataFrame([(names[i], names[j], float(round(s[i, j] + 1e-9, 6))) for i, j in zip(*np.nonzero(np.triu(s)), strict=True)], "a string, b string, score double")
+    want = apps.predict_links(edges, lambda found: found.join(pairs, ["a", "b"]), top).collect()
+    assert hubs.Sides.of(links(spark)).predict_links(0.8, 4, top, 6).collect() == want
+
+
+@pytest.mark.parametrize("name", ["centrality_exact", "fixpoint_5", "ndcg_5", "predict_links"])
 def test_queries_do_without_rounds_over_all_nodes(spark, sf, monkeypatch, name):
     def refused(*_, **__):
         raise AssertionError("rounds over all nodes")
