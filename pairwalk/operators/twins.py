@@ -10,11 +10,16 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.storage import written
-from . import strips
+from . import blocks, strips
+
+MOST_IN_BLOCKS = 2048  # classes, the square of whose number goes to every task
 
 
 @dataclass
@@ -59,16 +64,51 @@ def both_ways(scores: DataFrame) -> DataFrame:
     return scores.unionByName(scores.filter("a <> b").select(F.col("b").alias("a"), F.col("a").alias("b"), "f"))
 
 
-def pairs(twins: Twins, scores: DataFrame, c: float, pinned: bool = True) -> DataFrame:
-    """(a, b, score), a <= b, of all nodes."""
+def pairs(twins: Twins, scores: DataFrame, c: float, pinned: bool = True, digits: int | None = None) -> DataFrame:
+    """(a, b, score), a <= b, of all nodes: blocks of nodes against blocks by the table of class scores, or by joins where that is large."""
+    names = sorted(r[0] for r in twins.classes.select("node").limit(MOST_IN_BLOCKS + 1).collect())
+    if len(names) <= MOST_IN_BLOCKS:
+        return _in_blocks(twins, scores, names, c, pinned, digits)
     a = twins.members.select(F.col("class").alias("x"), F.col("node").alias("a"))
     b = twins.members.select(F.col("class").alias("y"), F.col("node").alias("b"))
     named = both_ways(scores).select(F.col("a").alias("x"), F.col("b").alias("y"), "f")
     apart = named.join(a, "x").join(b, "y").filter("a < b").select("a", "b", F.col("f").alias("score"))
     if pinned:
-        return apart.unionByName(twins.members.select(F.col("node").alias("a"), F.col("node").alias("b"), F.lit(1.0).alias("score")))
-    own = twins.members.join(scores.filter("a = b").select(F.col("a").alias("class"), "f"), "class", "left")
-    return apart.unionByName(own.select(F.col("node").alias("a"), F.col("node").alias("b"), (F.coalesce("f", F.lit(0.0)) + (1.0 - c)).alias("score")))
+        found = apart.unionByName(twins.members.select(F.col("node").alias("a"), F.col("node").alias("b"), F.lit(1.0).alias("score")))
+    else:
+        own = twins.members.join(scores.filter("a = b").select(F.col("a").alias("class"), "f"), "class", "left")
+        found = apart.unionByName(own.select(F.col("node").alias("a"), F.col("node").alias("b"), (F.coalesce("f", F.lit(0.0)) + (1.0 - c)).alias("score")))
+    return found if digits is None else found.withColumn("score", F.round(F.col("score") + 1e-9, digits))
+
+
+def _in_blocks(twins: Twins, scores: DataFrame, names: list, c: float, pinned: bool, digits: int | None) -> DataFrame:
+    spark, kind, known = scores.sparkSession, scores.schema["a"].dataType.simpleString(), pa.array(names)
+    table, f = scores.toArrow(), np.zeros((len(names), len(names)))
+    i, j = (pc.index_in(table[x].combine_chunks(), value_set=known).to_numpy() for x in ("a", "b"))
+    f[i, j] = f[j, i] = table["f"].to_numpy()
+    parts = np.full(len(names), -1)
+    for i in range(len(names)):
+        if parts[i] < 0:
+            reached, new = np.zeros(len(names), bool), np.arange(len(names)) == i
+            while new.any():
+                reached |= new
+                new = (f[new] > 0).any(0) & ~reached
+            parts[reached] = parts.max() + 1
+
+    def placed(batches):
+        for batch in batches:
+            at = pc.index_in(batch.column("class"), value_set=known).to_numpy()
+            codes = pa.array([x.tobytes() for x in at.astype(np.int32)], pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column("node"), codes, pa.array(parts[at].astype(np.int32))], ["node", "code", "part"])
+
+    at = {name: i for i, name in enumerate(names)}
+    sizes = np.zeros(parts.max() + 1 if len(names) else 0, int)
+    for name, n in twins.classes.select("node", "n").collect():
+        sizes[parts[at[name]]] += n
+    held = spark.sparkContext.broadcast(f)
+    rows = twins.members.select("node", "class").mapInArrow(placed, f"node {kind}, code binary, part int")
+    load = lambda codes: np.frombuffer(b"".join(codes), np.int32)
+    return blocks.pairs(rows, sizes.tolist(), load, lambda x, y: held.value[np.ix_(x, y)], (lambda x: np.ones(len(x))) if pinned else (lambda x: x + (1.0 - c)), digits)
 
 
 def means(twins: Twins, scores: DataFrame) -> DataFrame:
