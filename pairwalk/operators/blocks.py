@@ -59,6 +59,7 @@ def pairs(rows: DataFrame, sizes: list[int], load: Callable, score: Callable, ow
         x, y = table["x"][0].as_py(), table["y"][0].as_py()
         left, right = np.flatnonzero(place == x), np.flatnonzero(place == y)
         one, two = load([codes[i] for i in left]), load([codes[i] for i in right])
+        least = 0.0  # with top: so many pairs of the task have been found that reach it
         for at in range(0, len(left), STEP):
             i = left[at : at + STEP]
             found = score(one[at : at + STEP], two)
@@ -66,13 +67,14 @@ def pairs(rows: DataFrame, sizes: list[int], load: Callable, score: Callable, ow
                 same = np.arange(len(i)), at + np.arange(len(i))
                 found[same] = 0.0 if top else own(found[same])
                 found = np.where(i[:, None] <= right[None, :], found, 0.0)
-            u, v = np.nonzero(found > 0)
+            u, v = np.nonzero(found > max(0.0, least - 10.0**-digits if digits else np.nextafter(least, 0)))
             value, a, b = rounded(found[u, v], digits), i[u], right[v]
             a, b = np.minimum(a, b), np.maximum(a, b)
             if top and len(value) > top:
                 some = np.flatnonzero(value >= -np.partition(-value, top - 1)[top - 1])
                 some = some[np.lexsort((b[some], a[some], -value[some]))[:top]]
                 value, a, b = value[some], a[some], b[some]
+                least = max(least, float(value[-1]))
             yield pa.RecordBatch.from_arrays([ids.take(pa.array(a)), ids.take(pa.array(b)), pa.array(value)], ["a", "b", "score"])
 
     def work(batches):
