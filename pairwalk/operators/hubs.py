@@ -19,6 +19,7 @@ from pyspark.sql import functions as F
 
 from ..plans.storage import written
 from . import blocks
+from .network import kind_of
 
 MOST_HUBS, BAND, ROWS = 2048, 64, 4096
 
@@ -119,6 +120,28 @@ class Sides:
         sizes = np.bincount(parts, starts[0]).astype(int)
         return Sides(leaves.select("node", "code", named), classes.select("code", named, "n"), names, both, thin, parts, sizes)
 
+    @staticmethod
+    def of_transition(p: DataFrame, nodes: DataFrame, most: int = MOST_HUBS) -> Sides | None:
+        """The sides of a transition (dst, src, p) between readable keys of two kinds, the kind of fewer nodes being the hubs.
+
+        None where it is not of that form: other kinds or links within one, links of one direction, parallel ones, a node that takes unevenly, a node
+        without links, or too many hubs. Whether links lead both ways is told by their number and two 64-bit hashes.
+        """
+        if p.schema["dst"].dataType.simpleString() != "string":
+            return None
+        marks = [F.bit_xor(F.xxhash64(F.lit(k), F.least("src", "dst"), F.greatest("src", "dst"))).alias(f"mark_{k}") for k in (0, 1)]
+        rows = p.groupBy("dst", kind_of("src").alias("of")).agg(F.count("*").alias("links"), F.min("p").alias("low"), F.max("p").alias("high"), *marks)
+        uneven = (F.col("low") != F.col("high")) | (F.abs(F.col("low") * F.col("links") - 1) > 1e-12)
+        sums = [F.sum("links").alias("links"), F.count("*").alias("nodes"), F.max(uneven).alias("uneven"), *[F.bit_xor(f"mark_{k}").alias(f"mark_{k}") for k in (0, 1)]]
+        found = rows.groupBy(kind_of("dst").alias("to"), "of").agg(*sums).orderBy("nodes", "to").limit(3).collect()
+        if len(found) != 2 or found[0].to == found[0].of or (found[0].to, found[0].of) != (found[1].of, found[1].to):
+            return None
+        hubs, leaves = found
+        if hubs.uneven or leaves.uneven or hubs.nodes > most or any(hubs[x] != leaves[x] for x in ("links", "mark_0", "mark_1")):
+            return None
+        sides = Sides.of(p.filter(kind_of("dst") == hubs.to).select("src", "dst"), most)
+        return sides if sides.degrees.sum() == hubs.links and sides.nodes == nodes.count() else None
+
     @property
     def degrees(self) -> np.ndarray:
         return np.diag(self.both)
@@ -225,6 +248,51 @@ class Sides:
         found = found.unionByName(self._hub_pairs(np.where(upper & (self.both > 0), hub, 0.0), digits))
         return found.orderBy(F.desc("score"), "a", "b").limit(top)
 
+    def avg_diff(self, c: float, rounds: int, reference: int, digits: int = 6) -> DataFrame:
+        """(avg_diff) over all ordered pairs of nodes: the mean absolute gap of the pinned form's rounded scores after ``rounds`` rounds to those after ``reference``.
+
+        Blocks of classes meet blocks, and a task adds up its gaps in whole units of the last digit, so that no pair is listed.
+        """
+        h = self.scores(c, max(rounds, reference))
+        spark, m, n = self.leaves.sparkSession, len(self.names), self.nodes
+        held, unit = spark.sparkContext.broadcast((h[rounds - 1], h[reference - 1])), 10**digits
+
+        def units(x):
+            """``blocks.rounded`` in units, in place."""
+            x += 1e-9
+            x *= unit
+            x += 0.5
+            return np.floor(x, out=x)
+
+        def gaps(table):
+            codes, place, many = table["code"].to_pylist(), table["own"].to_numpy(), table["n"].to_numpy().astype(float)
+            x, y = table["x"][0].as_py(), table["y"][0].as_py()
+            left, right = np.flatnonzero(place == x), np.flatnonzero(place == y)
+            other, total = _shares([codes[i] for i in right], m).T, 0.0
+            for at in range(0, len(left), blocks.STEP):
+                i = left[at : at + blocks.STEP]
+                share = _shares([codes[j] for j in i], m)
+                one, two = (units(c * (share @ hub @ other)) for hub in held.value)
+                one -= two
+                np.abs(one, out=one)
+                total += many[i] @ one @ many[right]
+                if x == y:  # a node is no pair with itself
+                    total -= many[i] @ one[np.arange(len(i)), at + np.arange(len(i))]
+            return total if x == y else 2 * total
+
+        def work(batches):
+            total = sum((gaps(table) for table in blocks.together(batches, "part", "x", "y") if table.num_rows), 0.0)
+            yield pa.RecordBatch.from_arrays([pa.array([total])], ["gap"])
+
+        rows = dict(self.classes.groupBy("part").count().collect())
+        sizes = [rows.get(i, 0) for i in range(len(self.sizes))]
+        dealt = blocks.dealt(self.classes.select(F.col("code").alias("node"), F.col("n").alias("code"), "part"), sizes, ROWS)
+        dealt = dealt.select("part", "x", "y", "own", F.col("node").alias("code"), F.col("code").alias("n"))
+        tasks = max(1, min(blocks.MOST_TASKS, sum(k * (k + 1) // 2 for k in blocks.counts(sizes, ROWS))))
+        summed = dealt.repartition(tasks, "part", "x", "y").sortWithinPartitions("part", "x", "y").mapInArrow(work, "gap double")
+        of_hubs = float(np.abs(units(h[rounds].copy()) - units(h[reference].copy())).sum())
+        return summed.agg(((F.sum("gap") + of_hubs) / unit / F.lit(float(n) ** 2 or None).cast("double")).alias("avg_diff"))
+
     def ndcg(self, c: float, rounds: int, reference: int, places: int, digits: int = 6) -> DataFrame:
         """(include_self, ndcg): the mean over all nodes, as ``measures.ndcg`` has it, of the order after ``rounds`` rounds of the pinned form against that after ``reference`` rounds.
 

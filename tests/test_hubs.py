@@ -83,3 +83,21 @@ def test_too_many_hubs_and_nodes_of_both_sides(spark):
     assert hubs.Sides.of(links(spark), 3) is None
     with pytest.raises(Exception, match="both sides"):
         hubs.Sides.of(spark.createDataFrame([("a", "b"), ("b", "c")], "src string, dst string"))
+
+
+@pytest.mark.parametrize("block", [4096, 2])
+def test_mean_gap_equals_that_of_listed_pairs(spark, monkeypatch, block):
+    monkeypatch.setattr(hubs, "ROWS", block)
+
+    def listed(rounds):
+        names, s = truth(rounds, True)
+        return spark.createDataFrame([(names[i], names[j], float(np.floor((s[i, j] + 1e-9) * 1e6 + 0.5) / 1e6)) for i, j in zip(*np.nonzero(np.triu(s)), strict=True)], "a string, b string, score double")
+
+    sides = hubs.Sides.of(links(spark))
+    want = measures.avg_diff(listed(2), listed(6), len(truth(1, True)[0])).first()[0]
+    assert want > 0
+    assert sides.avg_diff(0.8, 2, 6).first()[0] == pytest.approx(want, abs=1e-12)
+
+
+def test_mean_gap_of_a_query_needs_no_rounds_over_all_nodes(spark, sf, monkeypatch):
+    test_queries_do_without_rounds_over_all_nodes(spark, sf, monkeypatch, "avg_diff")
