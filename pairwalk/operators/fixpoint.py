@@ -2,7 +2,8 @@
 
 Pairs are rows (a, b, score) with a <= b. Each round is two joins with sums: partial sums over
 the first end's in-neighbours are shared by all partners, then the second end is moved. Where a fixed number of
-rounds is asked, nothing is pruned and the classes of ``twins`` stand in strips, the rounds run there.
+rounds is asked and nothing is pruned, the rounds run over the pairs of a small side where ``hubs`` finds one, or in strips where
+the classes of ``twins`` stand in them.
 """
 
 from __future__ import annotations
@@ -37,8 +38,11 @@ def rounds_for(tolerance: float, c: float) -> int:
 
 def _iterate(p, nodes, c, rounds, tol, prune, pinned, cut_every):
     if tol is None and not prune and rounds:
-        from . import twins
+        from . import hubs, twins
 
+        p, nodes = written(p.select("dst", "src", "p"), "transition"), written(nodes.select("node"), "nodes")
+        if sides := hubs.Sides.of_transition(p, nodes):
+            return sides.pairs(c, rounds, pinned)
         found = twins.find(p, nodes)
         if twins.fits(found):
             return twins.pairs(found, twins.class_scores(found, c, rounds, pinned), c, pinned)

@@ -101,3 +101,36 @@ def test_mean_gap_equals_that_of_listed_pairs(spark, monkeypatch, block):
 
 def test_mean_gap_of_a_query_needs_no_rounds_over_all_nodes(spark, sf, monkeypatch):
     test_queries_do_without_rounds_over_all_nodes(spark, sf, monkeypatch, "avg_diff")
+
+
+@pytest.mark.parametrize(("pinned", "rounds"), [(True, 3), (False, 2)])
+def test_fixpoint_of_two_kinds_goes_over_the_small_side(spark, monkeypatch, pinned, rounds):
+    def refused(*_, **__):
+        raise AssertionError("rounds over all nodes")
+
+    kinds = spark.createDataFrame([("user:" + u, "k:" + k) for u, k in LINKS], "src string, dst string").selectExpr("src", "dst", "1.0D AS weight")
+    edges = network.symmetrize(kinds)
+    names, s = truth(rounds, pinned)
+    named = [("k:" if x.startswith("h") else "user:") + x for x in names]
+    monkeypatch.setattr(twins, "find", refused)
+    rows = (fixpoint.fixpoint_similarity if pinned else fixpoint.linear_fixpoint)(network.transition(edges), network.nodes_of(edges), 0.8, rounds).collect()
+    got = {(r.a, r.b): r.score for r in rows}
+    want = {tuple(sorted((named[i], named[j]))): s[i, j] for i, j in zip(*np.nonzero(np.triu(s)), strict=True)}
+    assert len(rows) == len(got) and got.keys() == want.keys()
+    assert all(got[pair] == pytest.approx(want[pair], abs=1e-12) for pair in want)
+
+
+def test_other_transitions_have_no_sides(spark):
+    def sides(rows, extra=()):
+        p = spark.createDataFrame(rows, "dst string, src string, p double")
+        nodes = spark.createDataFrame([(x,) for x in {x for r in rows for x in r[:2]} | set(extra)], "node string")
+        return hubs.Sides.of_transition(p, nodes)
+
+    good = [("a:1", "b:1", 1.0), ("a:2", "b:1", 1.0), ("b:1", "a:1", 0.5), ("b:1", "a:2", 0.5)]
+    assert sides(good).names == ["b:1"]
+    assert sides(good, ["a:3"]) is None  # a node without links
+    assert sides(good[:2] + [("b:1", "a:1", 0.4), ("b:1", "a:2", 0.6)]) is None  # uneven
+    assert sides(good[:3]) is None  # one direction
+    assert sides(good + [("a:3", "a:4", 1.0), ("a:4", "a:3", 1.0)]) is None  # links within a kind
+    assert sides([("a:1", "b:1", 0.5), ("a:1", "b:1", 0.5), ("b:1", "a:1", 0.5), ("b:1", "a:1", 0.5)]) is None  # parallel ones
+    assert sides([("a:1", "b:1", 1.0), ("b:1", "c:1", 1.0), ("c:1", "b:1", 1.0)]) is None  # three kinds
